@@ -69,23 +69,50 @@ def bucket_of(value: Column, starts: list) -> Column:
     """How many of the sorted starts are at or below value, by binary search inside one expression."""
     if not starts:
         return F.lit(0)
-    table = F.lit(starts) if not isinstance(starts[0], str) else F.array(*map(F.lit, starts))
     steps = [1 << k for k in reversed(range(len(starts).bit_length()))]
 
     def step(at: Column, by: Column) -> Column:
-        return F.when(at + by > len(starts), at).when(F.get(table, at + by - 1) <= value, at + by).otherwise(at)
+        return F.when(at + by > len(starts), at).when(F.get(F.lit(starts), at + by - 1) <= value, at + by).otherwise(at)
 
-    return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), step)
+    return F.aggregate(F.lit(steps), F.lit(0), step)
 
 
-def ordered_buckets(df: DataFrame, key: str, rows_each: int, most: int = 4096) -> tuple[list, dict, dict]:
-    """Cut the order of a unique-enough key into buckets of about rows_each rows.
+def ordered_buckets(df: DataFrame, key: str, rows_each: int, most: int = 4096) -> tuple[list, list]:
+    """Cut the order of a key without nulls into buckets of about rows_each rows.
 
-    Returns the sorted start keys, and for each bucket its first and its last key. At most about `most` keys
-    come to the driver, however large the table: they are picked by their hash, one in max(rows_each, n/most).
+    Returns the sorted start keys, and for each bucket that has rows (bucket, first key, last key), in order. At
+    most about `most` keys come to the driver, however large the table: they are picked by their hash, one in
+    max(rows_each, n / most).
     """
-    n = df.count()
-    one_in = max(rows_each, -(-n // most))
+    one_in = max(rows_each, -(-df.count() // most))
     starts = sorted(r[0] for r in df.where(F.pmod(F.xxhash64(key), F.lit(one_in)) == 0).select(key).distinct().collect())
     ends = df.groupBy(bucket_of(F.col(key), starts).alias("b")).agg(F.min(key).alias("lo"), F.max(key).alias("hi")).collect()
-    return starts, {r.b: r.lo for r in ends}, {r.b: r.hi for r in ends}
+    return starts, sorted((r.b, r.lo, r.hi) for r in ends)
+
+
+def with_guests(df: DataFrame, key: str, cut_at: tuple[list, list], *, ahead: bool = True, behind: bool = False, around: bool = False) -> DataFrame:
+    """Add bucket and guest to df, so that each row meets its neighbours in key order inside its own bucket.
+
+    Own rows have guest 0. With ahead, the rows of a bucket's first key also go to the bucket before it, as guest
+    1; around sends those of the very first to the last bucket. With behind, the rows of a bucket's last key also
+    go to the bucket after it, as guest -1. Ordered by guest and key, every own row stands next to its neighbours.
+    """
+    starts, ends = cut_at
+    n = len(starts) + 1
+    lo, hi, before, after = ([None] * n for _ in range(4))
+    for k, (b, low, high) in enumerate(ends):
+        lo[b], hi[b] = low, high
+        before[b] = ends[k - 1][0] if k or around else None
+        after[b] = ends[k + 1][0] if k + 1 < len(ends) else None
+    table = lambda xs: F.array(*map(F.lit, xs))
+    kind = df.schema[key].dataType.simpleString()
+    edge = lambda xs: F.get(table(xs).cast(f"array<{kind}>"), F.col("bucket"))
+    visit = lambda xs, to, guest: F.when(F.col(key) == edge(xs), F.struct(F.get(table(to).cast("array<int>"), F.col("bucket")).alias("bucket"), F.lit(guest).alias("guest")))
+    places = [F.struct(F.col("bucket"), F.lit(0).alias("guest"))]
+    if ahead:
+        places.append(visit(lo, before, 1))
+    if behind:
+        places.append(visit(hi, after, -1))
+    dealt = df.withColumn("bucket", bucket_of(F.col(key), starts))
+    dealt = dealt.withColumn("place", F.explode(F.filter(F.array(*places), lambda p: p["bucket"].isNotNull())))
+    return dealt.withColumn("bucket", F.col("place.bucket")).withColumn("guest", F.col("place.guest")).drop("place")

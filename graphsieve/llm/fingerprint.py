@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import bucket_of, ordered_buckets
+from .common import ordered_buckets, with_guests
 
 LANES = 16
 HALF = (1 << 32) - 1
@@ -104,14 +104,7 @@ def fingerprint_query(docs: DataFrame, *, rows_each: int = 500) -> DataFrame:
     sort. All that follows stays inside the buckets: one exchange in all.
     """
     rows = docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(FIRST)).alias("key"), F.coalesce("text", F.lit("")).alias("text"))
-    starts, firsts, _ = ordered_buckets(rows, "key", rows_each)
-    order = sorted(firsts)
-    before = {firsts[b]: (order[k - 1] if k else order[-1]) for k, b in enumerate(order)}
-    own = F.struct(bucket_of(F.col("key"), starts).alias("bucket"), F.lit(0).alias("guest"))
-    heads = F.create_map(*(F.lit(x) for pair in before.items() for x in pair)) if before else F.create_map(F.lit(0), F.lit(0))
-    guest = F.try_element_at(heads, F.col("key"))
-    places = F.when(guest.isNull(), F.array(own)).otherwise(F.array(own, F.struct(guest.alias("bucket"), F.lit(1).alias("guest"))))
-    dealt = rows.withColumn("place", F.explode(places)).select("doc_id", "key", "text", "place.bucket", "place.guest")
+    dealt = with_guests(rows, "key", ordered_buckets(rows, "key", rows_each), around=True)
     line = W.partitionBy("bucket").orderBy("guest", "key", "text")
     placed = dealt.withColumn("turn", F.row_number().over(line)).withColumn("after", F.lead("text").over(line))
     edited = edited_text(F.col("text"), F.coalesce("after", F.lit("")))
