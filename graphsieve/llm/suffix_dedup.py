@@ -29,6 +29,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -400,7 +401,7 @@ def one_suffix_each(length: int):
 
 
 def keep_rest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(row columns, text, cover) -> kept bytes and the removed runs."""
+    """(doc, text, cover, row) -> kept bytes and the removed runs."""
     for batch in batches:
         kept, removed, sizes = [], [], []
         for text, cover in zip(batch.column("text").to_pylist(), batch.column("cover").to_pylist(), strict=True):
@@ -421,8 +422,8 @@ def keep_rest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             removed.append([{"lo": lo, "hi": hi} for lo, hi in runs])
             sizes.append(len(whole))
         yield pa.RecordBatch.from_arrays(
-            [batch.column("doc"), pa.array(sizes, pa.int64()), pa.array(kept, pa.binary()), pa.array(removed, pa.list_(pa.struct([("lo", pa.int64()), ("hi", pa.int64())])))],
-            ["doc", "n_bytes", "kept", "removed"],
+            [batch.column("row"), pa.array(sizes, pa.int64()), pa.array(kept, pa.binary()), pa.array(removed, pa.list_(pa.struct([("lo", pa.int64()), ("hi", pa.int64())])))],
+            ["row", "n_bytes", "kept", "removed"],
         )
 
 
@@ -450,22 +451,45 @@ def repeated_spans(rows: DataFrame, by_doc: DataFrame, *, length: int, suffix_li
     return covers.unionByName(sorted_out)
 
 
-def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", length: int = 100, suffix_limit: int = 50_000) -> DataFrame:
-    """(doc_id, n_bytes, kept binary, removed array<struct<lo, hi>>) for every row of docs."""
-    rows = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(FIRST)).alias("doc"), F.col(text).alias("text"))
+def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", length: int = 100, suffix_limit: int = 50_000, carry: list[str] | None = None) -> DataFrame:
+    """(row struct, n_bytes, kept binary, removed array<struct<lo, hi>>) for every row of docs.
+
+    row holds the columns named in carry, by default the id alone.
+    """
+    rows = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(FIRST)).alias("doc"), F.col(text).alias("text"), F.struct(*(carry or [doc_id])).alias("row"))
     by_doc = rows.repartition("doc")
-    covers = cut(repeated_spans(rows, by_doc, length=length, suffix_limit=suffix_limit))
+    covers = cut(repeated_spans(rows.drop("row"), by_doc, length=length, suffix_limit=suffix_limit))
     gathered = covers.groupBy("doc").agg(F.collect_list(F.struct("version", "lo", "hi")).alias("cover"))
-    out = by_doc.join(gathered, "doc", "left").select("doc", "text", "cover")
-    done = out.mapInArrow(keep_rest, "doc long, n_bytes long, kept binary, removed array<struct<lo: long, hi: long>>")
-    return done.select(F.when(F.col("doc") != FIRST, F.col("doc")).alias("doc_id"), "n_bytes", "kept", "removed")
+    out = by_doc.join(gathered, "doc", "left").select("text", "cover", "row")
+    kind = rows.schema["row"].dataType.simpleString()
+    return out.mapInArrow(keep_rest, f"row {kind}, n_bytes long, kept binary, removed array<struct<lo: long, hi: long>>")
+
+
+def without_repeats(docs: DataFrame) -> DataFrame:
+    """docs with the repeated strings taken out of text, and n_chars counted anew; all rows and columns stay.
+
+    Bytes of a character that was cut apart are dropped with it. A null text stays null.
+    """
+    others = [c for c in docs.columns if c != "text"]
+
+    @F.pandas_udf("string")
+    def decoded(kept: pd.Series) -> pd.Series:
+        return kept.map(lambda b: bytes(b).decode("utf-8", "ignore"))
+
+    marked = docs.withColumn("_null", F.col("text").isNull())
+    done = remove_repeats(marked, carry=[*others, "_null"])
+    text = F.when(~F.col("row._null"), decoded("kept"))
+    out = done.select(*(F.col(f"row.`{c}`") for c in others), text.alias("text"))
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return out.select(*docs.columns)
 
 
 def repeats_query(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for every document."""
     done = remove_repeats(docs)
     return done.select(
-        "doc_id",
+        "row.doc_id",
         "n_bytes",
         (F.col("n_bytes") - F.octet_length("kept")).cast("long").alias("n_removed"),
         F.size("removed").cast("long").alias("n_spans"),
