@@ -4,16 +4,14 @@ without a global window."""
 
 from __future__ import annotations
 
-import atexit
-import shutil
 import sys
-import tempfile
-import uuid
 
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..lineage import cut, shared_folder
+
 
 def by_value(module_name: str) -> None:
     """Pickle a module's functions by value, so that executors need no copy of this repository."""
@@ -21,34 +19,7 @@ def by_value(module_name: str) -> None:
 
 
 by_value(__name__)
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is configured."""
-    context = spark.sparkContext._jsc.sc()
-    known = context.getCheckpointDir()
-    if known.isDefined():
-        return known.get()
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        local = tempfile.mkdtemp(prefix="graphsieve-")
-        atexit.register(shutil.rmtree, local, True)
-        folder = f"file://{local}"
-    spark.sparkContext.setCheckpointDir(folder)
-    return context.getCheckpointDir().get()
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Write df as a table in the shared folder and read it back: lost executors cost no recomputation.
-
-    The files are deleted when the driver's JVM ends.
-    """
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    place = spark._jvm.org.apache.hadoop.fs.Path(path)
-    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["bucket_of", "by_value", "cut", "fold", "ordered_buckets", "partitions", "shared_folder", "text_octets", "with_guests"]
 
 
 def fold(doc_id: str, parts: int) -> Column:
