@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,6 +16,9 @@ from ..plans.pattern import Pattern, edge_edit_distance
 from ..plans.trees import spanning_trees
 from ..sources.graphs import LabeledGraph
 
+# Executors need no copy of this repository: what runs there is sent along.
+cloudpickle.register_pickle_by_value(sys.modules["graphsieve"])
+
 
 @F.udtf(returnType="mask bigint, edges string, absent int")
 class NearGraphs:
@@ -44,7 +49,6 @@ class SpanningTrees:
             yield k, ",".join(str(e) for e in range(p.z) if t >> e & 1)
 
 
-@F.udf("double")
 def edit_distance(one: str, other: str) -> float:
     """edge_edit_distance of two small patterns in JSON; for tests and reports, not for hot paths."""
     return float(edge_edit_distance(Pattern.from_json(one), Pattern.from_json(other)))
@@ -55,7 +59,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("near_graphs", NearGraphs)
     spark.udtf.register("enumeration_order", EnumerationOrder)
     spark.udtf.register("spanning_trees", SpanningTrees)
-    spark.udf.register("edge_edit_distance", edit_distance)
+    spark.udf.register("edge_edit_distance", edit_distance, "double")
 
 
 def match_view(spark: SparkSession, name: str, graph: LabeledGraph, index: NeighbourhoodIndex, pattern: str, theta: int) -> DataFrame:

@@ -1,7 +1,8 @@
 """Per-vertex neighbourhood index: label, degree, labels one edge away, and labels two edges away.
 
 The last part is a Bloom filter (`n2='bloom'`), a sorted array (`exact`), or a bitmap over the label vocabulary
-(`bitmap`). With size classes a filter's length follows its vertex's degree instead of the graph's mean.
+(`bitmap`). With size classes a filter's length follows its vertex's two-edge paths instead of the graph's mean
+degree.
 """
 
 from __future__ import annotations
@@ -117,12 +118,15 @@ def build_index(graph: LabeledGraph, n2: str = "bloom", bits: int | None = None,
         return NeighbourhoodIndex(rows.withColumn("size_class", F.lit(0)), Layout("bitmap", 64 * n, 1, edge_labels=edge_labels))
     if classes:
         layout = Layout("bloom", 128, hashes, True, edge_labels)
-        wanted = F.col("degree") * F.col("degree") * bloom.BITS_PER_ELEMENT
+        steps = graph.both_ways.select(F.col("src").alias("id"), F.col("dst")).join(near.select(F.col("id").alias("dst"), "degree"), "dst")
+        paths = steps.groupBy("id").agg(F.sum(F.col("degree") - 1).alias("paths"))  # two-edge paths bound the labels
+        near = near.join(paths, "id")
+        wanted = F.greatest(F.col("paths"), F.lit(1)) * bloom.BITS_PER_ELEMENT
         size_class = F.greatest(F.lit(0), F.ceil(F.log2(wanted / layout.bits))).cast("int")
     else:
         layout = Layout("bloom", bits or bloom.size_for_degree(mean_degree(graph), fpr), hashes, False, edge_labels)
         size_class = F.lit(0)
-    near = near.withColumn("size_class", size_class)
+    near = near.withColumn("size_class", size_class).drop("paths")
     of = class_bits(layout, F.col("size_class"))
     n = F.ceil(of / 64).cast("int")
     sized = labels.join(near.select("id", "size_class"), "id")

@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..lineage import cut
 from ..operators.index import NeighbourhoodIndex, build_index
 from ..plans.pattern import Pattern
 from ..sources.graphs import EDGE_DDL, LabeledGraph
@@ -77,11 +78,12 @@ def maintain(stream: DataFrame, state: dict[str, object], checkpoint: str, after
     def batch(new: DataFrame, _: int) -> None:
         if new.isEmpty():
             return
-        new = new.persist()
-        state["index"], state["graph"] = updated_index(state["index"], state["graph"], new)
+        new = cut(new)
+        index, graph = updated_index(state["index"], state["graph"], new)
+        state["graph"] = LabeledGraph(graph.vertices, cut(graph.edges), graph.directed)
+        state["index"] = NeighbourhoodIndex(cut(index.rows), index.layout)
         if after:
             after(state, new)
-        new.unpersist()
 
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
