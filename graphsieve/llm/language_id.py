@@ -19,7 +19,6 @@ from collections import Counter
 from collections.abc import Callable, Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import regex
 from pyspark.sql import Column, DataFrame
@@ -40,7 +39,7 @@ def grams_of(word: str, n: int) -> list[str]:
     return [marked[i : i + n] for i in range(len(marked) - n + 1)]
 
 
-def count_words(flush: int = 400_000) -> Callable:
+def count_words(flush: int = 150_000) -> Callable:
     """Sum words by language inside each task, letting go of the sums whenever they grow past `flush` entries."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -52,17 +51,17 @@ def count_words(flush: int = 400_000) -> Callable:
             seen.clear()
 
         for batch in batches:
-            for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist(), strict=True):
-                if text:
-                    seen.setdefault(lang, Counter()).update(WORD.findall(text.lower()))
-            if sum(map(len, seen.values())) > flush:
-                yield from sums()
+            for lang, text in zip(batch.column("lang"), batch.column("text"), strict=True):
+                if words := WORD.findall((text.as_py() or "").lower()):
+                    seen.setdefault(lang.as_py(), Counter()).update(words)
+                    if sum(map(len, seen.values())) > flush:
+                        yield from sums()
         yield from sums()
 
     return run
 
 
-def count_grams(flush: int = 400_000) -> Callable:
+def count_grams(flush: int = 150_000) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[str, Counter] = {}
 
@@ -77,29 +76,35 @@ def count_grams(flush: int = 400_000) -> Callable:
                 for size in range(1, LONGEST + 1):
                     for gram in grams_of(word, size):
                         into[gram] += n
-            if sum(map(len, seen.values())) > flush:
-                yield from sums()
+                if sum(map(len, seen.values())) > flush:
+                    yield from sums()
         yield from sums()
 
     return run
 
 
 class Model:
-    """Log-frequencies per language of known words and n-grams, centred so that an uninformative entry adds nothing."""
+    """Log-frequencies per language, one row of a matrix for each known word or n-gram, centred so that an
+    uninformative entry adds nothing."""
 
-    def __init__(self, langs: list[str], words: dict[str, np.ndarray], grams: dict[str, np.ndarray]) -> None:
-        self.langs, self.words, self.grams = langs, words, grams
+    def __init__(self, langs: list[str], words: list[str], word_logs: np.ndarray, grams: list[str], gram_logs: np.ndarray) -> None:
+        self.langs, self.words, self.word_logs, self.grams, self.gram_logs = langs, words, word_logs, grams, gram_logs
+        self.gram_rows = {g: k for k, g in enumerate(grams)}
+
+    def parts(self) -> tuple:
+        """What is broadcast: two lists of strings and two matrices."""
+        return self.langs, self.words, self.word_logs, self.grams, self.gram_logs
 
     def unseen(self, word: str) -> np.ndarray:
         for n in range(LONGEST, 0, -1):
-            known = [self.grams[g] for g in grams_of(word, n) if g in self.grams]
+            known = [k for g in grams_of(word, n) if (k := self.gram_rows.get(g)) is not None]
             if known:
-                return np.mean(known, axis=0, dtype=np.float32)
+                return self.gram_logs[known].mean(0)
         return np.zeros(len(self.langs), np.float32)
 
 
-def _top(counts: DataFrame, item: str, totals: dict[str, int], most: int, smoothing: float = 0.5) -> dict[str, np.ndarray]:
-    """The `most` items with the largest share in any one language, with their centred log-shares."""
+def _top(counts: DataFrame, item: str, totals: dict[str, int], most: int, smoothing: float = 0.5) -> tuple[list[str], np.ndarray]:
+    """The `most` items with the largest share in any one language, and their centred log-shares."""
     share = F.col("n") / F.create_map(*(F.lit(x) for pair in totals.items() for x in pair))[F.col("lang")]
     top = (
         counts.groupBy(item)
@@ -107,12 +112,13 @@ def _top(counts: DataFrame, item: str, totals: dict[str, int], most: int, smooth
         .orderBy(F.desc("share"), item)
         .limit(most)
     )
-    langs, out = sorted(totals), {}
+    langs, items, logs = sorted(totals), [], []
     for row in top.toLocalIterator():
         n = {x.lang: x.n for x in row.by}
-        logs = np.array([math.log((n.get(x, 0) + smoothing) / (totals[x] + smoothing)) for x in langs])
-        out[row[item]] = (logs - logs.mean()).astype(np.float32)
-    return out
+        items.append(row[item])
+        logs.append([math.log((n.get(x, 0) + smoothing) / (totals[x] + smoothing)) for x in langs])
+    table = np.array(logs).reshape(len(items), len(langs))
+    return items, (table - table.mean(1, keepdims=True)).astype(np.float32)
 
 
 def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int = 60_000, grams: int = 60_000) -> Model:
@@ -122,65 +128,68 @@ def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int
     counted = cut(counted)
     totals = {r.lang: r.n for r in counted.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
     if not totals:
-        return Model([], {}, {})
+        return Model([], [], np.zeros((0, 0)), [], np.zeros((0, 0)))
     parts = counted.mapInArrow(count_grams(), "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     size = F.length("gram")
-    known = _top(counted, "word", totals, words)
-    pieces: dict[str, np.ndarray] = {}
+    known, word_logs = _top(counted, "word", totals, words)
     parts = cut(parts)
+    names, tables = [], []
     for n in range(1, LONGEST + 1):
         level = parts.where(size == n)
         sums = {r.lang: r.n for r in level.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
         if sums:
-            pieces |= _top(level, "gram", {x: sums.get(x, 1) for x in totals}, grams)
-    return Model(sorted(totals), known, pieces)
+            more, logs = _top(level, "gram", {x: sums.get(x, 1) for x in totals}, grams)
+            names += more
+            tables.append(logs)
+    return Model(sorted(totals), known, word_logs, names, np.concatenate(tables))
 
 
-def score_texts(model: Model, limit: int = 300_000) -> Callable:
+def score_texts(model: Model, limit: int = 200_000) -> Callable:
     """text -> (lang_pred, score): the posterior share of the best language under equal priors."""
 
     class Rows(dict):
         """word -> its row in `table`; a missing word's row is computed once and kept while there is room."""
 
         def __missing__(self, word: str) -> int:
-            table.append(model.unseen(word))
-            self[word] = len(table) - 1
-            return self[word]
-
-    table: list[np.ndarray] = list(model.words.values())
-    start = {w: i for i, w in enumerate(model.words)}
-
-    def run(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-        rows = Rows(start)
-        del table[len(start) :]
+            k = self[word] = len(self)
+            table[k] = model.unseen(word)
+            return k
+
+        def room(self, n: int) -> None:
+            if len(self) + n > len(table):
+                for word in list(self)[len(model.words) :]:
+                    del self[word]
+
+    table = np.zeros((len(model.words) + limit, max(1, len(model.langs))), np.float32)
+    table[: len(model.words)] = model.word_logs if model.words else 0
+    rows = Rows((w, k) for k, w in enumerate(model.words))
+
+    def score(text: str | None, block: int = 50_000) -> tuple[str, float]:
+        letters = WORD.findall(text.lower()) if text else []
+        if not letters or not model.langs:
+            return UNKNOWN, 0.0
+        total = np.zeros(len(model.langs))
+        for k in range(0, len(letters), block):
+            part = letters[k : k + block]
+            rows.room(len(part))
+            total += table[list(map(rows.__getitem__, part))].sum(0, dtype=np.float64)
+        best = int(np.argmax(total))
+        return model.langs[best], float(1 / np.exp(total - total[best]).sum())
+
+    def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for texts in batches:
-            found = []
-            for text in texts:
-                letters = WORD.findall(text.lower()) if text else []
-                if not letters or not model.langs:
-                    found.append((UNKNOWN, 0.0))
-                    continue
-                total = np.zeros(len(model.langs))
-                for k in range(0, len(letters), 50_000):
-                    ids = list(map(rows.__getitem__, letters[k : k + 50_000]))
-                    most, places = np.unique(ids, return_counts=True)
-                    total += places @ np.array([table[i] for i in most.tolist()])
-                    if len(table) > len(start) + limit:
-                        rows = Rows(start)
-                        del table[len(start) :]
-                best = int(np.argmax(total))
-                found.append((model.langs[best], float(1 / np.exp(total - total[best]).sum())))
-            yield pd.DataFrame(found, columns=["lang_pred", "score"])
+            found = [score(t.as_py()) for t in texts]
+            yield pa.StructArray.from_arrays([pa.array([x for x, _ in found], pa.string()), pa.array([x for _, x in found], pa.float64())], ["lang_pred", "score"])
 
     return run
 
 
 def predict(docs: DataFrame, model: Model, *, text: str = "text") -> Column:
     """A struct column (lang_pred, score) for every row of docs."""
-    held = docs.sparkSession.sparkContext.broadcast((model.langs, model.words, model.grams))
+    held = docs.sparkSession.sparkContext.broadcast(model.parts())
 
-    @F.pandas_udf("lang_pred string, score double")
-    def language(texts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+    @F.arrow_udf("lang_pred string, score double")
+    def language(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         return score_texts(Model(*held.value))(texts)
 
     return language(F.col(text))
