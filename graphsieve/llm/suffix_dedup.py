@@ -29,7 +29,6 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -165,17 +164,17 @@ def find_anchors(length: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            column = batch.column("text").cast(pa.binary())
+            column = batch.column("text")
             doc = batch.column("doc").to_numpy(zero_copy_only=False)
             held, size, first = [], 0, 0
             for k in range(len(column) + 1):
-                if k == len(column) or size > 16 * CHUNK:
+                if k == len(column) or size > 8 * CHUNK:
                     versions = np.array([version_of(t) for t in held], np.int32)
                     if out := anchors_of(held, doc[first:k], versions, length):
                         yield pa.RecordBatch.from_pydict(out)
                     held, size, first = [], 0, k
                 if k < len(column):
-                    held.append(column[k].as_py() or b"")
+                    held.append((column[k].as_py() or "").encode())
                     size += len(held[-1])
 
     return run
@@ -327,7 +326,7 @@ def spans(doc: np.ndarray, version: np.ndarray, start: np.ndarray, length: int)
     return pa.RecordBatch.from_pydict({"doc": doc[at], "version": version[at].astype(np.int32), "lo": start[at], "hi": last + length})
 
 
-def sort_suffixes(length: int, chunk: int = 8 << 20):
+def sort_suffixes(length: int, chunk: int = 2 << 20):
     """(anchor, doc, version, start, windows, bytes) with an anchor's rows together -> COVER rows."""
 
     def repeated(rows: list[tuple]) -> pa.RecordBatch:
@@ -370,11 +369,11 @@ def cut_out(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[tuple] = []
-            for doc, text, version, asks in zip(*(batch.column(c).to_pylist() for c in ("doc", "text", "version", "asks")), strict=True):
-                whole = (text or "").encode()
+            for doc, text, version, asks in zip(batch.column("doc").to_pylist(), batch.column("text"), batch.column("version").to_pylist(), batch.column("asks"), strict=True):
+                whole = (text.as_py() or "").encode()
                 if version_of(whole) != version:
                     continue
-                for ask in asks:
+                for ask in asks.as_py():
                     start, windows, lead = -1 - ask["lo"], ask["hi"] >> 8, ask["hi"] & 255
                     piece = whole[start : start + windows - 1 + length]
                     out.append((xxhash.xxh64_intdigest(piece[lead : lead + GRAM]) - (1 << 63), doc, version, start, piece))
@@ -404,12 +403,10 @@ def keep_rest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(doc, text, cover, row) -> kept bytes and the removed runs."""
     for batch in batches:
         kept, removed, sizes = [], [], []
-        for text, cover in zip(batch.column("text").to_pylist(), batch.column("cover").to_pylist(), strict=True):
-            whole = (text or "").encode()
-            version, runs = None, []
-            if cover:
-                version = version_of(whole)
-            for lo, hi in sorted((c["lo"], c["hi"]) for c in cover or () if c["version"] == version):
+        for text, found in zip(batch.column("text"), batch.column("cover"), strict=True):
+            whole, cover, runs = (text.as_py() or "").encode(), found.as_py() or (), []
+            version = version_of(whole) if cover else None
+            for lo, hi in sorted((c["lo"], c["hi"]) for c in cover if c["version"] == version):
                 if runs and lo <= runs[-1][1]:
                     runs[-1][1] = max(runs[-1][1], hi)
                 else:
@@ -472,9 +469,9 @@ def without_repeats(docs: DataFrame) -> DataFrame:
     """
     others = [c for c in docs.columns if c != "text"]
 
-    @F.pandas_udf("string")
-    def decoded(kept: pd.Series) -> pd.Series:
-        return kept.map(lambda b: bytes(b).decode("utf-8", "ignore"))
+    @F.arrow_udf("string")
+    def decoded(kept: pa.Array) -> pa.Array:
+        return pa.array([b.as_py().decode("utf-8", "ignore") for b in kept], pa.string())
 
     marked = docs.withColumn("_null", F.col("text").isNull())
     done = remove_repeats(marked, carry=[*others, "_null"])
