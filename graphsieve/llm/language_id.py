@@ -202,8 +202,9 @@ def language_query(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", out.alias("held_out"), predict(docs, model).alias("p")).select("doc_id", "held_out", "p.lang_pred", "p.score")
 
 
-def keep_identified(docs: DataFrame, least: float = 0.5) -> DataFrame:
-    """Drop documents of no identifiable language: no letter at all, or no language with a score of `least`.
+def keep_identified(docs: DataFrame, least: float = 0.0) -> DataFrame:
+    """Drop documents of no identifiable language: those without a letter, and with `least` > 0 those whose best
+    language scores lower (which also hits clean documents of a word or two).
 
     All columns stay. Trained on all rows of docs that name a language.
     """
