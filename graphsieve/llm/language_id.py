@@ -24,7 +24,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, fold
+from .common import by_value, cut, fold, partitions
 
 by_value(__name__)
 
@@ -129,7 +129,7 @@ def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int
     totals = {r.lang: r.n for r in counted.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
     if not totals:
         return Model([], [], np.zeros((0, 0)), [], np.zeros((0, 0)))
-    parts = counted.mapInArrow(count_grams(), "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    parts = counted.repartition(partitions(docs.sparkSession)).mapInArrow(count_grams(), "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     size = F.length("gram")
     known, word_logs = _top(counted, "word", totals, words)
     parts = cut(parts)
