@@ -14,7 +14,8 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 from graphsieve.lineage import cut
 from graphsieve.operators.index import build_index, build_unit_index
 from graphsieve.operators.measures import timed
-from graphsieve.workloads import Bed, default_synthetic, pathways, protein_like, sample_query
+from graphsieve.sources.graphs import LabeledGraph
+from graphsieve.workloads import Bed, default_synthetic, pathways, plant, protein_like, sample_query
 
 
 def main() -> None:
@@ -30,12 +31,14 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     queries: dict[str, float] = {}
-    bed = Bed.of(default_synthetic(spark, sf_dir))  # warms the JVM up as well
+    graph = default_synthetic(spark, sf_dir)
+    graph = LabeledGraph(cut(graph.vertices), cut(graph.edges))
+    p, where = sample_query(graph, 8, 3.0, 1, 3)
+    bed = Bed.of(plant(graph, p, where, 1))  # one edge stays absent, so the query has an answer at theta 1
     queries["index_neighbourhood_synthetic"] = timed(lambda: cut(build_index(bed.graph).rows))[0]
     real = Bed.of(protein_like(spark, sf_dir))
     queries["index_neighbourhood_network"] = timed(lambda: cut(build_index(real.graph).rows))[0]
     queries["index_unit_network"] = timed(lambda: cut(build_unit_index(real.graph).rows))[0]
-    p, _ = sample_query(bed.graph, 8, 3.0, 1, 3)
     for method in ("tree_dfs", "mask", "levelwise", "enumerate_all", "naive", "heuristic"):
         bed.search(method, p, 1).found.count()
         queries[f"synthetic8_t1_{method}"] = timed(lambda: bed.search(method, p, 1).found.count())[0]  # noqa: B023

@@ -19,7 +19,7 @@ from ..plans.pattern import Pattern
 from ..sources.graphs import LabeledGraph
 from .candidates import vertex_candidates
 from .index import NeighbourhoodIndex
-from .matching import TreeMatcher, extend_matches, join_chain, keep_near_graphs, mapping_columns, presence, reduced_edges
+from .matching import TreeMatcher, join_chain, keep_near_graphs, mapping_columns, presence, reduced_edges
 from .results import MatchResult
 
 
@@ -51,6 +51,51 @@ def nothing(p: Pattern, like: DataFrame) -> DataFrame:
     return like.sparkSession.createDataFrame([], ", ".join(f"{c} long" for c in mapping_columns(p)) + ", present long")
 
 
+class Roots:
+    """Matches of the sequences that extend no evaluated prefix, found some at a time.
+
+    Which sequences these are follows from the pattern alone, so the next ones in the order are matched in the same
+    job. Each match comes with all query edges that exist under it; what any extension of a root matches is then a
+    filter on its rows, and whether that is empty is known from the counts, without another job.
+    """
+
+    def __init__(self, have: Prepared, p: Pattern, prime: int, forest: list[int], tree_how: str, most_at_once: int) -> None:
+        self.have, self.p, self.prime, self.forest, self.most = have, p, prime, forest, most_at_once
+        self.matcher = TreeMatcher(have.red, have.cands, p, prime, have.rank, tree_how)
+        self.images: DataFrame | None = None
+        self.batches: list[DataFrame] = []
+        self.counts: dict[int, dict[int, int]] = {}
+        self.at_once = min(4, most_at_once)
+
+    def inside(self, mask: int) -> list[int]:
+        return [t for t in self.forest if mask & t == t]
+
+    def start(self, trees: list[int]) -> DataFrame:
+        """Images of the prime vertex that all of these trees allow; all trees are matched in one job."""
+        if self.images is None:
+            self.images = cut(self.matcher.match_all(self.forest))
+        rows = self.images.where(F.col("tree").isin(trees)).groupBy("id").agg(F.countDistinct("tree").alias("n"))
+        return rows.where(F.col("n") == len(trees)).select("id")
+
+    def chain(self, mask: int) -> DataFrame:
+        trees = self.inside(mask)
+        start = self.start(trees) if trees else None
+        return join_chain(self.have.red, self.p, mask, self.have.rank, start, self.prime if trees else None, self.have.cands)
+
+    def match(self, masks: list[int]) -> None:
+        """Match the first of these roots and, in ever larger groups, those that follow."""
+        out = None
+        for mask in masks[: self.at_once]:
+            part = self.chain(mask).select(*mapping_columns(self.p), F.lit(mask).cast("long").alias("root"))
+            out = part if out is None else out.unionByName(part)
+            self.counts[mask] = {}
+        rows = cut(presence(out, self.have.red, self.p, ["root"]) if self.p.z else out.withColumn("present", F.lit(0).cast("long")))
+        for r in rows.groupBy("root", "present").count().collect():
+            self.counts[r.root][r.present] = r["count"]
+        self.batches.append(rows)
+        self.at_once = min(self.most, 2 * self.at_once)
+
+
 def tree_dfs(
     graph: LabeledGraph,
     index: NeighbourhoodIndex,
@@ -64,18 +109,19 @@ def tree_dfs(
     prime_policy: str = "random",
     seed: int = 0,
     exists_only: bool = False,
+    most_at_once: int = 8,
 ) -> MatchResult:
     """All mappings within theta absent edges, by tree-guided depth-first search."""
     have = prepare(graph, index, p, theta, mode, order_by)
     stats: dict[str, object] = {"order": have.order, "evaluated": 0, "skipped": 0, "disconnected": 0, "from_trees": 0, "from_vertices": 0, "from_prefix": 0, "candidates": have.counts}
     if have.hopeless:
         return MatchResult(p, theta, nothing(p, have.cands), stats)
-    forest = T.spanning_trees(p, seed=seed) if use_trees else []
+    drawn = T.spanning_trees(p, seed=seed) if use_trees else []
+    forest = sorted(set(drawn))
     prime = T.prime_vertex(p, seed, prime_policy, [have.counts[v] for v in range(p.n)])
-    matcher = TreeMatcher(have.red, have.cands, p, prime, have.rank, tree_how)
-    images: dict[int, DataFrame] = {}
-    found: list[tuple[int, DataFrame]] = []
-    stats |= {"trees": forest, "prime": prime}
+    roots = Roots(have, p, prime, forest, tree_how, 1 if exists_only else most_at_once)
+    stats |= {"trees": drawn, "prime": prime}
+    effective = p.effective_theta(theta)
 
     def mask_of(s: tuple[int, ...]) -> int:
         return sum(1 << have.order[r] for r in s)
@@ -84,50 +130,55 @@ def tree_dfs(
         rest = range(s[-1] + 1 if s else 0, p.z)
         return p.is_connected(mask_of(s) | mask_of(tuple(rest)))
 
-    walk = DepthFirstEnumerator(p.z, p.effective_theta(theta), feasible)
-    path: list[tuple[tuple[int, ...], DataFrame]] = []
+    def roots_from(s: tuple[int, ...]) -> list[int]:
+        """The roots from s on, in order: connected sequences none of whose prefixes is long enough and connected."""
+        walk, out = DepthFirstEnumerator(p.z, effective, feasible), []
+        walk.current = s
+        while walk.current is not None and len(out) < roots.at_once:
+            x = mask_of(walk.current)
+            if p.is_connected(x):
+                out.append(x)
+                walk.skip()
+            else:
+                walk.advance()
+        return out
+
+    walk = DepthFirstEnumerator(p.z, effective, feasible)
+    root: tuple[tuple[int, ...], int] | None = None
+    found: dict[int, set[int]] = {}
     while (s := walk.current) is not None:
         mask = mask_of(s)
-        while path and path[-1][0] != s[: len(path[-1][0])]:
-            path.pop()
-        if not p.is_connected(mask):
+        if root is not None and s[: len(root[0])] != root[0]:
+            root = None
+        if root is None and not p.is_connected(mask):
             stats["disconnected"] += 1
             walk.advance()
             continue
-        if path:
-            done, rows = path[-1]
-            rows = extend_matches(rows, have.red, p, [have.order[r] for r in s[len(done) :]])
-            stats["from_prefix"] += 1
-        elif inside := sorted({t for t in forest if mask & t == t}):
-            for t in inside:
-                if t not in images:
-                    images[t] = cut(matcher.match(t))
-            start = images[inside[0]]
-            for t in inside[1:]:
-                start = start.join(images[t], "id", "left_semi")
-            rows = join_chain(have.red, p, mask, have.rank, start, prime)
-            stats["from_trees"] += 1
+        if root is None:
+            root = (s, mask)
+            if mask not in roots.counts:
+                roots.match(roots_from(s))
+            stats["from_trees" if roots.inside(mask) else "from_vertices"] += 1
         else:
-            rows = join_chain(have.red, p, mask, have.rank, cands=have.cands)
-            stats["from_vertices"] += 1
-        rows = cut(rows)
+            stats["from_prefix"] += 1
         stats["evaluated"] += 1
-        if rows.isEmpty():
+        held = {x for x in roots.counts[root[1]] if x & mask == mask}
+        if not held:
             stats["skipped"] += 1
             walk.skip()
             continue
-        found.append((mask, rows))
-        path.append((s, rows))
+        found.setdefault(root[1], set()).update(held)
         if exists_only:
             break
         walk.advance()
+    stats["jobs"] = len(roots.batches)
     out = None
-    for mask, rows in found:
-        part = rows.withColumn("present", F.lit(mask).cast("long"))
-        out = part if out is None else out.unionByName(part)
-    if out is None:
+    for rows in roots.batches:
+        out = rows if out is None else out.unionByName(rows)
+    if out is None or not found:
         return MatchResult(p, theta, nothing(p, have.cands), stats)
-    return MatchResult(p, theta, out.groupBy(*mapping_columns(p)).agg(F.bit_or("present").alias("present")), stats)
+    cols = mapping_columns(p)
+    return MatchResult(p, theta, out.where(F.col("root").isin(sorted(found))).select(*cols, "present").distinct(), stats)
 
 
 def mask_match(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta: int, *, mode: str = "relaxed", order_by: str = "frequency") -> MatchResult:

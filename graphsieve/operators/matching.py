@@ -49,74 +49,82 @@ def join_chain(red: DataFrame, p: Pattern, mask: int, rank: list[int], start: Da
     """All injective matches of the edges of mask, over the vertices that these touch.
 
     Each step takes the lowest-ranked edge that reaches a new vertex; edges between bound vertices close at once as
-    semi-joins. With start, a one-column table (id) of images, the chain begins at vertex prime.
+    semi-joins. With start, a one-column table (id) of images, the chain begins at vertex prime. The chain is one
+    SQL text, so that it is analysed once and not join by join.
     """
     left = sorted((e for e in range(p.z) if mask >> e & 1), key=lambda e: rank[e])
+    spark = red.sparkSession
     if not left:
         only = 0 if prime is None else prime
         return (start if start is not None else cands.where(F.col("qv") == only).select("id")).select(F.col("id").alias(m(only)))
     if start is None:
         e = left.pop(0)
         a, b, _ = p.edges[e]
-        df, bound = edge_table(red, e, m(a), m(b)), [a, b]
-        df = df.where(distinct_from(p, b, [a]))
+        at = {a: f"e{e}.s", b: f"e{e}.d"}
+        text, ok = f"{{red}} e{e}", [f"e{e}.eid = {e}"]
+        if p.labels[a] == p.labels[b]:
+            ok.append(f"e{e}.s <> e{e}.d")
     else:
-        df, bound = start.select(F.col("id").alias(m(prime))), [prime]
+        at, text, ok = {prime: "st.id"}, "{start} st", []
     while left:
-        e = next(e for e in left if p.edges[e][0] in bound or p.edges[e][1] in bound)
+        e = next(e for e in left if p.edges[e][0] in at or p.edges[e][1] in at)
         left.remove(e)
         a, b, _ = p.edges[e]
-        rows = edge_table(red, e, m(a), m(b))
-        if a in bound and b in bound:
-            df = df.join(rows, [m(a), m(b)], "left_semi")
+        if a in at and b in at:
+            text += f" LEFT SEMI JOIN {{red}} e{e} ON e{e}.eid = {e} AND e{e}.s = {at[a]} AND e{e}.d = {at[b]}"
             continue
-        new, old = (b, a) if a in bound else (a, b)
-        df = df.join(rows, m(old)).where(distinct_from(p, new, bound))
-        bound.append(new)
-        for closing in [c for c in left if p.edges[c][0] in bound and p.edges[c][1] in bound]:
-            left.remove(closing)
-            x, y, _ = p.edges[closing]
-            df = df.join(edge_table(red, closing, m(x), m(y)), [m(x), m(y)], "left_semi")
-    return df.select(*(m(v) for v in sorted(bound)))
+        new, old, here, there = (b, a, "s", "d") if a in at else (a, b, "d", "s")
+        apart = "".join(f" AND e{e}.{there} <> {x}" for v, x in at.items() if p.labels[v] == p.labels[new])
+        text += f" JOIN {{red}} e{e} ON e{e}.eid = {e} AND e{e}.{here} = {at[old]}{apart}"
+        at[new] = f"e{e}.{there}"
+        left.sort(key=lambda c: (not (p.edges[c][0] in at and p.edges[c][1] in at), rank[c]))
+    cols = ", ".join(f"{at[v]} AS {m(v)}" for v in sorted(at))
+    where = f" WHERE {' AND '.join(ok)}" if ok else ""
+    tables = {"red": red} | ({"start": start} if start is not None else {})
+    return spark.sql(f"SELECT {cols} FROM {text}{where}", **tables)
 
 
 class TreeMatcher:
     """M(prime, tree): images of the prime vertex for which the tree is matched around them.
 
     `reduce` works from the leaves to the prime vertex with semi-joins; it keeps vertices that merely have suitable
-    neighbours, so it may keep too many but loses none. `enumerate` builds the tree's injective matches. Subtrees
-    that several trees share are planned once.
+    neighbours, so it may keep too many but loses none. `enumerate` builds the tree's injective matches.
     """
 
     def __init__(self, red: DataFrame, cands: DataFrame, p: Pattern, prime: int, rank: list[int], how: str = "reduce") -> None:
         self.red, self.cands, self.p, self.prime, self.rank, self.how = red, cands, p, prime, rank, how
-        self.known: dict[tuple[int, int], DataFrame] = {}
 
-    def side(self, tree: int, v: int, above: int | None) -> tuple[int, list[tuple[int, int]]]:
-        """The edges of the tree below v, and v's (edge, child) pairs."""
-        down = [(e, w) for e, w in self.p.incident(tree)[v] if e != above]
-        mask = 0
-        for e, w in down:
-            mask |= 1 << e | self.side(tree, w, e)[0]
-        return mask, down
+    def children(self, tree: int, v: int, above: int | None) -> list[tuple[int, int]]:
+        """The (edge, child) pairs below v, rarest edge first."""
+        return sorted(((e, w) for e, w in self.p.incident(tree)[v] if e != above), key=lambda x: self.rank[x[0]])
+
+    def images_sql(self, tree: int, v: int, above: int | None = None) -> str:
+        text = "SELECT c.id FROM {cands} c"
+        for e, w in self.children(tree, v, above):
+            here, there = ("s", "d") if self.p.edges[e][0] == v else ("d", "s")
+            below = f"SELECT r.{here} AS id FROM {{red}} r LEFT SEMI JOIN ({self.images_sql(tree, w, e)}) x ON r.{there} = x.id WHERE r.eid = {e}"
+            text += f" LEFT SEMI JOIN ({below}) y{e} ON y{e}.id = c.id"
+        return f"{text} WHERE c.qv = {v}"
 
     def images(self, tree: int, v: int, above: int | None = None) -> DataFrame:
-        mask, down = self.side(tree, v, above)
-        if (v, mask) not in self.known:
-            df = self.cands.where(F.col("qv") == v).select("id")
-            for e, w in sorted(down, key=lambda x: self.rank[x[0]]):
-                here, there = ("s", "d") if self.p.edges[e][0] == v else ("d", "s")
-                rows = self.red.where(F.col("eid") == e).select(F.col(here).alias("id"), F.col(there).alias("far"))
-                rows = rows.join(self.images(tree, w, e).select(F.col("id").alias("far")), "far", "left_semi")
-                df = df.join(rows, "id", "left_semi")
-            self.known[v, mask] = df
-        return self.known[v, mask]
+        return self.red.sparkSession.sql(self.images_sql(tree, v, above), red=self.red, cands=self.cands)
 
     def match(self, tree: int) -> DataFrame:
         if self.how == "enumerate":
             return join_chain(self.red, self.p, tree, self.rank).select(F.col(m(self.prime)).alias("id")).distinct()
         return self.images(tree, self.prime)
 
+    def match_all(self, trees: list[int]) -> DataFrame:
+        """(tree, id) for several trees in one plan; parts that trees share run once."""
+        if self.how == "reduce":
+            text = " UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS tree, id FROM ({self.images_sql(t, self.prime)})" for t in trees)
+            return self.red.sparkSession.sql(text, red=self.red, cands=self.cands)
+        out = None
+        for t in trees:
+            part = self.match(t).select(F.lit(t).cast("long").alias("tree"), "id")
+            out = part if out is None else out.unionByName(part)
+        return out
+
 
 def full_reduce(red: DataFrame, cands: DataFrame, p: Pattern, tree: int, root: int, rank: list[int]) -> DataFrame:
     """(qv, id): candidates left after reducing along a tree from the leaves to the root and back."""
@@ -125,7 +133,7 @@ def full_reduce(red: DataFrame, cands: DataFrame, p: Pattern, tree: int, root: i
     open_ = [(root, None)]
     while open_:
         v, above = open_.pop()
-        for e, w in up.side(tree, v, above)[1]:
+        for e, w in up.children(tree, v, above):
             here, there = ("s", "d") if p.edges[e][0] == v else ("d", "s")
             rows = red.where(F.col("eid") == e).select(F.col(here).alias("near"), F.col(there).alias("id"))
             rows = rows.join(found[v].select(F.col("id").alias("near")), "near", "left_semi")
@@ -146,12 +154,12 @@ def extend_matches(matches: DataFrame, red: DataFrame, p: Pattern, new: list[int
     return matches
 
 
-def presence(mappings: DataFrame, red: DataFrame, p: Pattern) -> DataFrame:
-    """(m0.., present): which query edges exist under each mapping. Equal mappings become one.
+def presence(mappings: DataFrame, red: DataFrame, p: Pattern, tags: list[str] | None = None) -> DataFrame:
+    """(m0.., tags, present): which query edges exist under each mapping. Equal mappings of equal tags become one.
 
     Every mapping asks for all its edges in one join and is put together again by one aggregation.
     """
-    cols = mapping_columns(p)
+    cols = [*mapping_columns(p), *(tags or [])]
     asks = F.array(*(F.struct(F.lit(e).alias("eid"), F.col(m(a)).alias("s"), F.col(m(b)).alias("d")) for e, (a, b, _) in enumerate(p.edges)))
     rows = mappings.select(*cols, F.explode(asks).alias("q")).select(*cols, "q.eid", "q.s", "q.d")
     held = rows.join(red, ["eid", "s", "d"], "left_semi")

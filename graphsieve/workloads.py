@@ -40,7 +40,7 @@ def sample_query(graph: LabeledGraph, n: int, degree: float | None = None, extra
     """A pattern of n vertices that lies in the graph, but for extra_absent edges, and where it lies.
 
     It grows from a seeded vertex by the vertex with most links into it. degree drops edges (never a bridge), or
-    adds absent ones, until the pattern has that mean degree.
+    adds absent ones, until the pattern has that mean degree. Edges that the graph lacks come last.
     """
     rng = random.Random(seed)
     start = graph.vertices.orderBy(F.xxhash64("id", F.lit(seed)), "id").select("id").first().id
@@ -71,7 +71,7 @@ def sample_query(graph: LabeledGraph, n: int, degree: float | None = None, extra
         while len(pairs) < want and free and len(pairs) < 63:
             pairs.append(free.pop())
     pairs += [free.pop() for _ in range(min(extra_absent, len(free)))]
-    return Pattern.of([labels[v] for v in chosen], sorted(pairs)), tuple(chosen)
+    return Pattern.of([labels[v] for v in chosen], pairs), tuple(chosen)
 
 
 def plant(graph: LabeledGraph, p: Pattern, where: tuple[int, ...], absent: int = 0) -> LabeledGraph:
@@ -150,8 +150,10 @@ def sweep(spark: SparkSession, sf_dir: str, what: str) -> list[dict[str, object]
     out = []
 
     def run(name: str, graph: LabeledGraph, n: int = 8, degree: float | None = 3.0, theta: int = 1) -> None:
-        bed = Bed.of(graph)
-        out.extend(compare(bed, f"{what}={name}", {name: (*sample_query(bed.graph, n, degree, 1, 3), theta)}, rivals))
+        graph = LabeledGraph(cut(graph.vertices), cut(graph.edges))
+        p, where = sample_query(graph, n, degree, 1, 3)
+        bed = Bed.of(plant(graph, p, where, min(1, theta)))
+        out.extend(compare(bed, f"{what}={name}", {name: (p, where, theta)}, rivals))
 
     if what == "vertices":
         for q, n in ((38, 2000), (25, 5000), (33, 10_000), (38, 20_000)):
