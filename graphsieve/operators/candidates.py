@@ -57,3 +57,9 @@ def candidates_of_many(index: NeighbourhoodIndex, patterns: dict[int, Pattern],
 def vertex_candidates(index: NeighbourhoodIndex, p: Pattern, theta: int, mode: str = "relaxed") -> DataFrame:
     """(qv, id). mode: label, literal (the whole pattern's profile), or relaxed (loses no approximate match)."""
     return candidates_of_many(index, {0: p}, theta, mode).select("qv", "id")
+
+
+def near_graph_candidates(index: NeighbourhoodIndex, p: Pattern, mask: int) -> DataFrame:
+    """(qv, id) by the profiles of one near graph: its own edges are all required, absent ones are not."""
+    own = Pattern(p.labels, tuple(edge for e, edge in enumerate(p.edges) if mask >> e & 1), p.directed)
+    return vertex_candidates(index, own, 0, "literal")

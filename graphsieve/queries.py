@@ -15,7 +15,7 @@ from .operators import engine as E
 from .operators import measures as M
 from .operators import relax as X
 from .operators import results as R
-from .operators.candidates import vertex_candidates
+from .operators.candidates import near_graph_candidates, vertex_candidates
 from .operators.index import NeighbourhoodIndex, build_index, build_unit_index, one_hop, two_hop_labels, two_hop_labels_by_paths
 from .operators.matching import TreeMatcher, full_reduce, mapping_columns
 from .operators.results import MatchResult
@@ -137,6 +137,8 @@ add(
 
 for _mode in ("label", "literal", "relaxed"):
     add(f"vertex_candidates_{_mode}", lambda s, d, mode=_mode: vertex_candidates(build_index(base(s, d), "exact"), CHORD, 2, mode), O.graph() + O.INDEX + " " + O.candidates(CHORD, 2, _mode))
+RING = Pattern(CHORD.labels, CHORD.edges[:4])
+add("vertex_candidates_per_graph", lambda s, d: near_graph_candidates(build_index(base(s, d), "exact"), CHORD, 0b01111), O.graph() + O.INDEX + " " + O.candidates(RING, 0, "literal"))
 add("vertex_candidates_bitmap", lambda s, d: vertex_candidates(indexed(base(s, d, "brand"), n2="bitmap"), BRAND_CHORD, 1), O.graph("brand") + O.INDEX + " " + O.candidates(BRAND_CHORD, 1, "relaxed"))
 add("vertex_candidates_bloom", lambda s, d: vertex_candidates(indexed(base(s, d, "brand")), BRAND_CHORD, 1))
 add("candidate_surplus", lambda s, d: M.measured_candidate_surplus(indexed(g := base(s, d, "brand")), build_index(g, "exact"), BRAND_CHORD, 1))
@@ -409,6 +411,12 @@ add("op_except", table(lambda t: t("part").select("p_partkey").exceptAll(t("line
 add("op_topk", table(lambda t: t("lineitem").groupBy("l_partkey").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "l_partkey").limit(20)), "SELECT l_partkey, COUNT(*) AS n FROM lineitem GROUP BY 1 ORDER BY n DESC, l_partkey LIMIT 20")
 add("op_bitmask", table(lambda t: t("lineitem").groupBy("l_orderkey").agg(F.bit_or(F.expr("shiftleft(1L, l_linenumber)")).alias("lines"))), "SELECT l_orderkey, BIT_OR(CAST(1 AS BIGINT) << l_linenumber) AS lines FROM lineitem GROUP BY 1")
 
+add("op_full_outer", table(lambda t: t("customer").groupBy(F.col("c_nationkey").alias("k")).agg(F.count("*").alias("c")).join(t("supplier").groupBy(F.col("s_nationkey").alias("k")).agg(F.count("*").alias("s")), "k", "full").select("k", F.coalesce("c", F.lit(0)).alias("c"), F.coalesce("s", F.lit(0)).alias("s"))), "SELECT k, COALESCE(c, 0) AS c, COALESCE(s, 0) AS s FROM (SELECT c_nationkey AS k, COUNT(*) AS c FROM customer GROUP BY 1) a FULL JOIN (SELECT s_nationkey AS k, COUNT(*) AS s FROM supplier GROUP BY 1) b USING (k)")
+add("op_running_sum", table(lambda t: t("events").select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(W.unboundedPreceding, W.currentRow)).alias("so_far"))), "SELECT event_id, COUNT(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS so_far FROM events")
+add("op_distinct_counts", table(lambda t: t("lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("parts"), F.countDistinct("l_suppkey").alias("suppliers"))), "SELECT l_returnflag, COUNT(DISTINCT l_partkey) AS parts, COUNT(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1")
+add("op_session", table(lambda t: t("events").withColumn("at", F.col("ts").cast("timestamp")).groupBy("user_id", F.session_window("at", "30 minutes")).agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest"))), "WITH g AS (SELECT user_id, CASE WHEN ts - LAG(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh, ts FROM events), n AS (SELECT user_id, SUM(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g), c AS (SELECT user_id, k, COUNT(*) AS n FROM n GROUP BY 1, 2) SELECT user_id, COUNT(*) AS sessions, MAX(n) AS longest FROM c GROUP BY 1")
+add("op_map", of_graph(lambda g: g.both_ways.join(g.vertices.select(F.col("id").alias("dst"), "label"), "dst").groupBy("src", "label").agg(F.count("*").alias("n")).groupBy("src").agg(F.map_from_entries(F.collect_list(F.struct("label", "n"))).alias("m")).select("src", F.array_join(F.array_sort(F.map_keys(F.map_filter("m", lambda k, v: v > 2))), ",").alias("often"))), O.graph() + ", c AS (SELECT s.src, v.label, COUNT(*) AS n FROM s JOIN v ON v.id = s.dst GROUP BY 1, 2) SELECT src, COALESCE(string_agg(label, ',' ORDER BY label) FILTER (n > 2), '') AS often FROM c GROUP BY 1")
+
 
 def nearest_two(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = base(spark, sf_dir)
@@ -422,9 +430,8 @@ add("op_array", of_graph(lambda g: g.both_ways.groupBy("src").agg(F.sort_array(F
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tree-guided depth-first search of a square with a chord among parts, up to one absent edge."""
-    g = G.copart_graph(spark, sf_dir, 38, 200, "type")
-    g = G.LabeledGraph(cut(g.vertices), cut(g.edges))
+    g = base(spark, sf_dir)
     return answers(E.tree_dfs(g, indexed(g), CHORD, 1))
 
 
-add("flagship", flagship, O.graph("type", 38, 200) + O.mappings(CHORD, 1) + " SELECT m0, m1, m2, m3, distance FROM dist")
+add("flagship", flagship, O.graph() + O.mappings(CHORD, 1) + " SELECT m0, m1, m2, m3, distance FROM dist")
