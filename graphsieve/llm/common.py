@@ -19,7 +19,18 @@ def by_value(module_name: str) -> None:
 
 
 by_value(__name__)
-__all__ = ["bucket_of", "by_value", "cut", "fold", "ordered_buckets", "partitions", "shared_folder", "text_octets", "with_guests"]
+__all__ = ["bucket_of", "by_value", "cut", "fold", "ordered_buckets", "partitions", "shared_folder", "small_batches", "text_octets", "with_guests"]
+
+
+def small_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
+    """df, after making sure that Python gets at most so many rows at a time: they hold whole texts.
+
+    Lowers a runtime setting of the session (never raises it); results do not depend on it.
+    """
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(key)) <= rows:
+        conf.set(key, str(rows))
+    return df
 
 
 def fold(doc_id: str, parts: int) -> Column:

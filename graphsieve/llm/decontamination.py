@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value
+from .common import by_value, small_batches
 
 by_value(__name__)
 
@@ -293,7 +293,7 @@ def contamination(
 ) -> DataFrame:
     """FOUND: one row per document and item that it holds; words are counted from 0, last_word is past the end."""
     spark = docs.sparkSession
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows = small_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
     items = benchmark.where(F.col(item_text).isNotNull()).select(F.col(item_id).cast("long").alias("item_id"), F.col(item_text).alias("text"))
     octets = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks = max(1, -(-octets // (2 * block_words)))

@@ -24,7 +24,7 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, fold, partitions
+from .common import by_value, cut, fold, partitions, small_batches
 
 by_value(__name__)
 
@@ -123,7 +123,7 @@ def _top(counts: DataFrame, item: str, totals: dict[str, int], most: int, smooth
 
 def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int = 60_000, grams: int = 60_000) -> Model:
     """Learn from every row of docs that has a text and a language."""
-    rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
+    rows = small_batches(docs).where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
     counted = rows.mapInArrow(count_words(), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
     counted = cut(counted)
     totals = {r.lang: r.n for r in counted.groupBy("lang").agg(F.sum("n").alias("n")).collect()}

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from .common import by_value, text_octets
+from .common import by_value, small_batches, text_octets
 
 by_value(__name__)
 
@@ -163,6 +163,6 @@ def pack(
     held = docs.sparkSession.sparkContext.broadcast((spec, twin, pattern))
     parts = max(1, -(-text_octets(docs, text) // group_octets))
     part = F.pmod(F.xxhash64(F.col(doc_id), F.col(text)), F.lit(parts))
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), part.alias("part"))
+    rows = small_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), part.alias("part"))
     pieces = rows.mapInArrow(cut_documents(held, window, closing), PIECE + ", part long")
     return pieces.groupBy("part").applyInArrow(place(window), PIECE + ", sequence_id long, offset long")

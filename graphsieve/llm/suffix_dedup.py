@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, partitions, text_octets
+from .common import by_value, cut, partitions, small_batches, text_octets
 
 by_value(__name__)
 
@@ -453,7 +453,7 @@ def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
 
     row holds the columns named in carry, by default the id alone.
     """
-    rows = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(FIRST)).alias("doc"), F.col(text).alias("text"), F.struct(*(carry or [doc_id])).alias("row"))
+    rows = small_batches(docs).select(F.coalesce(F.col(doc_id).cast("long"), F.lit(FIRST)).alias("doc"), F.col(text).alias("text"), F.struct(*(carry or [doc_id])).alias("row"))
     by_doc = rows.repartition("doc")
     covers = cut(repeated_spans(rows.drop("row"), by_doc, length=length, suffix_limit=suffix_limit))
     gathered = covers.groupBy("doc").agg(F.collect_list(F.struct("version", "lo", "hi")).alias("cover"))
