@@ -86,13 +86,14 @@ def part_label(kind: str) -> Column:
     return F.concat_ws("/", "p_brand", ((size % int(k)) if k else size).cast("string"))
 
 
-def copart_graph(spark: SparkSession, sf_dir: str, qmin: int = 38, nmax: int = 2000, label: str = "brand") -> LabeledGraph:
-    """Parts that were ordered together, both in quantities of at least qmin, with part keys below nmax."""
-    lines = spark.read.parquet(f"{sf_dir}/lineitem.parquet").where((F.col("l_quantity") >= qmin) & (F.col("l_partkey") < nmax))
+def copart_graph(spark: SparkSession, sf_dir: str, qmin: int = 38, nmax: int | None = None, label: str = "brand") -> LabeledGraph:
+    """Parts that were ordered together, both in quantities of at least qmin; with nmax, only part keys below it."""
+    below = lambda c: F.lit(True) if nmax is None else F.col(c) < nmax
+    lines = spark.read.parquet(f"{sf_dir}/lineitem.parquet").where((F.col("l_quantity") >= qmin) & below("l_partkey"))
     lines = lines.select(F.col("l_orderkey").alias("o"), F.col("l_partkey").cast("long").alias("p")).distinct()
     pairs = lines.select("o", F.col("p").alias("src")).join(lines.select("o", F.col("p").alias("dst")), "o").where("src < dst")
     edges = pairs.select("src", "dst").distinct().withColumn("elabel", F.lit(None).cast("string"))
-    parts = spark.read.parquet(f"{sf_dir}/part.parquet").where(F.col("p_partkey") < nmax)
+    parts = spark.read.parquet(f"{sf_dir}/part.parquet").where(below("p_partkey"))
     ends = edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
     vertices = parts.select(F.col("p_partkey").cast("long").alias("id"), part_label(label).alias("label")).join(ends, "id", "left_semi")
     return LabeledGraph(vertices, edges)

@@ -14,7 +14,7 @@ from graphsieve.operators import engine as E
 from graphsieve.operators.index import NeighbourhoodIndex, build_index
 from graphsieve.operators.results import estimate
 from graphsieve.plans.pattern import Pattern
-from graphsieve.queries import ORACLES, QUERIES
+from graphsieve.queries import ORACLES, QUERIES, base
 from graphsieve.sources import graphs as G
 from graphsieve.sources.tables import graph_from_views, read_graph, write_matches
 from graphsieve.streaming import edges as S
@@ -40,6 +40,20 @@ def test_graphs_survive_every_format(spark, tmp_path):
     write_matches(g.edges, None, "noop")
 
 
+def test_registered_graph_holds_every_part(spark, tmp_path):
+    """Parts on both sides of key 2000, two or three to an order."""
+    keys = [*range(0, 6000, 500), 6001, 19_999]
+    lines = [(k // 2, p, 40) for k, p in enumerate(keys)] + [(0, 4000, 38), (1, 4500, 37)]
+    spark.createDataFrame(lines, "l_orderkey long, l_partkey long, l_quantity int").write.parquet(f"{tmp_path}/lineitem.parquet")
+    spark.createDataFrame([(p, f"t{p % 3}") for p in [*keys, 7000]], "p_partkey long, p_type string").write.parquet(f"{tmp_path}/part.parquet")
+    g = base(spark, str(tmp_path))
+    orders = [[p for x, p, q in lines if x == o and q >= 38] for o in {x for x, _, _ in lines}]
+    edges = {(a, b) for order in orders for a in order for b in order if a < b}
+    assert set(rows(g.edges, "src", "dst")) == edges and len(edges) == 9
+    assert rows(g.vertices, "id", "label") == sorted((p, f"t{p % 3}") for p in keys)
+    assert g.edges.count() > G.copart_graph(spark, str(tmp_path), nmax=2000, label="type").edges.count()
+
+
 def test_form_of_graphs(spark):
     v = spark.createDataFrame([(1, "a"), (2, "b")], "id long, label string")
     e = spark.createDataFrame([(2, 1, None), (1, 2, None), (1, 1, None)], "src long, dst long, elabel string")
