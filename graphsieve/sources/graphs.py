@@ -172,14 +172,16 @@ def fk_graph(spark: SparkSession, sf_dir: str) -> LabeledGraph:
     return LabeledGraph(vertices, edges.distinct(), directed=True)
 
 
-def doc_graph(spark: SparkSession, sf_dir: str, least: int = 40, most_documents: int = 20) -> LabeledGraph:
-    """Documents that share a trimmed lower-case line of at least `least` characters; lines of more than
-    most_documents documents are boilerplate and link nothing."""
+def doc_graph(spark: SparkSession, sf_dir: str, least: int = 40) -> LabeledGraph:
+    """Documents that share a trimmed lower-case line of at least `least` characters, however many share it.
+
+    The holders of a line are all linked to each other, so edges grow with the square of how often a line occurs.
+    """
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "lang", "text")
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.lower(F.trim("line")).alias("line"))
     lines = lines.where(F.length("line") >= least).select("doc_id", F.xxhash64("line").alias("h")).distinct()
-    rare = lines.groupBy("h").agg(F.count("*").alias("n")).where((F.col("n") > 1) & (F.col("n") <= most_documents)).select("h")
-    kept = lines.join(rare, "h")
+    shared = lines.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
+    kept = lines.join(shared, "h")
     pairs = kept.select("h", F.col("doc_id").alias("src")).join(kept.select("h", F.col("doc_id").alias("dst")), "h").where("src < dst")
     edges = pairs.select("src", "dst").distinct().withColumn("elabel", F.lit(None).cast("string"))
     ends = edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()

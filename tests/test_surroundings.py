@@ -54,6 +54,14 @@ def test_registered_graph_holds_every_part(spark, tmp_path):
     assert g.edges.count() > G.copart_graph(spark, str(tmp_path), nmax=2000, label="type").edges.count()
 
 
+def test_frequent_lines_link_all_their_documents(spark, tmp_path):
+    """25 documents share one line, two of them another one, and one document stands alone."""
+    hot, other = "the very same line of boilerplate in all of them", "a second line that only two documents share here"
+    texts = {k: f"{hot}\nown line of document {k}, long enough to count" for k in range(25)} | {30: other, 31: f" {other.upper()} ", 32: "a line of its own that nobody else has got at all"}
+    spark.createDataFrame([(k, "en", t) for k, t in texts.items()], "doc_id long, lang string, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert rows(QUERIES["doc_shared_lines"](spark, str(tmp_path))) == [*((a, b) for a in range(25) for b in range(a + 1, 25)), (30, 31)]
+
+
 def test_form_of_graphs(spark):
     v = spark.createDataFrame([(1, "a"), (2, "b")], "id long, label string")
     e = spark.createDataFrame([(2, 1, None), (1, 2, None), (1, 1, None)], "src long, dst long, elabel string")
