@@ -294,8 +294,7 @@ add(
 
 def fk_search(spark: SparkSession, sf_dir: str) -> MatchResult:
     g = G.fk_graph(spark, sf_dir)
-    nation = (F.col("label") != "nation") | (F.col("id") == 1)
-    v = cut(g.vertices.where(nation & (F.col("label") != "region")))
+    v = cut(g.vertices.where("label != 'region'"))
     ends = v.select("id")
     e = g.edges.join(ends.select(F.col("id").alias("src")), "src", "left_semi").join(ends.select(F.col("id").alias("dst")), "dst", "left_semi")
     g = G.LabeledGraph(v, cut(e.select("src", "dst", "elabel")), directed=True)

@@ -5,6 +5,7 @@ import sys
 
 import duckdb
 import pytest
+from brute import mappings
 from conftest import DATA, ROOT, SMALL, rows
 from pyspark.sql import functions as F
 
@@ -14,7 +15,7 @@ from graphsieve.operators import engine as E
 from graphsieve.operators.index import NeighbourhoodIndex, build_index
 from graphsieve.operators.results import estimate
 from graphsieve.plans.pattern import Pattern
-from graphsieve.queries import ORACLES, QUERIES, base
+from graphsieve.queries import FK_CYCLE, ORACLES, QUERIES, base
 from graphsieve.sources import graphs as G
 from graphsieve.sources.tables import graph_from_views, read_graph, write_matches
 from graphsieve.streaming import edges as S
@@ -62,6 +63,29 @@ def test_frequent_lines_link_all_their_documents(spark, tmp_path):
     assert rows(QUERIES["doc_shared_lines"](spark, str(tmp_path))) == [*((a, b) for a in range(25) for b in range(a + 1, 25)), (30, 31)]
 
 
+def test_anomalies_of_every_nation_are_searched(spark, tmp_path):
+    """Three nations; everything that backtracking finds over the whole foreign-key graph, and nothing else."""
+    of = {k: [(i, i % 3) for i in range(6)] for k in ("customer", "supplier")}
+    lines = [(o, (o * 5 + k) % 8, (o + k) % 6) for o in range(9) for k in range(2)]
+    made = {
+        "region": ([(0,)], "r_regionkey long"),
+        "nation": ([(n, 0) for n in range(3)], "n_nationkey long, n_regionkey long"),
+        "customer": (of["customer"], "c_custkey long, c_nationkey long"),
+        "supplier": (of["supplier"], "s_suppkey long, s_nationkey long"),
+        "part": ([(p,) for p in range(8)], "p_partkey long"),
+        "orders": ([(o, o % 6) for o in range(9)], "o_orderkey long, o_custkey long"),
+        "lineitem": (lines, "l_orderkey long, l_partkey long, l_suppkey long"),
+    }
+    for name, (data, ddl) in made.items():
+        spark.createDataFrame(data, ddl).write.parquet(f"{tmp_path}/{name}.parquet")
+    g = G.fk_graph(spark, str(tmp_path))
+    labels = {i: x for i, x in rows(g.vertices) if x != "region"}
+    edges = {(a, b): x for a, b, x in g.edges.select("src", "dst", "elabel").collect() if x != "in_region"}
+    want = mappings(FK_CYCLE, 1, labels, edges)
+    assert {r[:5]: r[5] for r in rows(QUERIES["fk_anomaly"](spark, str(tmp_path)), *(f"m{v}" for v in range(5)), "distance")} == want
+    assert {m[1] // 8 for m in want} == {0, 1, 2}
+
+
 def test_form_of_graphs(spark):
     v = spark.createDataFrame([(1, "a"), (2, "b")], "id long, label string")
     e = spark.createDataFrame([(2, 1, None), (1, 2, None), (1, 1, None)], "src long, dst long, elabel string")
