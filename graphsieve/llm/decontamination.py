@@ -8,7 +8,8 @@ current word at every step and moves on or stays, as a random bit for that step
 few edits soon walk in step again. Bit sampling is locality-sensitive hashing for Hamming distance: the words at
 a few sampled steps make a key, and windows as long as the items are looked up under their keys. Walks and
 samples are repeated until the recall, measured on items edited at random up to the limit, reaches its target.
-Every candidate is then verified by an exact edit distance.
+Where it does not (long items: walks seldom stay in step), nothing is hashed and every place that the next
+paragraph leaves is a candidate. Every candidate is then verified by an exact edit distance.
 
 Which windows are embedded. If an item with at most d edits is held, one of its d + 1 equal parts occurs
 unchanged. Only windows that such a part puts in place, give or take d words, are embedded; no other window can
@@ -47,7 +48,7 @@ def edits_allowed(n: int, similarity: float) -> int:
 
 
 class SizeClass:
-    """Items of about one length with their walks, samples and hash tables."""
+    """Items of about one length with their walks, samples and hash tables, or exact: without them."""
 
     def __init__(self, items: list[tuple[int, np.ndarray]], vocabulary: int, similarity: float, recall: float, seed: int, most: int = 64) -> None:
         self.numbers = np.array([k for k, _ in items])
@@ -72,6 +73,9 @@ class SizeClass:
             if caught.mean() >= recall:
                 break
         self.recall = float(caught.mean())
+        self.exact = self.recall < recall
+        if self.exact:
+            self.walks = []
         self.tables = []
         for w in range(len(self.walks)):
             keys = self.keys(source, w)
@@ -144,15 +148,15 @@ class Index:
             part = [k for k in order if len(self.items[k][1]) <= limit]
             order = order[len(part) :]
             self.classes.append(SizeClass([(k, self.items[k][1]) for k in part], len(self.words), similarity, recall, seed + len(self.classes)))
-        self.seeds: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = {}
-        found: dict[int, list[tuple[int, int, int, int]]] = {}
+        self.seeds: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = {}
+        found: dict[int, list[tuple[int, int, int, int, int]]] = {}
         for c, group in enumerate(self.classes):
-            for k in group.numbers.tolist():
+            for i, k in enumerate(group.numbers.tolist()):
                 w, d = self.items[k][1], self.allowed[k]
                 size = len(w) // (d + 1)
                 for p in range(d + 1):
                     at = len(w) * p // (d + 1)
-                    found.setdefault(size, []).append((int(self.gram(w[at : at + size], size)[0]), at, d, c))
+                    found.setdefault(size, []).append((int(self.gram(w[at : at + size], size)[0]), at, d, c, i))
         for size, rows in found.items():
             rows.sort()
             cols = list(zip(*rows, strict=True))
@@ -167,9 +171,10 @@ class Index:
         return h
 
     def starts(self, w: np.ndarray) -> dict[int, np.ndarray]:
-        """For each size class, the places at which a window may begin that holds an item."""
+        """For each size class, the places at which a window may begin that holds an item; for an exact class a row of
+        places, right to within the edits allowed, over a row of items."""
         out: dict[int, list[np.ndarray]] = {}
-        for size, (keys, offset, allowed, group) in self.seeds.items():
+        for size, (keys, offset, allowed, group, item) in self.seeds.items():
             if len(w) < size:
                 continue
             grams = self.gram(w, size)
@@ -183,11 +188,14 @@ class Index:
             for c in np.unique(group[seed]).tolist():
                 mine = group[seed] == c
                 base, reach = place[mine] - offset[seed[mine]], allowed[seed[mine]]
+                if self.classes[c].exact:
+                    out.setdefault(c, []).append(np.stack([base, item[seed[mine]]]))
+                    continue
                 most = int(reach.max())
                 spread = base[:, None] + np.arange(-most, most + 1)
                 spread = spread[np.abs(np.arange(-most, most + 1)) <= reach[:, None]]
                 out.setdefault(c, []).append(spread)
-        return {c: np.unique(np.maximum(np.concatenate(x), 0)) for c, x in out.items()}
+        return {c: np.unique(np.maximum(np.concatenate(x, -1), 0), axis=-1) for c, x in out.items()}
 
     def prepare(self) -> None:
         """Bitmaps over the seeds' leading bits, built where they are used."""
@@ -202,21 +210,29 @@ class Index:
         out = []
         for c, starts in self.starts(w).items():
             group = self.classes[c]
+            if group.exact:
+                out += self.verified(w, group, *starts)
+                continue
             padded = np.concatenate([w, np.full(group.longest + 2, -1, np.int32)])
             windows = np.lib.stride_tricks.sliding_window_view(padded, group.longest + 2)
             pairs: list[tuple[np.ndarray, np.ndarray]] = []
             for k in range(0, len(starts), 20_000):
                 at, item = group.lookup(windows[np.minimum(starts[k : k + 20_000], len(w))])
                 pairs.append((starts[k + at], item))
-            begin, item = (np.concatenate(x) for x in zip(*pairs, strict=True))
-            for i in np.unique(item).tolist():
-                number = int(group.numbers[i])
-                target, allowed = self.items[number][1], self.allowed[number]
-                places = begin[item == i]
-                runs = np.split(places, np.flatnonzero(np.diff(places) > len(target)) + 1)
-                held = [found for run in runs if (found := self.verify(w, target, allowed, int(run[0]), int(run[-1])))]
-                if held:
-                    out.append((number, *min(held), len(held)))
+            out += self.verified(w, group, *(np.concatenate(x) for x in zip(*pairs, strict=True)))
+        return out
+
+    def verified(self, w: np.ndarray, group: SizeClass, begin: np.ndarray, item: np.ndarray) -> list[tuple[int, int, int, int, int]]:
+        """Of the candidates (place, item of the group) those that are close enough, as search gives them."""
+        out = []
+        for i in np.unique(item).tolist():
+            number = int(group.numbers[i])
+            target, allowed = self.items[number][1], self.allowed[number]
+            places = begin[item == i]
+            runs = np.split(places, np.flatnonzero(np.diff(places) > len(target)) + 1)
+            held = {found for run in runs if (found := self.verify(w, target, allowed, int(run[0]), int(run[-1])))}
+            if held:
+                out.append((number, *min(held), len(held)))
         return out
 
     @staticmethod
@@ -224,7 +240,9 @@ class Index:
         """(distance, first word, last word) of the best stretch about these starts, if it is close enough."""
         lo = max(0, first - allowed)
         part = w[lo : last + len(target) + 2 * allowed]
-        if np.isin(target, part).sum() < len(target) - allowed:
+        words, needed = np.unique(target, return_counts=True)
+        at = np.minimum(np.searchsorted(words, part), len(words) - 1)
+        if np.minimum(needed, np.bincount(at[words[at] == part], minlength=len(words))).sum() < len(target) - allowed:
             return None
         n = len(part) + 1
         step = np.arange(n)

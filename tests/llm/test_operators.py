@@ -169,6 +169,22 @@ def test_decontamination_finds_edited_items_and_only_them(spark, docs):
         assert r.distance >= edit_distance_within(rows[k][1].split(), items[i]) and r.distance <= decontamination.edits_allowed(len(items[i]), 0.8)
 
 
+def test_decontamination_finds_long_items_with_all_their_edits(spark):
+    rng = random.Random(4)
+    words = [f"w{k}" for k in range(400)]
+    items = [(k, [rng.choice(words) for _ in range(n)]) for k, n in enumerate([600, 1000, 1500, 2000] * 3)]
+    rows, over = [], []
+    for k, item in items:
+        for to, more in ((rows, 0), (over, 120)):
+            w = list(item)
+            for x, at in enumerate(sorted(rng.sample(range(len(w)), decontamination.edits_allowed(len(w), 0.8) + more), reverse=True)):
+                w[at : at + (x % 3 != 0)] = [f"edit{x}"] * (x % 3 != 1)
+            to.append((k, " ".join([*rng.choices(words, k=700), *w, *rng.choices(words, k=300)])))
+    bench = spark.createDataFrame([(k, " ".join(w)) for k, w in items], "item_id long, text string")
+    found = lambda rows: [(r.doc_id, r.item_id, r.passages) for r in decontamination.contamination(spark.createDataFrame(rows, "doc_id long, text string"), bench).collect()]
+    assert sorted(found(rows)) == [(k, k, 1) for k, _ in items] and found(over) == []
+
+
 def test_decontamination_of_odd_rows_and_blocks(spark, odd):
     bench = spark.createDataFrame([(1, "one two THREE four five six seven"), (2, None), (3, ""), (4, "two words"), (5, "one two three four five six seven")], "item_id long, text string")
     got = {(r.doc_id, r.item_id) for r in decontamination.contamination(odd, bench).collect()}
