@@ -1,10 +1,12 @@
 """Main text of web pages by differencing against the nearest page of the same host.
 
 A page is cut into text lines, one for each block element, with character references decoded and white space
-squeezed. Pages of a host stand in the order of their url paths; each page's partner is the neighbour with the
-longer common path. The longest common subsequence of the two pages' lines is what their template contributes,
-and is deleted: shared lines are not the page's own. A partner that shares most of a page's own text is a copy of
-it, not a sibling, and is passed over.
+squeezed. Pages of a host stand in the order of their url paths; a page's partners are the nearest pages before and after it
+with other lines than its own, however many copies stand between, the one with the longer common path first. The
+longest common subsequence of the two pages' lines is what their template contributes, and is deleted: shared lines
+are not the page's own. A partner that shares most of a page's text is an edited copy or, where pages are short, a
+sibling. If both are such, the host decides: lines that stand in most of its different pages are its template and are
+deleted, the others stay. A host of fewer than three different pages cannot decide, and the page stays whole.
 
 Markup decides where it is explicit. Lines in navigation, headers, footers, asides, forms, dialogs, scripts,
 styles, hidden elements, and in elements whose class, id or role names an advert, a notice, a menu, a comment
@@ -31,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import by_value, ordered_buckets, with_guests
+from .common import bucket_of, by_value, cut, ordered_buckets
 from .url_filter import split_url
 
 by_value(__name__)
@@ -191,16 +193,19 @@ def read_pages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         )
 
 
-def own_lines(lines: list[str], roles: list[int], hashes: list[int], partners: list[list[int]], copy: float) -> list[str]:
-    """The lines of the main text. partners: the line hashes of neighbouring pages, nearest first."""
+def own_lines(lines: list[str], roles: list[int], hashes: list[int], partners: list[list[int]], copy: float, usual: list[int] | None = None) -> list[str]:
+    """The lines of the main text. partners: the line hashes of neighbouring pages, nearest first; usual: those of the
+    lines that stand in most pages of the host."""
     if MAIN in roles:
         return [x for x, role in zip(lines, roles, strict=True) if role == MAIN]
     sizes = np.array([len(x) for x in lines])
+    mine = np.array(hashes, np.int64)
     for other in partners:
-        shared = common_lines(np.array(hashes, np.int64), np.array(other, np.int64))
+        shared = common_lines(mine, np.array(other, np.int64))
         if sizes[shared].sum() <= copy * sizes.sum():
             return [x for x, gone in zip(lines, shared.tolist(), strict=True) if not gone]
-    return lines
+    gone = np.isin(mine, np.array(usual or [], np.int64)) if partners else np.zeros(len(mine), bool)
+    return lines if gone.all() else [x for x, out in zip(lines, gone.tolist(), strict=True) if not out]
 
 
 def difference(copy: float):
@@ -213,28 +218,76 @@ def difference(copy: float):
                     if (other := row[side]) is not None and row["host"] and other["host"] == row["host"]:
                         near.append((-len(os.path.commonprefix([other["path"], row["path"]])), side == "before", other["hashes"]))
                 near.sort(key=lambda x: x[:2])
-                texts.append(" ".join(own_lines(row["lines"], row["roles"], row["hashes"], [x[2] for x in near], copy)))
+                texts.append(" ".join(own_lines(row["lines"], row["roles"], row["hashes"], [x[2] for x in near], copy, row["usual"])))
             yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string())], ["page_id", "url", "text"])
 
     return run
 
 
+def usual_lines(read: DataFrame, hosts: DataFrame) -> DataFrame:
+    """host, usual: hashes of the lines that stand in more than half of a host's different pages, if it has three."""
+    contents = read.select("host", "content", "hashes").join(hosts, "host", "left_semi").dropDuplicates(["host", "content"])
+    pages = contents.groupBy("host").agg(F.count("*").alias("pages")).where("pages >= 3")
+    lines = contents.select("host", F.explode(F.array_distinct("hashes")).alias("line")).groupBy("host", "line").agg(F.count("*").alias("n"))
+    return lines.join(pages, "host").where("2 * n > pages").groupBy("host").agg(F.collect_list("line").alias("usual"))
+
+
+def visits(slim: DataFrame) -> list[tuple[str, int, int]]:
+    """(key, bucket, guest): the pages that other buckets need, as the nearest with another content than their own
+    last (guest 1) or first page (guest -1). The driver sees a row for each bucket."""
+    ends = slim.groupBy("bucket").agg(F.min("key").alias("lo"), F.max("key").alias("hi"), F.min_by("content", "key").alias("lead"), F.max_by("content", "key").alias("tail"))
+    more = slim.join(F.broadcast(ends), "bucket").groupBy("bucket", "lo", "hi", "lead", "tail")
+    rows = sorted(more.agg(F.min(F.when(F.col("content") != F.col("lead"), F.col("key"))).alias("lo2"), F.max(F.when(F.col("content") != F.col("tail"), F.col("key"))).alias("hi2")).collect())
+    out = []
+    for k, row in enumerate(rows):
+        for guest, others, own in ((1, rows[k + 1 :], row.tail), (-1, rows[:k][::-1], row.lead)):
+            for x in others:
+                first, content, second = (x.lo, x.lead, x.lo2) if guest == 1 else (x.hi, x.tail, x.hi2)
+                if (key := first if content != own else second) is not None:
+                    out.append((key, row.bucket, guest))
+                    break
+    return out
+
+
+def with_partners(read: DataFrame, slim: DataFrame) -> DataFrame:
+    """The pages without a marked article, with before and after: the nearest pages of another content."""
+    spark = read.sparkSession
+    away = spark.createDataFrame(visits(slim), "key string, bucket int, guest int").groupBy("key").agg(F.collect_list(F.struct("bucket", "guest")).alias("away"))
+    home = F.array(F.struct("bucket", F.lit(0).alias("guest")))
+    dealt = read.join(F.broadcast(away), "key", "left").withColumn("place", F.explode(F.concat(home, F.coalesce("away", F.filter(home, lambda _: F.lit(False))))))
+    dealt = dealt.withColumn("bucket", F.col("place.bucket")).withColumn("guest", F.col("place.guest"))
+    for c in ("lines", "roles", "url"):
+        dealt = dealt.withColumn(c, F.when((F.col("guest") == 0) & ~F.col("marked"), F.col(c)))
+    seen = F.struct("host", "path", "hashes")
+    for side, order in (("before", ("guest", "key", "content")), ("after", (F.desc("guest"), F.desc("key"), F.desc("content")))):
+        line = W.partitionBy("bucket").orderBy(*order)
+        fresh = F.lag("content").over(line) != F.col("content")
+        dealt = dealt.withColumn("_met", F.when(fresh, F.lag(seen).over(line)))
+        dealt = dealt.withColumn(side, F.last("_met", ignorenulls=True).over(line.rowsBetween(W.unboundedPreceding, 0)))
+    return dealt.where("guest = 0 and not marked")
+
+
 def main_text(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", page: str = "html", copy: float = 0.8, rows_each: int = 500) -> DataFrame:
     """page_id, url, text for every row of pages."""
     host, path = split_url(F.col(url))
     rows = pages.select(F.col(page_id).cast("long").alias("page_id"), F.col(url).alias("url"), F.col(page).alias("html"), host.alias("host"), path.alias("path"))
     name = F.coalesce(F.lpad(F.col("page_id").cast("string"), 20, "0"), F.lit(""))
     rows = rows.withColumn("key", F.concat_ws("\u0001", "host", "path", name))
-    cut_at = ordered_buckets(rows.select("key"), "key", rows_each)
+    starts, _ = ordered_buckets(rows.select("key"), "key", rows_each)
     kept = "page_id long, url string, host string, path string, key string, lines array<string>, roles array<int>, hashes array<long>"
     read = rows.select("page_id", "url", "host", "path", "key", "html").mapInArrow(read_pages, kept)
-    dealt = with_guests(read, "key", cut_at, ahead=True, behind=True)
-    for c in ("lines", "roles", "url"):
-        dealt = dealt.withColumn(c, F.when(F.col("guest") == 0, F.col(c)))
-    line = W.partitionBy("bucket").orderBy("guest", "key", F.xxhash64("hashes"))
-    seen = F.struct("host", "path", "hashes")
-    met = dealt.withColumn("before", F.lag(seen).over(line)).withColumn("after", F.lead(seen).over(line)).where("guest = 0")
-    return met.select("page_id", "url", "host", "path", "lines", "roles", "hashes", "before", "after").mapInArrow(difference(copy), "page_id long, url string, text string")
+    read = read.withColumn("content", F.xxhash64("host", "hashes")).withColumn("marked", F.array_contains("roles", MAIN)).withColumn("bucket", bucket_of(F.col("key"), starts))
+    slim = cut(read.select("host", "key", "content", "marked", "bucket"))
+    ready = read.where("marked")
+    for c in ("before", "after"):
+        ready = ready.withColumn(c, F.lit(None).cast("struct<host: string, path: string, hashes: array<long>>"))
+    ready = ready.withColumn("usual", F.lit(None).cast("array<long>"))
+    names = ["page_id", "url", "host", "path", "lines", "roles", "hashes", "before", "after", "usual"]
+    bare = slim.where("not marked").select("host")
+    if not bare.isEmpty():
+        usual = usual_lines(read, bare.where("host != ''").distinct())
+        ready = ready.select(names).unionByName(with_partners(read, slim).join(usual, "host", "left").select(names))
+    return ready.select(names).mapInArrow(difference(copy), "page_id long, url string, text string")
 
 
 def main_text_query(pages: DataFrame) -> DataFrame:

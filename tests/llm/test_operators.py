@@ -417,6 +417,26 @@ def test_differencing_removes_what_a_site_repeats(spark):
     assert got[90].startswith("Site name") and got[91].startswith("Site name") and got[92] == got[7]
 
 
+def test_differencing_looks_past_copies_and_at_short_pages(spark):
+    menu = "<div>Site name</div><div>Home | About | Contact | Imprint | Privacy | Terms | Help</div>"
+    page = lambda body: f"<html><body>{menu}{body}<div>All rights reserved</div></body></html>"
+    story = lambda k: f"Story {k} is told here at some length. " + f"It has {k} heroes and {k + 3} villains. " * 5
+    body = lambda k, *more: "".join(f"<div>{x}</div>" for x in [*(story(10 * k + x) for x in range(9)), *more])
+    want = lambda k, *more: " ".join([*(story(10 * k + x).strip() for x in range(9)), *more])
+    rows = [(k, f"http://c.net/{k:03}", page(body(50 if 3 <= k < 23 else k))) for k in range(26)]
+    rows += [(100 + k, f"http://e.net/{k:03}", page(body(50, f"Version {k}") if 3 <= k < 8 else body(k))) for k in range(16)]
+    rows += [(200 + k, f"http://s.net/{k:03}", page(f"<div>Note {k}</div>")) for k in range(9)]
+    rows += [(300, "http://t.net/1", page("<div>One</div>")), (301, "http://t.net/2", page("<div>Two</div>"))]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
+    for each in (4, 500):
+        got = {r.page_id: r.text for r in html_text.main_text(df, rows_each=each).collect()}
+        assert len(got) == len(rows)
+        assert [got[k] for k in range(26)] == [want(50 if 3 <= k < 23 else k) for k in range(26)]
+        assert [got[100 + k] for k in range(16)] == [want(50, f"Version {k}") if 3 <= k < 8 else want(k) for k in range(16)]
+        assert [got[200 + k] for k in range(9)] == [f"Note {k}" for k in range(9)]
+        assert got[300].startswith("Site name") and "One" in got[300]
+
+
 def test_markup_is_read_leniently():
     text = lambda page: " ".join(x for x, r in zip(*html_text.lines_of(page)) if r != html_text.OUTSIDE)
     assert text("<p>a&amp;b &lt;c&gt; &#233;<p>x<br>y <script>var t='</p>'</script>z<!-- no --> <nav>menu</nav>") == "a&b <c> é x y z"
