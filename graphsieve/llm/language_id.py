@@ -8,15 +8,16 @@ Edge cases. A null text, an empty text and a text without a letter get `und` and
 is null or whose id is null are not learned from. With no training rows at all every text is `und`. Repeated
 rows count as often as they occur. Other columns are ignored. Ties go to the first language by name.
 
-The model holds the `words` most frequent words and the `grams` most frequent n-grams, each by its largest
-share within one language. Both are sizes of what is broadcast; the counts behind them cover all rows.
+Every word and n-gram of training is known, however rare. The `words` words of the largest share within one
+language are broadcast and scored where the text is; the other words of the texts are joined, each once, with the
+table of all words, and those not in it with the table of all n-grams.
 """
 
 from __future__ import annotations
 
-import math
 from collections import Counter
 from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -103,26 +104,21 @@ class Model:
         return np.zeros(len(self.langs), np.float32)
 
 
-def _top(counts: DataFrame, item: str, totals: dict[str, int], most: int, smoothing: float = 0.5) -> tuple[list[str], np.ndarray]:
-    """The `most` items with the largest share in any one language, and their centred log-shares."""
-    share = F.col("n") / F.create_map(*(F.lit(x) for pair in totals.items() for x in pair))[F.col("lang")]
-    top = (
-        counts.groupBy(item)
-        .agg(F.max(share).alias("share"), F.collect_list(F.struct("lang", "n")).alias("by"))
-        .orderBy(F.desc("share"), item)
-        .limit(most)
-    )
-    langs, items, logs = sorted(totals), [], []
-    for row in top.toLocalIterator():
-        n = {x.lang: x.n for x in row.by}
-        items.append(row[item])
-        logs.append([math.log((n.get(x, 0) + smoothing) / (totals[x] + smoothing)) for x in langs])
-    table = np.array(logs).reshape(len(items), len(langs))
-    return items, (table - table.mean(1, keepdims=True)).astype(np.float32)
-
-
-def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int = 60_000, grams: int = 60_000) -> Model:
-    """Learn from every row of docs that has a text and a language."""
+def _logs(counts: DataFrame, item: str, totals: dict[str, int], smoothing: float = 0.5) -> DataFrame:
+    """item, share (the largest in any one language), logs (centred log-shares) for every item."""
+    by = {x: F.sum(F.when(F.col("lang") == x, F.col("n")).otherwise(0)) for x in sorted(totals)}
+    share = F.array_max(F.array(*(n / totals[x] for x, n in by.items())))
+    logs = F.array(*(F.log((n + F.lit(smoothing)) / (totals[x] + smoothing)) for x, n in by.items()))
+    rows = counts.groupBy(item).agg(share.alias("share"), logs.alias("logs"))
+    mean = F.aggregate("logs", F.lit(0.0), lambda s, x: s + x) / len(totals)
+    return rows.select(item, "share", F.transform("logs", lambda x: (x - mean).cast("float")).alias("logs"))
+
+
+def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int = 60_000, grams: int = 0) -> Model:
+    """Learn from every row of docs that has a text and a language.
+
+    The model holds `words` words and `grams` n-grams of each length, and tables of all.
+    """
     rows = small_batches(docs).where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
     counted = rows.mapInArrow(count_words(), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
     counted = cut(counted)
@@ -130,18 +126,18 @@ def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int
     if not totals:
         return Model([], [], np.zeros((0, 0)), [], np.zeros((0, 0)))
     parts = counted.repartition(partitions(docs.sparkSession)).mapInArrow(count_grams(), "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    size = F.length("gram")
-    known, word_logs = _top(counted, "word", totals, words)
     parts = cut(parts)
-    names, tables = [], []
-    for n in range(1, LONGEST + 1):
-        level = parts.where(size == n)
-        sums = {r.lang: r.n for r in level.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
-        if sums:
-            more, logs = _top(level, "gram", {x: sums.get(x, 1) for x in totals}, grams)
-            names += more
-            tables.append(logs)
-    return Model(sorted(totals), known, word_logs, names, np.concatenate(tables))
+    size = F.length("gram")
+    sums = {(r.size, r.lang): r.n for r in parts.groupBy(size.alias("size"), "lang").agg(F.sum("n").alias("n")).collect()}
+    levels = [_logs(parts.where(size == n), "gram", {x: sums.get((n, x), 1) for x in totals}) for n in range(1, LONGEST + 1)]
+    known = cut(_logs(counted, "word", totals))
+    logs_of = lambda top: np.array([r.logs for r in top], np.float32).reshape(len(top), len(totals))
+    top = known.orderBy(F.desc("share"), "word").limit(words).collect()
+    short = [r for level in levels for r in level.orderBy(F.desc("share"), "gram").limit(grams).collect()] if grams else []
+    model = Model(sorted(totals), [r.word for r in top], logs_of(top), [r.gram for r in short], logs_of(short))
+    model.word_table = known.select("word", "logs")
+    model.gram_table = reduce(DataFrame.unionByName, levels).select("gram", "logs")
+    return model
 
 
 def score_texts(model: Model, limit: int = 200_000) -> Callable:
@@ -195,19 +191,88 @@ def predict(docs: DataFrame, model: Model, *, text: str = "text") -> Column:
     return language(F.col(text))
 
 
+def split_words(held: object) -> Callable:
+    """(a, b, text) -> for a text with letters a row (a, b, sums of the words held), and one for each other word."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        langs, words, logs, *_ = held.value
+        rows = {w: k for k, w in enumerate(words)}
+        for batch in batches:
+            out: list[tuple] = []
+            for a, b, text in zip(*(batch.column(c) for c in ("a", "b", "text")), strict=True):
+                counts = Counter(WORD.findall((text.as_py() or "").lower()))
+                if not counts:
+                    continue
+                key, total = (a.as_py(), b.as_py()), np.zeros(len(langs))
+                if here := [(k, n) for w, n in counts.items() if (k := rows.get(w)) is not None]:
+                    at, n = zip(*here, strict=True)
+                    total += np.array(n, np.float64) @ logs[list(at)]
+                out.append((*key, None, 1, total.tolist()))
+                out += ((*key, w, n, None) for w, n in counts.items() if w not in rows)
+            cols = list(zip(*out, strict=True)) or [[]] * 5
+            kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.list_(pa.float64()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["a", "b", "word", "n", "logs"])
+
+    return run
+
+
+def split_grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """word -> (word, size, gram) for each n-gram of each word, as often as it stands there."""
+    for batch in batches:
+        rows = [(w, n, g) for w in batch.column("word").to_pylist() for n in range(1, LONGEST + 1) for g in grams_of(w, n)]
+        cols = list(zip(*rows, strict=True)) or [[]] * 3
+        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.string(), pa.int32(), pa.string()), strict=True)], ["word", "size", "gram"])
+
+
+def with_language(docs: DataFrame, model: Model, *, text: str = "text") -> DataFrame:
+    """docs with lang_pred and score, the posterior share of the best language under equal priors.
+
+    A score depends on its text alone, so texts are told apart by 128 bits of hash, and copies are averaged.
+    """
+    if not model.langs:
+        return docs.withColumn("lang_pred", F.lit(UNKNOWN)).withColumn("score", F.lit(0.0))
+    a, b = F.xxhash64(text), F.xxhash64(F.lit(1), text)
+    held = docs.sparkSession.sparkContext.broadcast(model.parts())
+    split = small_batches(docs).where(F.col(text).isNotNull()).select(a.alias("a"), b.alias("b"), F.col(text).alias("text"))
+    split = cut(split.mapInArrow(split_words(held), "a long, b long, word string, n long, logs array<double>"))
+    each = range(len(model.langs))
+    wide = lambda by: [(F.get("logs", k).cast("double") * by).alias(f"s{k}") for k in each]
+    words = split.where("word is not null").select("word").distinct()
+    seen = words.join(model.word_table, "word").select("word", *wide(F.lit(1.0)))
+    unseen = words.join(model.word_table, "word", "left_anti").mapInArrow(split_grams, "word string, size int, gram string").join(model.gram_table, "gram")
+    unseen = unseen.select("word", "size", *wide(F.lit(1.0))).groupBy("word", "size").agg(F.struct(*(F.avg(f"s{k}").alias(f"s{k}") for k in each)).alias("s"))
+    unseen = unseen.groupBy("word").agg(F.max_by("s", "size").alias("s")).select("word", "s.*")
+    rest = split.where("word is not null").select("a", "b", "word", "n").join(seen.unionByName(unseen), "word")
+    rest = rest.select("a", "b", F.lit(0).alias("copies"), *((F.col(f"s{k}") * F.col("n")).alias(f"s{k}") for k in each))
+    sums = split.where("word is null").select("a", "b", F.lit(1).alias("copies"), *wide(F.lit(1.0))).unionByName(rest)
+    sums = sums.groupBy("a", "b").agg(F.array(*(F.sum(f"s{k}") / F.sum("copies") for k in each)).alias("s"))
+    best = F.array_max("s")
+    found = sums.select(
+        F.col("a").alias("_a"), F.col("b").alias("_b"),
+        F.get(F.lit(model.langs), F.array_position("s", best).cast("int") - 1).alias("lang_pred"),
+        (1 / F.aggregate("s", F.lit(0.0), lambda t, x: t + F.exp(x - F.array_max("s")))).alias("score"),
+    )
+    out = docs.join(found, (a == F.col("_a")) & (b == F.col("_b")), "left").drop("_a", "_b")
+    return out.na.fill({"lang_pred": UNKNOWN, "score": 0.0})
+
+
 def language_query(docs: DataFrame) -> DataFrame:
     """doc_id, held_out, lang_pred, score for every document."""
     out = F.coalesce(fold("doc_id", 4) == 2, F.lit(True))
     model = train(docs.where(~out))
-    return docs.select("doc_id", out.alias("held_out"), predict(docs, model).alias("p")).select("doc_id", "held_out", "p.lang_pred", "p.score")
+    return with_language(docs.select("doc_id", "text"), model).select("doc_id", out.alias("held_out"), "lang_pred", "score")
 
 
 def keep_identified(docs: DataFrame, least: float = 0.0) -> DataFrame:
     """Drop documents of no identifiable language: those without a letter, and with `least` > 0 those whose best
     language scores lower (which also hits clean documents of a word or two).
 
-    All columns stay. Trained on all rows of docs that name a language.
+    All columns stay. Trained on all rows of docs that name a language. Without `least` only letters count, so the
+    words and n-grams that the broadcast model leaves out change nothing.
     """
-    model = train(docs)
+    if least > 0:
+        named = with_language(docs.select(F.struct("*").alias("row"), F.col("text").alias("text")), train(docs))
+        return named.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least)).select("row.*")
+    model = train(docs, grams=60_000)
     p = predict(docs, model)
     return docs.where((p["lang_pred"] != UNKNOWN) & (p["score"] >= least))

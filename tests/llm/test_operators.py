@@ -488,6 +488,17 @@ def test_language_of_odd_rows(spark, odd, docs):
     assert kept.columns == odd.columns and {r.doc_id for r in kept.collect()} == {4, 5, 6, 7, 8, 9, None}
 
 
+def test_every_word_of_training_is_known_however_few_are_broadcast(spark, docs):
+    some = docs.where("doc_id < 300").select("doc_id", "text", "lang")
+    some = some.unionByName(some.where("doc_id < 3"))
+    model = language_id.train(some.where("doc_id % 4 > 0"), words=100_000, grams=100_000)
+    whole = {r.doc_id: r.p for r in some.select("doc_id", language_id.predict(some, model).alias("p")).collect()}
+    assert 1000 < len(model.words) < 100_000
+    for words in (50, 100_000):
+        got = language_id.with_language(some, language_id.train(some.where("doc_id % 4 > 0"), words=words)).collect()
+        assert len(got) == some.count() and all(r.lang_pred == whole[r.doc_id].lang_pred and abs(r.score - whole[r.doc_id].score) < 1e-3 for r in got)
+
+
 def test_unseen_words_fall_back_to_their_longest_known_grams():
     m = language_id.Model(["a", "b"], ["w"], np.zeros((1, 2), np.float32), ["_xy", "xy", "z"], np.array([[1, -1], [9, 9], [-2, 2]], np.float32))
     assert m.unseen("xyq").tolist() == [1, -1] and m.unseen("zz").tolist() == [-2, 2] and m.unseen("qqq").tolist() == [0, 0]
