@@ -1,11 +1,12 @@
 """URL filter: path rules first, then a weighted vocabulary.
 
-The vocabulary has strict and soft terms. One Aho-Corasick pass over the lower-cased host and path finds all of
-them; a hit counts only where no letter or digit stands directly before or after it. One strict hit blocks, and
+The vocabulary has strict and soft terms. One Aho-Corasick pass over the lower-cased url after its scheme finds
+all of them, query string and fragment included; a hit counts only where no letter or digit stands directly before or after it. One strict hit blocks, and
 so do `soft_limit` distinct soft ones. A rule that fits host and path overrides the vocabulary; the longest
 rule wins, and of equally long ones the first.
 
-Edge cases. A null url, or one without `://`, has an empty host and an empty path, fits no rule and is allowed.
+Edge cases. A null url, or one without `://`, has an empty host and an empty path and fits no rule; the vocabulary
+sees a url without `://` whole. A null url is allowed.
 Repeated rows give repeated results, a null id stays null, an empty table gives no rows, other columns are
 ignored.
 """
@@ -95,10 +96,11 @@ def judge_urls(
 ) -> DataFrame:
     """page_id, host, path, rule, verdict for every row of pages."""
     host, path = split_url(F.col(url))
-    parts = pages.select(F.col(page_id).alias("page_id"), host.alias("host"), path.alias("path"))
+    words = F.lower(F.regexp_replace(F.coalesce(F.col(url), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://", ""))
+    parts = pages.select(F.col(page_id).alias("page_id"), host.alias("host"), path.alias("path"), words.alias("words"))
     judged = parts.withColumn("by_rule", rule_for(F.col("host"), F.col("path"), rules))
     judge = vocabulary_verdict(strict, soft, soft_limit)
-    by_terms = judge(F.concat("host", F.lower("path")))
+    by_terms = judge(F.col("words"))
     return judged.select("page_id", "host", "path", "by_rule.rule", F.coalesce("by_rule.verdict", by_terms).alias("verdict"))
 
 

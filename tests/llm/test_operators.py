@@ -400,6 +400,12 @@ def test_url_filter_equals_its_sql(spark):
     assert url_filter.judge_urls(empty(df)).count() == 0
 
 
+def test_url_filter_judges_the_whole_url(spark):
+    urls = {"https://x.example.net/search?q=porn+xxx": "block", "x.net/CASINO": "block", "https://x.net/a#free-bets": "block", "https://x.net/free?pills": "block", "https://x.net/a?q=free": "allow", "porn://x.net/": "allow", "http://a.org/?q=porn": "allow", "x.net?u=casino://a": "block"}
+    df = spark.createDataFrame([*enumerate(urls)], "page_id long, url string")
+    assert [r.verdict for r in url_filter.judge_urls(df).orderBy("page_id").collect()] == list(urls.values())
+
+
 def test_main_text_of_the_given_pages(spark):
     pages = spark.read.parquet(f"{DATA}/pages.parquet")
     got = {r.page_id: r for r in html_text.main_text_query(pages).collect()}
