@@ -3,9 +3,8 @@ import sys
 
 import pytest
 
-ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-sys.path.insert(0, ROOT)
-SMALL, DATA = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
+HERE = os.path.dirname(os.path.abspath(__file__))
+sys.path[:0] = [os.path.dirname(HERE), HERE]
 
 
 @pytest.fixture(scope="session")
@@ -25,6 +24,3 @@ def spark():
     yield session
     session.stop()
 
-
-def rows(df, *cols):
-    return sorted(tuple(r) for r in (df.select(*cols) if cols else df).collect())

@@ -1,6 +1,6 @@
 import pytest
 from brute import mappings as brute
-from conftest import DATA, SMALL, rows
+from graph_support import DATA, SMALL, rows
 from pyspark.sql import functions as F
 
 from graphsieve.lineage import cut

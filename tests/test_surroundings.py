@@ -6,7 +6,7 @@ import sys
 import duckdb
 import pytest
 from brute import mappings
-from conftest import DATA, ROOT, SMALL, rows
+from graph_support import DATA, ROOT, SMALL, rows
 from pyspark.sql import functions as F
 
 from graphsieve.functions.udtf import match_view, register
