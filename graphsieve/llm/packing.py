@@ -7,7 +7,7 @@ remaining capacity is the tightest that holds it. A segment tree over the capaci
 Documents are dealt by hash into packing groups of about `group_octets` bytes of text, so that a group fits one
 task at any size of the input and only a group's last few windows stay partly open.
 
-Edge cases. A null or empty text has the closing id only. Rows with one id, and rows with a null id, are packed
+Edge cases. A null or empty text has the closing id only. A text may be one run of a million blanks or letters. Rows with one id, and rows with a null id, are packed
 like any other rows. An empty table gives no rows; other columns are ignored.
 """
 
@@ -82,7 +82,8 @@ def encoder(tokenizer_json: str, ranks: bytes | None, pattern: str | None) -> Ca
     """text -> ids, as the tokenizer of tokenizer_json gives them without special tokens added.
 
     ranks and pattern: the same vocabulary for tiktoken, which is several times faster. Texts in which a special
-    token is spelt out always go through tokenizer_json.
+    token is spelt out go through tokenizer_json, and so do those that tiktoken refuses: its pattern matcher runs
+    out of stack on white space of about a million characters in one run.
     """
     exact = Tokenizer.from_str(tokenizer_json)
     special = [t.content for t in exact.get_added_tokens_decoder().values()]
@@ -94,7 +95,10 @@ def encoder(tokenizer_json: str, ranks: bytes | None, pattern: str | None) -> Ca
     def encode(text: str) -> np.ndarray:
         if any(s in text for s in special):
             return np.array(exact.encode(text, add_special_tokens=False).ids, np.uint32)
-        return fast.encode_to_numpy(text, disallowed_special=())
+        try:
+            return fast.encode_to_numpy(text, disallowed_special=())
+        except ValueError:
+            return np.array(exact.encode(text, add_special_tokens=False).ids, np.uint32)
 
     return encode
 
