@@ -4,10 +4,11 @@ without a global window."""
 
 from __future__ import annotations
 
+import json
 import sys
 
 from pyspark import cloudpickle
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from ..lineage import cut, shared_folder
@@ -19,18 +20,22 @@ def by_value(module_name: str) -> None:
 
 
 by_value(__name__)
-__all__ = ["bucket_of", "by_value", "cut", "fold", "ordered_buckets", "partitions", "shared_folder", "small_batches", "text_octets", "with_guests"]
+__all__ = ["bucket_of", "by_value", "constant", "cut", "fold", "ordered_buckets", "partitions", "shared_folder", "small_batches", "text_octets", "type_of", "with_guests"]
 
 
 def small_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
-    """df, after making sure that Python gets at most so many rows at a time: they hold whole texts.
+    """df on a session of its own, in which Python gets at most so many rows at a time: they hold whole texts.
 
-    Lowers a runtime setting of the session (never raises it); results do not depend on it.
+    The session is a clone: it has the caller's settings, views and functions, and the caller's keeps its own batch
+    size. What is built on the result runs on the clone.
     """
-    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(conf.get(key)) <= rows:
-        conf.set(key, str(rows))
-    return df
+    spark, key = df.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if 0 < int(spark.conf.get(key)) <= rows:
+        return df
+    clone = spark._jsparkSession.cloneSession()
+    own = SparkSession(spark._sc, clone)
+    own.conf.set(key, str(rows))
+    return DataFrame(spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(clone, df._jdf.queryExecution().analyzed()), own)
 
 
 def fold(doc_id: str, parts: int) -> Column:
@@ -47,28 +52,39 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def bucket_of(value: Column, starts: list) -> Column:
+def constant(values: list, kind: str) -> Column:
+    """An array literal of this element type, sent to the JVM as one text however long it is."""
+    plain = [v.asDict(True) if isinstance(v, Row) else v for v in values]
+    return F.from_json(F.lit(json.dumps(plain)), f"array<{kind}>")
+
+
+def bucket_of(value: Column, starts: list, kind: str) -> Column:
     """How many of the sorted starts are at or below value, by binary search inside one expression."""
     if not starts:
         return F.lit(0)
-    steps = [1 << k for k in reversed(range(len(starts).bit_length()))]
+    steps, table = [1 << k for k in reversed(range(len(starts).bit_length()))], constant(starts, kind)
 
     def step(at: Column, by: Column) -> Column:
-        return F.when(at + by > len(starts), at).when(F.get(F.lit(starts), at + by - 1) <= value, at + by).otherwise(at)
+        return F.when(at + by > len(starts), at).when(F.get(table, at + by - 1) <= value, at + by).otherwise(at)
 
     return F.aggregate(F.lit(steps), F.lit(0), step)
 
 
-def ordered_buckets(df: DataFrame, key: str, rows_each: int, most: int = 4096) -> tuple[list, list]:
-    """Cut the order of a key without nulls into buckets of about rows_each rows.
+def type_of(df: DataFrame, column: str) -> str:
+    return df.schema[column].dataType.simpleString()
+
+
+def ordered_buckets(df: DataFrame, key: str, octets_each: int, size: Column | None = None, most: int = 200_000) -> tuple[list, list]:
+    """Cut the order of a key without nulls into buckets of about octets_each octets, size being a row's octets.
 
-    Returns the sorted start keys, and for each bucket that has rows (bucket, first key, last key), in order. At
-    most about `most` keys come to the driver, however large the table: they are picked by their hash, one in
-    max(rows_each, n / most).
+    Returns the sorted start keys, and for each bucket that has rows (bucket, first key, last key), in order. The
+    driver sees one key for each bucket, picked by hash, as it does the bounds of Spark's own range partitioning.
+    Beyond `most` of them buckets grow instead (100 TB of text: half a GB each). Only rows of one key stay together.
     """
-    one_in = max(rows_each, -(-df.count() // most))
-    starts = sorted(r[0] for r in df.where(F.pmod(F.xxhash64(key), F.lit(one_in)) == 0).select(key).distinct().collect())
-    ends = df.groupBy(bucket_of(F.col(key), starts).alias("b")).agg(F.min(key).alias("lo"), F.max(key).alias("hi")).collect()
+    n, octets = df.agg(F.count("*"), F.sum(F.lit(1) if size is None else size)).first()
+    one_in = max(1, -(-n * octets_each // max(1, octets or 0)), -(-n // most))
+    starts = sorted(r[0] for r in df.where(F.pmod(F.xxhash64(key), F.lit(one_in)) == 0).select(key).distinct().collect()) if one_in < n else []
+    ends = df.groupBy(bucket_of(F.col(key), starts, type_of(df, key)).alias("b")).agg(F.min(key).alias("lo"), F.max(key).alias("hi")).collect()
     return starts, sorted((r.b, r.lo, r.hi) for r in ends)
 
 
@@ -86,15 +102,14 @@ def with_guests(df: DataFrame, key: str, cut_at: tuple[list, list], *, ahead: bo
         lo[b], hi[b] = low, high
         before[b] = ends[k - 1][0] if k or around else None
         after[b] = ends[k + 1][0] if k + 1 < len(ends) else None
-    table = lambda xs: F.array(*map(F.lit, xs))
-    kind = df.schema[key].dataType.simpleString()
-    edge = lambda xs: F.get(table(xs).cast(f"array<{kind}>"), F.col("bucket"))
-    visit = lambda xs, to, guest: F.when(F.col(key) == edge(xs), F.struct(F.get(table(to).cast("array<int>"), F.col("bucket")).alias("bucket"), F.lit(guest).alias("guest")))
+    kind = type_of(df, key)
+    own = lambda xs, of: F.get(constant(xs, of), F.col("bucket"))
+    visit = lambda xs, to, guest: F.when(F.col(key) == own(xs, kind), F.struct(own(to, "int").alias("bucket"), F.lit(guest).alias("guest")))
     places = [F.struct(F.col("bucket"), F.lit(0).alias("guest"))]
     if ahead:
         places.append(visit(lo, before, 1))
     if behind:
         places.append(visit(hi, after, -1))
-    dealt = df.withColumn("bucket", bucket_of(F.col(key), starts))
+    dealt = df.withColumn("bucket", bucket_of(F.col(key), starts, kind))
     dealt = dealt.withColumn("place", F.explode(F.filter(F.array(*places), lambda p: p["bucket"].isNotNull())))
     return dealt.withColumn("bucket", F.col("place.bucket")).withColumn("guest", F.col("place.guest")).drop("place")
