@@ -2,17 +2,18 @@
 
 A page is cut into text lines, one for each block element, with character references decoded and white space
 squeezed. Pages of a host stand in the order of their url paths; a page's partners are the nearest pages before and after it
-with other lines than its own, however many copies stand between, the one with the longer common path first. The
+with other lines than its own, however many copies stand between, the one with the longer common path first (of equal ones the page after). The
 longest common subsequence of the two pages' lines is what their template contributes, and is deleted: shared lines
 are not the page's own. A partner that shares most of a page's text is an edited copy or, where pages are short, a
 sibling. If both are such, the host decides: lines that stand in most of its different pages are its template and are
 deleted, the others stay. A host of fewer than three different pages cannot decide, and the page stays whole.
 
-Markup decides where it is explicit. Lines in navigation, headers, footers, asides, forms, dialogs, scripts,
-styles, hidden elements, and in elements whose class, id or role names an advert, a notice, a menu, a comment
-list and the like are dropped. If the page marks its article (`article`, `main`, an articleBody), the lines in it
-are the text; differencing is not held against them, as articles on one host quote each other. Without
-such a mark the text is what is left after differencing.
+Every page is paired and aligned, whatever its markup. Markup comes second: an article that the page marks as such
+(`article`, `main`, an articleBody) is protected, since articles of one host quote each other; and of the lines that
+differencing leaves, those outside a marked article go, and those in navigation, headers, footers, asides, forms, dialogs,
+scripts, styles, hidden elements, and elements whose class, id or role is the name of an advert, a notice, a menu,
+a comment list and the like: what differs from page to page without being its text. Names count as whole tokens:
+`cookie-banner` is a notice, `share-price` is not.
 
 Edge cases. A null or empty page has the text "". Broken markup (unclosed tags, stray brackets) is read leniently.
 Pages without a host have no partner. Repeated rows give repeated results, ids and urls may be null, an empty
@@ -21,6 +22,7 @@ table gives no rows, other columns are ignored.
 
 from __future__ import annotations
 
+import functools
 import html
 import os.path
 import re
@@ -33,14 +35,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import bucket_of, by_value, cut, ordered_buckets
+from .common import bucket_of, by_value, cut, ordered_buckets, small_batches
 from .url_filter import split_url
 
 by_value(__name__)
 
-PIECE = re.compile(r"<!--.*?(?:-->|\Z)|<(?P<raw>script|style|noscript|template|svg|iframe|textarea|title)\b[^>]*>.*?(?:</(?P=raw)\s*>|\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>[^>]*)>|<[!?/][^>]*>|(?P<text>[^<]+|<)", re.S | re.I)
-NAMED = re.compile(r"""(class|id|role|itemprop)\s*=\s*("[^"]*"|'[^']*'|[^\s>]+)""", re.I)
-WORDS = re.compile(r"[a-z0-9]+")
+ATTRIBUTES = r"""(?:[^>=]++|=\s*+(?:"[^"]*+"|'[^']*+'|[^\s>"'][^\s>]*+)?+)*+"""
+PIECE = re.compile(rf"<!--.*?(?:-->|\Z)|<(?P<raw>script|style|noscript|template|svg|iframe|textarea|title)\b{ATTRIBUTES}>.*?(?:</(?P=raw)\s*>|\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attrs>{ATTRIBUTES})>|<[!?/][^>]*>|(?P<text>[^<]+|<)", re.S | re.I)
+VALUE = re.compile(r"""([^\s=>"'/]+)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s>]+))?""")
+PARTS = re.compile(r"[A-Z]?[a-z0-9]+|[A-Z]+(?![a-z])")
 # Element names of HTML, and the words by which pages name their parts.
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
@@ -49,18 +52,27 @@ DROPPED = frozenset("nav header footer aside form dialog menu head button select
 DROPPED_NAMES = frozenset(
     "nav navbar navigation menu header masthead footer sidebar ad ads advert advertisement adverts banner promo promotion sponsor sponsored cookie cookies consent notice notification alert popup modal overlay newsletter subscribe subscription comment comments disqus reply replies share sharing social related recommended breadcrumb breadcrumbs pagination pager widget login signup search toolbar copyright complementary contentinfo hidden".split()
 )
+PLACES = frozenset("site page main top bottom left right upper lower primary secondary global inner outer bar box block area container wrapper wrap section list item items slot unit form field link links icon icons button buttons user reader posts articles thread panel strip the and of".split())
 OUTSIDE, NEUTRAL, MAIN = -1, 0, 1
 
 
+@functools.lru_cache(4096)
+def names_a_dropped_part(token: str) -> bool:
+    """Whether a class, id or role names what is not text: a dropped word, alone or with others of its kind and
+    words that say where it stands."""
+    words = [w.lower() for w in PARTS.findall(token)]
+    return any(w in DROPPED_NAMES for w in words) and all(w in DROPPED_NAMES or w in PLACES or w.isdigit() for w in words)
+
+
 def role_of(tag: str, attrs: str, now: int) -> int:
     """The role of an element's lines, given that of what holds it."""
     if now == OUTSIDE or tag in DROPPED:
         return OUTSIDE
-    names = {(k.lower(), w) for k, v in NAMED.findall(attrs) for w in WORDS.findall(v.lower())} if attrs else ()
-    words = {w for _, w in names}
-    if tag in ("article", "main") or ("role", "main") in names or ("itemprop", "articlebody") in names:
-        return OUTSIDE if words & {"comment", "comments"} else MAIN
-    if tag not in ("body", "html") and (words & DROPPED_NAMES or re.search(r"\bhidden\b|display\s*:\s*none", attrs)):
+    given = {k.lower(): v.strip("\"'") for k, v in VALUE.findall(attrs)} if attrs else {}
+    tokens = [t for k in ("class", "id", "role") for t in given.get(k, "").split()]
+    if tag in ("article", "main") or given.get("role", "").lower() == "main" or "articlebody" in given.get("itemprop", "").lower().split():
+        return OUTSIDE if any(w.lower() in ("comment", "comments") for t in tokens for w in PARTS.findall(t)) else MAIN
+    if tag not in ("body", "html") and ("hidden" in given or given.get("aria-hidden") == "true" or re.search(r"display\s*:\s*none", given.get("style", "")) or any(map(names_a_dropped_part, tokens))):
         return OUTSIDE
     return now
 
@@ -178,48 +190,52 @@ def common_lines(a: np.ndarray, b: np.ndarray, cells: int = 1 << 20) -> np.ndarr
 
 
 def read_pages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(row columns, html) -> the row columns with lines, roles and hashes of the lines outside dropped elements."""
+    """(row columns, html) -> the row columns with roles, lengths and hashes of all lines, and the texts of those that
+    markup would keep."""
     for batch in batches:
-        lines, roles, hashes = [], [], []
+        lines, roles, sizes, hashes = [], [], [], []
         for page in batch.column("html"):
             texts, kinds = lines_of(page.as_py())
-            kept = [k for k, role in enumerate(kinds) if role != OUTSIDE]
-            lines.append([texts[k] for k in kept])
-            roles.append([kinds[k] for k in kept])
-            hashes.append([xxhash.xxh64_intdigest(texts[k].encode("utf-8", "surrogatepass")) - (1 << 63) for k in kept])
+            least = MAIN if MAIN in kinds else NEUTRAL
+            lines.append([x if role >= least else None for x, role in zip(texts, kinds, strict=True)])
+            roles.append(kinds)
+            sizes.append([len(x) for x in texts])
+            hashes.append([xxhash.xxh64_intdigest(x.encode("utf-8", "surrogatepass")) - (1 << 63) for x in texts])
         names = ["page_id", "url", "host", "path", "key"]
-        yield pa.RecordBatch.from_arrays(
-            [*(batch.column(c) for c in names), pa.array(lines, pa.list_(pa.string())), pa.array(roles, pa.list_(pa.int32())), pa.array(hashes, pa.list_(pa.int64()))], [*names, "lines", "roles", "hashes"]
-        )
-
-
-def own_lines(lines: list[str], roles: list[int], hashes: list[int], partners: list[list[int]], copy: float, usual: list[int] | None = None) -> list[str]:
-    """The lines of the main text. partners: the line hashes of neighbouring pages, nearest first; usual: those of the
-    lines that stand in most pages of the host."""
-    if MAIN in roles:
-        return [x for x, role in zip(lines, roles, strict=True) if role == MAIN]
-    sizes = np.array([len(x) for x in lines])
-    mine = np.array(hashes, np.int64)
+        whole = [(lines, pa.string()), (roles, pa.int8()), (sizes, pa.int32()), (hashes, pa.int64())]
+        yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), *(pa.array(x, pa.list_(t)) for x, t in whole)], [*names, "lines", "roles", "sizes", "hashes"])
+
+
+def template_lines(roles: np.ndarray, sizes: np.ndarray, hashes: np.ndarray, partners: list[list[int]], copy: float, usual: list[int] | None = None) -> np.ndarray:
+    """Which lines differencing deletes. partners: the line hashes of neighbouring pages, nearest first; usual: those of
+    the lines that stand in most pages of the host. Lines of a marked article are protected."""
+    open_ = roles != MAIN
+    weight = np.where(roles != OUTSIDE, sizes, 0)
     for other in partners:
-        shared = common_lines(mine, np.array(other, np.int64))
-        if sizes[shared].sum() <= copy * sizes.sum():
-            return [x for x, gone in zip(lines, shared.tolist(), strict=True) if not gone]
-    gone = np.isin(mine, np.array(usual or [], np.int64)) if partners else np.zeros(len(mine), bool)
-    return lines if gone.all() else [x for x, out in zip(lines, gone.tolist(), strict=True) if not out]
+        shared = common_lines(hashes, np.array(other, np.int64))
+        if weight[shared].sum() <= copy * weight.sum() or not (open_ & (roles != OUTSIDE)).any():
+            return shared & open_
+    gone = np.isin(hashes, np.array(usual or [], np.int64)) if partners else np.zeros(len(hashes), bool)
+    return np.zeros(len(hashes), bool) if gone[roles != OUTSIDE].all() else gone & open_
 
 
 def difference(copy: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = []
+            texts, counts = [], []
             for row in batch.to_pylist():
                 near = []
                 for side in ("before", "after"):
                     if (other := row[side]) is not None and row["host"] and other["host"] == row["host"]:
                         near.append((-len(os.path.commonprefix([other["path"], row["path"]])), side == "before", other["hashes"]))
                 near.sort(key=lambda x: x[:2])
-                texts.append(" ".join(own_lines(row["lines"], row["roles"], row["hashes"], [x[2] for x in near], copy, row["usual"])))
-            yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string())], ["page_id", "url", "text"])
+                roles = np.array(row["roles"], np.int8)
+                gone = template_lines(roles, np.array(row["sizes"], np.int64), np.array(row["hashes"], np.int64), [x[2] for x in near], copy, row["usual"])
+                kept = ~gone & (roles >= (MAIN if MAIN in row["roles"] else NEUTRAL))
+                texts.append(" ".join(row["lines"][k] for k in np.flatnonzero(kept).tolist()))
+                counts.append((len(roles), int(gone.sum()), int((~gone & ~kept).sum())))
+            cols = list(zip(*counts, strict=True)) or [[]] * 3
+            yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string()), *(pa.array(c, pa.int64()) for c in cols)], ["page_id", "url", "text", "n_lines", "n_shared", "n_marked"])
 
     return run
 
@@ -250,46 +266,46 @@ def visits(slim: DataFrame) -> list[tuple[str, int, int]]:
 
 
 def with_partners(read: DataFrame, slim: DataFrame) -> DataFrame:
-    """The pages without a marked article, with before and after: the nearest pages of another content."""
+    """All pages, with before and after: the nearest pages of another content."""
     spark = read.sparkSession
     away = spark.createDataFrame(visits(slim), "key string, bucket int, guest int").groupBy("key").agg(F.collect_list(F.struct("bucket", "guest")).alias("away"))
     home = F.array(F.struct("bucket", F.lit(0).alias("guest")))
-    dealt = read.join(F.broadcast(away), "key", "left").withColumn("place", F.explode(F.concat(home, F.coalesce("away", F.filter(home, lambda _: F.lit(False))))))
-    dealt = dealt.withColumn("bucket", F.col("place.bucket")).withColumn("guest", F.col("place.guest"))
-    for c in ("lines", "roles", "url"):
-        dealt = dealt.withColumn(c, F.when((F.col("guest") == 0) & ~F.col("marked"), F.col(c)))
+    dealt = read.join(F.broadcast(away), "key", "left").withColumn("place", F.explode(F.concat(home, F.coalesce("away", F.filter(home, lambda _: F.lit(False))))))  # at most two rows for each bucket
+    dealt = dealt.withColumn("bucket", F.col("place.bucket")).withColumn("guest", F.col("place.guest")).drop("place", "away")
+    for c in ("lines", "roles", "sizes", "url"):
+        dealt = dealt.withColumn(c, F.when(F.col("guest") == 0, F.col(c)))
     seen = F.struct("host", "path", "hashes")
     for side, order in (("before", ("guest", "key", "content")), ("after", (F.desc("guest"), F.desc("key"), F.desc("content")))):
         line = W.partitionBy("bucket").orderBy(*order)
         fresh = F.lag("content").over(line) != F.col("content")
         dealt = dealt.withColumn("_met", F.when(fresh, F.lag(seen).over(line)))
         dealt = dealt.withColumn(side, F.last("_met", ignorenulls=True).over(line.rowsBetween(W.unboundedPreceding, 0)))
-    return dealt.where("guest = 0 and not marked")
+    return dealt.where("guest = 0")
 
 
-def main_text(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", page: str = "html", copy: float = 0.8, rows_each: int = 500) -> DataFrame:
-    """page_id, url, text for every row of pages."""
+def main_text(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", page: str = "html", copy: float = 0.8, octets_each: int = 8 << 20) -> DataFrame:
+    """For every row of pages page_id, url, text; n_lines of the page, n_shared that differencing deleted, and n_marked
+    that markup deleted of those left."""
     host, path = split_url(F.col(url))
-    rows = pages.select(F.col(page_id).cast("long").alias("page_id"), F.col(url).alias("url"), F.col(page).alias("html"), host.alias("host"), path.alias("path"))
-    name = F.coalesce(F.lpad(F.col("page_id").cast("string"), 20, "0"), F.lit(""))
+    rows = small_batches(pages).select(F.col(page_id).cast("long").alias("page_id"), F.col(url).alias("url"), F.col(page).alias("html"), host.alias("host"), path.alias("path"))
+    name = F.coalesce(F.lpad(F.col("page_id").cast("string"), 20, "0"), F.hex(F.xxhash64("html")))
     rows = rows.withColumn("key", F.concat_ws("\u0001", "host", "path", name))
-    starts, _ = ordered_buckets(rows.select("key"), "key", rows_each)
-    kept = "page_id long, url string, host string, path string, key string, lines array<string>, roles array<int>, hashes array<long>"
+    octets = F.coalesce(F.octet_length("html"), F.lit(0)) + 100
+    starts, _ = ordered_buckets(rows.select("key", octets.alias("octets")), "key", octets_each, F.col("octets"))
+    kept = "page_id long, url string, host string, path string, key string, lines array<string>, roles array<tinyint>, sizes array<int>, hashes array<long>"
     read = rows.select("page_id", "url", "host", "path", "key", "html").mapInArrow(read_pages, kept)
-    read = read.withColumn("content", F.xxhash64("host", "hashes")).withColumn("marked", F.array_contains("roles", MAIN)).withColumn("bucket", bucket_of(F.col("key"), starts))
-    slim = cut(read.select("host", "key", "content", "marked", "bucket"))
-    ready = read.where("marked")
-    for c in ("before", "after"):
-        ready = ready.withColumn(c, F.lit(None).cast("struct<host: string, path: string, hashes: array<long>>"))
-    ready = ready.withColumn("usual", F.lit(None).cast("array<long>"))
-    names = ["page_id", "url", "host", "path", "lines", "roles", "hashes", "before", "after", "usual"]
-    bare = slim.where("not marked").select("host")
-    if not bare.isEmpty():
-        usual = usual_lines(read, bare.where("host != ''").distinct())
-        ready = ready.select(names).unionByName(with_partners(read, slim).join(usual, "host", "left").select(names))
-    return ready.select(names).mapInArrow(difference(copy), "page_id long, url string, text string")
+    read = read.withColumn("content", F.xxhash64("host", "hashes")).withColumn("bucket", bucket_of(F.col("key"), starts, "string"))
+    slim = cut(read.select("host", "key", "content", "bucket", (~F.array_contains("roles", F.lit(MAIN).cast("tinyint"))).alias("bare")))
+    ready = with_partners(read, slim)
+    bare = slim.where("bare and host != ''").select("host")
+    if bare.isEmpty():
+        ready = ready.withColumn("usual", F.lit(None).cast("array<long>"))
+    else:
+        ready = ready.join(usual_lines(read, bare.distinct()), "host", "left")
+    names = ["page_id", "url", "host", "path", "lines", "roles", "sizes", "hashes", "before", "after", "usual"]
+    return ready.select(names).mapInArrow(difference(copy), "page_id long, url string, text string, n_lines long, n_shared long, n_marked long")
 
 
 def main_text_query(pages: DataFrame) -> DataFrame:
-    """page_id, url, text, n_chars for every page."""
+    """page_id, url, text, n_chars for every page, and the counts of main_text."""
     return main_text(pages).withColumn("n_chars", F.length("text").cast("long"))

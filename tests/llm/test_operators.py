@@ -1,12 +1,15 @@
 import html
+import os
 import random
 import re
+import struct
 import zlib
 
 import duckdb
 import numpy as np
 from graphsieve import _tokenizer_assets
 import pytest
+import xxhash
 from brute_llm import components, edit_distance_within, repeats, sha, simhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -15,7 +18,7 @@ from tokenizers import Tokenizer
 
 from graphsieve.llm import components as C
 from graphsieve.llm import decontamination, fingerprint, html_text, language_id, packing, quality, queries, simhash as sim, suffix_dedup, toxicity, url_filter
-from graphsieve.llm.common import bucket_of, ordered_buckets, with_guests
+from graphsieve.llm.common import bucket_of, ordered_buckets, small_batches, with_guests
 
 SMALL, DATA = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 ODD = [(1, None), (2, ""), (3, "   \n\t "), (4, "a"), (5, "é ß 漢字 \U0001f600"), (6, "One two three four five six seven."), (7, "One two three four five six seven."), (8, "x " * 3000), (9, "long " * 40_000), (10, "!!! ??? 123"), (None, "no id at all, but some text"), (None, None)]
@@ -48,6 +51,7 @@ def empty(df):
 def test_buckets_and_guests_make_neighbours_meet(spark):
     df = spark.range(0, 700, 7).select((F.col("id") * F.col("id")).alias("key"))
     cut_at = ordered_buckets(df, "key", 5)
+    assert len(ordered_buckets(df, "key", 1, most=9)[0]) < 30 and ordered_buckets(df, "key", 1000)[0] == []
     assert len(cut_at[0]) > 3
     rows = with_guests(df, "key", cut_at, behind=True, around=True).collect()
     by = {}
@@ -63,10 +67,18 @@ def test_buckets_and_guests_make_neighbours_meet(spark):
         if k:
             assert line[at - 1] == keys[k - 1]
     starts = [3, 9, 9.5, 40]
-    got = spark.createDataFrame([(float(x),) for x in range(50)], "x double").select("x", bucket_of(F.col("x"), [float(s) for s in starts]).alias("b")).collect()
+    got = spark.createDataFrame([(float(x),) for x in range(50)], "x double").select("x", bucket_of(F.col("x"), [float(s) for s in starts], "double").alias("b")).collect()
     assert all(r.b == sum(s <= r.x for s in starts) for r in got)
 
 
+def test_small_batches_leave_the_callers_session_alone(spark):
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    sizes = small_batches(spark.range(100).coalesce(1), 7).mapInPandas(lambda parts: (x.agg(["size"]) for x in parts), "id long")
+    assert max(r.id for r in sizes.collect()) == 7 and spark.conf.get(key) == before
+    assert small_batches(spark.range(9), 7).join(spark.range(4), "id").count() == spark.range(4).join(small_batches(spark.range(9), 7), "id").count() == 4
+
+
 def test_components_of_chains_stars_and_cycles(spark):
     links = [(k, k + 1) for k in range(100, 160)] + [(1, k) for k in range(2, 40)] + [(70, 71), (71, 72), (72, 70), (5, 5), (70, 71)]
     got = {r.node: r.component for r in C.connected_components(spark.createDataFrame(links, "a long, b long")).collect()}
@@ -344,11 +356,16 @@ def test_packing_of_odd_rows(spark, odd):
     assert packing.pack(odd).where("doc_id is null").count() == 2 and packing.pack(empty(odd)).count() == 0
 
 
+@pytest.mark.parametrize("text", [" " * 1_100_000, "\t" * 1_100_000, "\n" * 1_100_000, " \n" * 600_000, "a" * 1_100_000, "a " + " " * 1_000_001 + "\u00a0b" * 40_000 + "\u3000" * 1_000_000], ids=["blanks", "tabs", "newlines", "pairs", "letter", "mixed"])
+def test_packing_of_one_very_long_run(spark, text):
+    check_pieces(packing.pack(spark.createDataFrame([(1, text), (2, "x")], "doc_id long, text string")).collect(), {1: text, 2: "x"})
+
+
 # --- op7 ---------------------------------------------------------------------------------------------------------
 
 
 def test_fingerprints_of_texts_and_edited_texts(docs, texts):
-    got = {r.doc_id: r for r in fingerprint.fingerprint_query(docs, rows_each=30).collect()}
+    got = {r.doc_id: r for r in fingerprint.fingerprint_query(docs, octets_each=40_000).collect()}
     ids = sorted(texts)
     for i, j in zip(ids, [*ids[1:], ids[0]]):
         t, half = texts[i], len(texts[i]) // 2
@@ -362,6 +379,47 @@ def test_fingerprints_of_texts_and_edited_texts(docs, texts):
     assert "Python" not in fingerprint.fingerprint_query(docs)._jdf.queryExecution().executedPlan().toString()
 
 
+def vector(text):
+    """A fingerprint's lanes, from the text alone."""
+    lanes, words = [0] * fingerprint.WIDTH, 0xFFFFFFFF
+    for line in filter(None, (text or "").split("\n")):
+        for k in range(fingerprint.LANES // 2):
+            h = xxhash.xxh64_intdigest(struct.pack("<i", k), xxhash.xxh64_intdigest(line.encode(), 42))
+            lanes[2 * k] += h & words
+            lanes[2 * k + 1] += h >> 32
+        parts = line.split(" ")
+        for a, b in zip(parts, [*parts[1:], None]):
+            h = xxhash.xxh64_intdigest(a.encode(), 42)
+            h = h if b is None else xxhash.xxh64_intdigest(b.encode(), h)
+            for bit in range(64):
+                lanes[fingerprint.LANES + bit] += h >> bit & 1
+            lanes[-1] += 1
+    return [x & words for x in lanes]
+
+
+def alike(x, y):
+    x, y = ([2 * b - v[-1] for b in v[fingerprint.LANES : -1]] for v in (x, y))
+    both = sum(a * a for a in x) + sum(b * b for b in y)
+    return max(0.0, min(1.0, 1 - sum((a - b) ** 2 for a, b in zip(x, y)) / both)) if both else 1.0
+
+
+def test_fingerprints_and_likeness_equal_brute_force(docs, texts):
+    got = {r.doc_id: r for r in fingerprint.fingerprint_query(docs, octets_each=100_000).collect()}
+    ids = sorted(texts)
+    spell = lambda v: "".join(f"{x:08x}" for x in v)
+    for i, j in zip(ids, [*ids[1:], ids[0]]):
+        half = len(texts[i]) // 2
+        own, edited, after = vector(texts[i]), vector(texts[i][: len(texts[i]) - half] + texts[j][:half]), vector(texts[j])
+        assert (got[i].fingerprint, got[i].edited_fingerprint) == (spell(own), spell(edited))
+        assert got[i].near_edited == pytest.approx(alike(own, edited)) and got[i].near_next == pytest.approx(alike(own, after))
+
+
+def test_fingerprints_alone_tell_the_likeness(spark, docs):
+    rows = fingerprint.fingerprint_query(docs.where("doc_id < 50"))
+    again = fingerprint.likeness(fingerprint.lanes_of(F.col("fingerprint")), fingerprint.lanes_of(F.col("edited_fingerprint")))
+    assert all(r.a == r.b for r in rows.select(again.alias("a"), F.col("near_edited").alias("b")).collect())
+
+
 def test_fingerprints_add_and_forget_order(spark):
     df = spark.createDataFrame([(1, "a b\nc d\ne"), (2, "e\na b\nc d"), (3, "a b\ne"), (4, "c d"), (5, "a b\n\nc d\ne\n")], "doc_id long, text string")
     f = {r.doc_id: r for r in fingerprint.fingerprints(df).collect()}
@@ -371,6 +429,14 @@ def test_fingerprints_add_and_forget_order(spark):
     assert r.x == f[1].lanes and r.y == f[3].lanes
 
 
+def test_fingerprints_of_many_rows_without_id_and_of_repeated_rows(spark):
+    rows = [(None, f"text {k} of nobody") for k in range(300)] + [(5, "said twice")] * 3 + [(7, "the end")]
+    got = fingerprint.fingerprint_query(spark.createDataFrame(rows, "doc_id long, text string"), octets_each=500).collect()
+    assert len(got) == len(rows)
+    twice = sorted((r.edited_sha256, r.near_next) for r in got if r.doc_id == 5)
+    assert sorted(x for x, _ in twice) == sorted([sha(b"said said ")] * 2 + [sha(b"said the e")]) and sorted(x for _, x in twice)[1:] == [1.0, 1.0]
+
+
 def test_fingerprints_of_odd_rows(odd):
     got = fingerprint.fingerprint_query(odd).collect()
     assert len(got) == len(ODD) and all(0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1 for r in got)
@@ -418,7 +484,7 @@ def test_main_text_of_the_given_pages(spark):
 def test_differencing_removes_what_a_site_repeats(spark):
     page = lambda k: f"<html><body><div>Site name</div><div>Home | About</div><div>Story {k} begins here.</div><div>And it ends, {k} words on.</div><div>All rights reserved</div></body></html>"
     rows = [(k, f"http://h.net/a/{k}", page(k)) for k in range(40)] + [(90, "http://other.net/x", page(5)), (91, None, page(6)), (92, "http://h.net/a/7", page(7))]
-    got = {r.page_id: r.text for r in html_text.main_text(spark.createDataFrame(rows, "page_id long, url string, html string"), rows_each=4).collect()}
+    got = {r.page_id: r.text for r in html_text.main_text(spark.createDataFrame(rows, "page_id long, url string, html string"), octets_each=1000).collect()}
     assert all(got[k] == f"Story {k} begins here. And it ends, {k} words on." for k in range(40))
     assert got[90].startswith("Site name") and got[91].startswith("Site name") and got[92] == got[7]
 
@@ -434,8 +500,8 @@ def test_differencing_looks_past_copies_and_at_short_pages(spark):
     rows += [(200 + k, f"http://s.net/{k:03}", page(f"<div>Note {k}</div>")) for k in range(9)]
     rows += [(300, "http://t.net/1", page("<div>One</div>")), (301, "http://t.net/2", page("<div>Two</div>"))]
     df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
-    for each in (4, 500):
-        got = {r.page_id: r.text for r in html_text.main_text(df, rows_each=each).collect()}
+    for each in (6000, 10_000_000):
+        got = {r.page_id: r.text for r in html_text.main_text(df, octets_each=each).collect()}
         assert len(got) == len(rows)
         assert [got[k] for k in range(26)] == [want(50 if 3 <= k < 23 else k) for k in range(26)]
         assert [got[100 + k] for k in range(16)] == [want(50, f"Version {k}") if 3 <= k < 8 else want(k) for k in range(16)]
@@ -449,8 +515,69 @@ def test_markup_is_read_leniently():
     assert text("<div class='cookie-banner'>no</div><div id=comments><p>no</div><form>no</form><aside>no</aside>yes <b>so</b>") == "yes so"
     assert text("1 < 2 and <unclosed") == "1 < 2 and" or text("1 < 2 and <unclosed").startswith("1 < 2 and")
     assert text(None) == text("") == "" and text("<p hidden>no<p>yes") == "yes"
-    own = html_text.lines_of("<main><p>in<section class='comments'>no</section></main><p>out")
-    assert html_text.own_lines(*own, [0] * 3, [], 0.8) == ["in"]
+    assert html_text.lines_of("<main><p>in<section class='comments'>no</section></main><p>out")[1] == [html_text.MAIN, html_text.OUTSIDE, html_text.NEUTRAL]
+    assert text("""<article><p title="a>b">x</p><p data-x='<nav>' lang=it's>y</p><img alt="<p>">z</article>""") == "x y z"
+    assert text('<section class="related-work">a</section><div class="share-price adjusted">b</div><p class="comment-free">c</p><div id="ad-lib">d</div>') == "a b c d"
+    assert text('<div class="related">a</div><div class="x shareButtons">b</div><div id="comment-list-2">c</div><div class="top-nav">d</div><p title="hidden">e') == "e"
+
+
+def lines_plainly(page):
+    """Lines of a page without marks: here every tag but <b> parts blocks."""
+    page = re.sub(r"(?s)<!--.*?-->|<(script|style|title)>.*?</\1>", " ", page)
+    blocks = re.split(r"<(?!/?b>)[^>]*>", page)
+    return [x for b in blocks if (x := " ".join(html.unescape(re.sub(r"</?b>", "", b)).split()))]
+
+
+def shared_plainly(a, b):
+    """Places of a longest common subsequence in a, as html_text picks them: from the end, a's line skipped first."""
+    table = [[0] * (len(b) + 1) for _ in range(len(a) + 1)]
+    for i, x in enumerate(a):
+        for j, y in enumerate(b):
+            table[i + 1][j + 1] = table[i][j] + 1 if x == y else max(table[i][j + 1], table[i + 1][j])
+    i, j, out = len(a), len(b), set()
+    while i and j:
+        if table[i][j] == table[i - 1][j]:
+            i -= 1
+        elif table[i][j] == table[i][j - 1]:
+            j -= 1
+        else:
+            i, j = i - 1, j - 1
+            out.add(i)
+    return out
+
+
+def test_differencing_equals_brute_force_on_pages_without_marks(spark):
+    """The given pages, stripped of all that names their parts, with a template put around each host's pages."""
+    rng, hosts, rows = random.Random(1), {}, []
+    for r in spark.read.parquet(f"{DATA}/pages.parquet").collect():
+        host = re.search("://([^/?#]*)", r.url)[1].lower()
+        menu = hosts.setdefault(host, [f"{host} menu {k}" for k in range(rng.randrange(2, 6))])
+        body = re.sub(r"</?(?:article|nav|footer|header|aside)>|<br>", "<div>", re.sub(r' class="[^"]*"', "", r.html))
+        rows.append((r.page_id, r.url, "".join(f"<div>{x}</div>" for x in menu) + body + f"<div>end of {host}</div>"))
+    got = {r.page_id: r for r in html_text.main_text(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(5), octets_each=50_000).collect()}
+    by, want, settled = {}, {}, 0
+    for i, url, page in rows:
+        host, path = re.match(r".*?://([^/?#]*)([^?#]*)", url).groups()
+        by.setdefault(host.lower(), []).append((path, i, lines_plainly(page)))
+    for pages in by.values():
+        pages.sort()
+        for k, (path, i, lines) in enumerate(pages):
+            near = [(-len(os.path.commonprefix([p, path])), side, x) for side, (p, _, x) in ((1, pages[k - 1] if k else (None,) * 3), (0, (*pages, (None,) * 3)[k + 1])) if p is not None]
+            for _, _, other in sorted(near):
+                gone = shared_plainly(lines, other)
+                if sum(len(lines[x]) for x in gone) <= 0.8 * sum(map(len, lines)):
+                    want[i] = (" ".join(x for n, x in enumerate(lines) if n not in gone), len(gone))
+                    settled += len(gone) > 2
+                    break
+    assert settled > 150 and {i: (got[i].text, got[i].n_shared) for i in want} == want
+
+
+def test_differencing_and_marks_together(spark):
+    """Shared lines go first, marked articles are protected, and markup settles what is left."""
+    page = lambda k: f"<nav>Home</nav><div>Also home</div><article><p>All begins alike.</p><p>Story {k}.</p></article><div class='ad'>Buy {k}!</div><div>Story {k + 1} is next</div>"
+    df = spark.createDataFrame([(k, f"http://h.net/{k:02}", page(k)) for k in range(30)], "page_id long, url string, html string")
+    for r in html_text.main_text(df, octets_each=700).collect():
+        assert (r.text, r.n_lines, r.n_shared, r.n_marked) == (f"All begins alike. Story {r.page_id}.", 6, 2, 2)
 
 
 @given(st.lists(st.integers(0, 6), max_size=30), st.lists(st.integers(0, 6), max_size=30))
