@@ -6,22 +6,29 @@ document is at most (1 - similarity) * n word edits away.
 Candidates come from a random-walk embedding that turns edit distance into Hamming distance: a walk reads the
 current word at every step and moves on or stays, as a random bit for that step and word says; two sequences with
 few edits soon walk in step again. Bit sampling is locality-sensitive hashing for Hamming distance: the words at
-a few sampled steps make a key, and windows as long as the items are looked up under their keys. Walks and
-samples are repeated until the recall, measured on items edited at random up to the limit, reaches its target.
-Where it does not (long items: walks seldom stay in step), nothing is hashed and every place that the next
-paragraph leaves is a candidate. Every candidate is then verified by an exact edit distance.
+a few sampled steps make a key. The items are embedded, and so is the window at every word of every document; a
+window is a candidate for the items with which it shares a key. A walk takes as many steps as the items have words, so a
+copy without edits shares all keys. Every candidate is then verified by an exact edit distance.
 
-Which windows are embedded. If an item with at most d edits is held, one of its d + 1 equal parts occurs
-unchanged. Only windows that such a part puts in place, give or take d words, are embedded; no other window can
-pass the verification, so nothing is lost by it.
+Items of more than one and a half `PIECE` words are embedded in pieces of about that length: if the whole is within
+its share of edits, at least one piece is too. Items and pieces of similar length form a class. Walks are
+repeated until the class's recall reaches its target; it is measured on its items, edited up to the limit, in
+scattered places and in one place, and is returned with every find. A class that misses the target after MOST_WALKS
+walks is searched without hashing: all its windows are verified.
+
+Before a window is embedded its words are counted: a stretch that holds an item of n words with d edits has at least
+n - d words of the items among n + d. Nothing that a verification could pass is lost by this.
+
+Items of fewer words than allow an edit (under five, at similarity 0.8) have to occur as they are, and are looked up by a hash
+of all their words.
 
 The items are broadcast in blocks of at most `block_words` words, however many there are; documents are read
 once per block, never shuffled, and a document's rows never leave their task.
 
 Edge cases. Null and empty texts hold nothing and items without words are never held. Items of fewer than
-`least_words` words say nothing about a leak and are not searched. Repeated documents give repeated rows;
-repeated items are found under each of their ids. Rows with a null id are searched and reported as null. Empty
-tables give no rows; other columns are ignored.
+`least_words` words (default 1) are not searched: a benchmark with one-word items marks every document that has the word. Repeated
+documents give repeated rows; repeated items are found under each of their ids. Rows with a null id are searched and reported
+as null. Empty tables give no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -39,98 +46,148 @@ from .common import by_value, small_batches
 by_value(__name__)
 
 WORD = re.compile(r"\w+")
-FOUND = "doc_id long, item_id long, distance int, item_words int, first_word int, last_word int, passages int"
+FOUND = "doc_id long, item_id long, distance int, item_words int, first_word int, last_word int, passages int, recall double"
 SHIFT = np.uint64(0x9E3779B97F4A7C15)
+PIECE = 48
+STEPS = 64
+SAMPLES = 32
+MOST_WALKS = 64
+TABLE = 1 << 15
 
 
 def edits_allowed(n: int, similarity: float) -> int:
     return int((1 - similarity) * n + 1e-9)
 
 
+def walk_bits(walk: int, vocabulary: int) -> np.ndarray:
+    """For each word, its bits at all steps of a walk; the same wherever they are drawn."""
+    return np.random.default_rng([11, walk]).integers(0, 1 << 64, vocabulary + 1, dtype=np.uint64)
+
+
+def take_walk(words: np.ndarray, bits: np.ndarray, starts: np.ndarray, steps: int) -> np.ndarray:
+    """(steps, starts): the word read at every step of a walk. bits: those of each word of words, which must reach
+    steps beyond every start."""
+    at, out = starts.copy(), np.empty((steps, len(starts)), words.dtype)
+    for step in range(steps):
+        out[step] = words[at]
+        at += ((bits[at] >> np.uint64(step)) & np.uint64(1)).astype(at.dtype)
+    return out
+
+
+def scramble(h: np.ndarray, word: np.ndarray) -> np.ndarray:
+    h = (h + word.astype(np.uint64) + np.uint64(1)) * SHIFT
+    return h ^ (h >> np.uint64(29))
+
+
 class SizeClass:
-    """Items of about one length with their walks, samples and hash tables, or exact: without them."""
-
-    def __init__(self, items: list[tuple[int, np.ndarray]], vocabulary: int, similarity: float, recall: float, seed: int, most: int = 64) -> None:
-        self.numbers = np.array([k for k, _ in items])
-        self.words = [w for _, w in items]
-        self.longest = max(len(w) for w in self.words)
-        shortest = min(len(w) for w in self.words)
-        self.steps = max(4, int(1.7 * shortest))
+    """Pieces of about one length: rows (item, offset in it, words). Their walks and hash tables, or exact."""
+
+    def __init__(self, pieces: list[tuple[int, int, np.ndarray]], vocabulary: int, similarity: float, recall: float, seed: int) -> None:
+        self.items, self.offsets = (np.array([p[k] for p in pieces]) for k in (0, 1))
+        self.words = [p[2] for p in pieces]
+        sizes = np.array([len(w) for w in self.words])
+        self.steps = int(min(STEPS, sizes.min()))
+        self.needs = sorted({(int(n), edits_allowed(int(n), similarity)) for n in sizes})
+        self.vocabulary, self.walks = vocabulary, 0
+        width = min(self.steps, 2 + int(np.ceil(np.log(max(2, len(pieces))) / np.log(64))))
         rng = np.random.default_rng(seed)
-        trial = self.edited(similarity, rng)
-        source = self.matrix(self.words)
-        caught = np.zeros(len(trial), bool)
-        of = np.arange(len(trial)) % len(self.words)
-        probe = self.matrix(trial)
-        self.walks: list[tuple[np.ndarray, np.ndarray]] = []
-        repeats = 0
-        while repeats < most:
-            bits = rng.integers(0, 2, (self.steps, vocabulary + 2), dtype=np.uint8)
-            samples = np.sort(rng.integers(0, self.steps, (8, 2)), axis=1)
-            self.walks.append((bits, samples))
-            repeats += len(samples)
-            caught |= (self.keys(probe, len(self.walks) - 1) == self.keys(source, len(self.walks) - 1)[:, of]).any(0)
-            if caught.mean() >= recall:
-                break
-        self.recall = float(caught.mean())
+        self.samples: list[np.ndarray] = []
+        trial, starts, of = self.trials(similarity, rng)
+        own, begin = self.laid_out()
+        caught = np.zeros(of.max() + 1, bool)
+        self.recall = 0.0
+        while self.recall < recall and self.walks < MOST_WALKS:
+            bits = walk_bits(self.walks, vocabulary)
+            self.samples.append(np.sort(np.argsort(rng.random((SAMPLES, self.steps)), axis=1)[:, :width], axis=1))
+            same = take_walk(trial, bits[trial], starts, self.steps) == take_walk(own, bits[own], begin, self.steps)[:, of % len(pieces)]
+            for sample in self.samples[-1]:
+                caught[of[same[sample].all(0)]] = True
+            self.walks += 1
+            self.recall = float(caught.mean())
         self.exact = self.recall < recall
-        if self.exact:
-            self.walks = []
-        self.tables = []
-        for w in range(len(self.walks)):
-            keys = self.keys(source, w)
-            tables = []
-            for row in keys:
+
+    def laid_out(self) -> tuple[np.ndarray, np.ndarray]:
+        """All pieces one after the other, and where each begins."""
+        gap = np.zeros(STEPS, np.int32)
+        return np.concatenate([x for w in self.words for x in (w, gap)]), np.cumsum([0, *(len(w) + STEPS for w in self.words[:-1])])
+
+    def trials(self, similarity: float, rng: np.random.Generator, times: int = 800) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Edited pieces among foreign words: (words, starts of all windows that may hold one, trial of each start).
+
+        Trial k edits piece k mod the number of pieces, as often as allowed: every other one in scattered places, the
+        others in one stretch.
+        """
+        texts, starts, of, size = [], [], [], 0
+        for k in range(times):
+            piece = self.words[k % len(self.words)]
+            w, d = piece.tolist(), edits_allowed(len(piece), similarity)
+            if k // len(self.words) % 2 if len(self.words) < times // 2 else k % 2:
+                at, kind = int(rng.integers(0, len(w) - d + 1)), int(rng.integers(0, 3))
+                w[at : at + (kind != 0) * d] = [0] * ((kind != 1) * d)
+            else:
+                for _ in range(d):
+                    at, kind = int(rng.integers(0, max(1, len(w)))), int(rng.integers(0, 3))
+                    w[at : at + (kind != 0)] = [0] * (kind != 1)
+            texts += [0] * d + w + [0] * (d + 2 * STEPS)
+            starts += range(size, size + 2 * d + 1)
+            of += [k] * (2 * d + 1)
+            size = len(texts)
+        return np.array(texts, np.int32), np.array(starts, np.int64), np.array(of)
+
+    def prepare(self) -> None:
+        """Hash tables, and for each step of each walk the words that a piece has there; built where they are used."""
+        self.keys, self.read = [], []
+        own, begin = self.laid_out()
+        for walk in range(0 if self.exact else self.walks):
+            bits = walk_bits(walk, self.vocabulary)
+            steps = take_walk(own, bits[own], begin, self.steps)
+            read = np.zeros((self.steps, TABLE), bool)
+            read[np.arange(self.steps)[:, None], steps & (TABLE - 1)] = True
+            keys = []
+            for sample in self.samples[walk]:
+                row = self.key(steps, sample, np.arange(len(self.items)))
                 order = np.argsort(row)
-                tables.append((row[order], order))
-            self.tables.append(tables)
-
-    def matrix(self, sequences: list[np.ndarray]) -> np.ndarray:
-        """Sequences as rows, padded with a word of its own (-1)."""
-        out = np.full((len(sequences), self.longest + 2), -1, np.int32)
-        for row, s in zip(out, sequences, strict=True):
-            row[: min(len(s), out.shape[1])] = s[: out.shape[1]]
-        return out
-
-    def edited(self, similarity: float, rng: np.random.Generator, times: int = 400) -> list[np.ndarray]:
-        out = []
-        for k in range(max(times, len(self.words))):
-            w = self.words[k % len(self.words)].tolist()
-            for _ in range(edits_allowed(len(w), similarity)):
-                at, kind = int(rng.integers(0, max(1, len(w)))), int(rng.integers(0, 3))
-                w[at : at + (kind != 0)] = [0] * (kind != 1)
-            out.append(np.array(w, np.int32))
-        return out
-
-    def keys(self, windows: np.ndarray, walk: int) -> np.ndarray:
-        """One key per sample and window: (samples, windows)."""
-        bits, samples = self.walks[walk]
-        at = np.zeros(len(windows), np.int64)
-        rows = np.arange(len(windows))
-        reach = windows.shape[1] - 1
-        out = np.zeros((len(samples), len(windows)), np.uint64)
-        for step in range(int(samples.max()) + 1):
-            word = windows[rows, np.minimum(at, reach)]
-            for k in np.flatnonzero((samples == step).any(1)):
-                for _ in range(int((samples[k] == step).sum())):
-                    out[k] = (out[k] + word.astype(np.int64).view(np.uint64) + np.uint64(2)) * SHIFT
-            at += bits[step, word]
-        return out
-
-    def lookup(self, windows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(window, item) pairs that share a key."""
-        at, items = [], []
-        for w, tables in enumerate(self.tables):
-            for row, (sorted_keys, order) in zip(self.keys(windows, w), tables, strict=True):
-                lo, hi = np.searchsorted(sorted_keys, row, "left"), np.searchsorted(sorted_keys, row, "right")
-                n = hi - lo
-                hit = np.flatnonzero(n)
-                each = np.repeat(hit, n[hit])
-                inside = np.arange(len(each)) - np.repeat(np.cumsum(n[hit]) - n[hit], n[hit])
-                at.append(each)
-                items.append(order[lo[each] + inside])
-        both = np.unique(np.concatenate(at) * len(self.numbers) + np.concatenate(items))
-        return both // len(self.numbers), both % len(self.numbers)
+                keys.append((row[order], order))
+            self.read.append(read)
+            self.keys.append(keys)
+
+    @staticmethod
+    def key(steps: np.ndarray, sample: np.ndarray, at: np.ndarray) -> np.ndarray:
+        h = np.zeros(len(at), np.uint64)
+        for step in sample:
+            h = scramble(h, steps[step, at])
+        return h
+
+    def windows(self, known: np.ndarray, n: int) -> np.ndarray:
+        """The starts, of the first n words, whose words could hold a piece. known: running counts of the items' words."""
+        ok = np.zeros(n, bool)
+        for size, d in self.needs:
+            ok |= known[size + d : size + d + n] - known[:n] >= size - d
+        return np.flatnonzero(ok)
+
+    def lookup(self, words: np.ndarray, bits: list[np.ndarray], starts: np.ndarray, block: int = 1 << 15) -> tuple[np.ndarray, np.ndarray]:
+        """(start, piece) pairs that share a key."""
+        if self.exact:  # one start in each stretch as long as the edits allowed, as a verification looks that far
+            far = max(1, self.needs[0][1])
+            starts = starts[np.diff(starts // far, prepend=-1) > 0]
+            return np.repeat(starts, len(self.items)), np.tile(np.arange(len(self.items)), len(starts))
+        found = [np.empty(0, np.int64)]
+        for lo in range(0, len(starts), block):
+            some = starts[lo : lo + block]
+            for walk in range(self.walks):
+                steps = take_walk(words, bits[walk], some, self.steps)
+                fits = np.stack([self.read[walk][k][row & (TABLE - 1)] for k, row in enumerate(steps)])
+                for sample, (keys, order) in zip(self.samples[walk], self.keys[walk], strict=True):
+                    at = np.flatnonzero(fits[sample].all(0))
+                    if not len(at):
+                        continue
+                    row = self.key(steps, sample, at)
+                    first, last = np.searchsorted(keys, row, "left"), np.searchsorted(keys, row, "right")
+                    n = last - first
+                    inside = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+                    found.append(np.repeat(some[at], n) * len(self.items) + order[np.repeat(first, n) + inside])
+        both = np.unique(np.concatenate(found))
+        return both // len(self.items), both % len(self.items)
 
 
 class Index:
@@ -142,105 +199,105 @@ class Index:
         self.items = [(i, np.array([self.words[w] for w in ws], np.int32)) for i, ws in items]
         self.allowed = [edits_allowed(len(w), similarity) for _, w in self.items]
         self.classes: list[SizeClass] = []
-        order = sorted(range(len(self.items)), key=lambda k: len(self.items[k][1]))
-        while order:
-            limit = max(len(self.items[order[0]][1]) * 5 // 4, len(self.items[order[0]][1]))
-            part = [k for k in order if len(self.items[k][1]) <= limit]
-            order = order[len(part) :]
-            self.classes.append(SizeClass([(k, self.items[k][1]) for k in part], len(self.words), similarity, recall, seed + len(self.classes)))
-        self.seeds: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = {}
-        found: dict[int, list[tuple[int, int, int, int, int]]] = {}
-        for c, group in enumerate(self.classes):
-            for i, k in enumerate(group.numbers.tolist()):
-                w, d = self.items[k][1], self.allowed[k]
-                size = len(w) // (d + 1)
-                for p in range(d + 1):
-                    at = len(w) * p // (d + 1)
-                    found.setdefault(size, []).append((int(self.gram(w[at : at + size], size)[0]), at, d, c, i))
-        for size, rows in found.items():
-            rows.sort()
-            cols = list(zip(*rows, strict=True))
-            self.seeds[size] = (np.array(cols[0], np.uint64), *(np.array(x) for x in cols[1:]))
+        self.short: dict[int, dict[int, list[int]]] = {}
+        pieces = []
+        for k, (_, w) in enumerate(self.items):
+            if len(w) < 5 and not self.allowed[k]:
+                self.short.setdefault(len(w), {}).setdefault(int(self.grams(w, len(w))[0]), []).append(k)
+                continue
+            parts = max(1, round(len(w) / PIECE))
+            cuts = [len(w) * x // parts for x in range(parts + 1)]
+            pieces += [(k, a, w[a:b]) for a, b in zip(cuts, cuts[1:], strict=False)]
+        pieces.sort(key=lambda p: len(p[2]))
+        while pieces:
+            limit = len(pieces[0][2]) * 5 // 4
+            part = [p for p in pieces if len(p[2]) <= limit]
+            pieces = pieces[len(part) :]
+            self.classes.append(SizeClass(part, len(self.words), similarity, recall, seed + len(self.classes)))
+        self.recalls = [1.0] * len(self.items)
+        for group in self.classes:
+            for k in group.items.tolist():
+                self.recalls[k] = min(self.recalls[k], 1.0 if group.exact else group.recall)
 
     @staticmethod
-    def gram(w: np.ndarray, size: int) -> np.ndarray:
+    def grams(w: np.ndarray, size: int) -> np.ndarray:
         h = np.zeros(len(w) - size + 1, np.uint64)
         for k in range(size):
-            h = (h + w[k : len(w) - size + 1 + k].astype(np.uint64)) * SHIFT
-            h ^= h >> np.uint64(29)
+            h = scramble(h, w[k : len(w) - size + 1 + k])
         return h
 
-    def starts(self, w: np.ndarray) -> dict[int, np.ndarray]:
-        """For each size class, the places at which a window may begin that holds an item; for an exact class a row of
-        places, right to within the edits allowed, over a row of items."""
-        out: dict[int, list[np.ndarray]] = {}
-        for size, (keys, offset, allowed, group, item) in self.seeds.items():
-            if len(w) < size:
-                continue
-            grams = self.gram(w, size)
-            at = np.flatnonzero(self.filters[size][(grams >> np.uint64(44)).astype(np.int64)])
-            if not len(at):
-                continue
-            lo, hi = np.searchsorted(keys, grams[at], "left"), np.searchsorted(keys, grams[at], "right")
-            n = hi - lo
-            place = np.repeat(at, n)
-            seed = np.repeat(lo, n) + np.arange(len(place)) - np.repeat(np.cumsum(n) - n, n)
-            for c in np.unique(group[seed]).tolist():
-                mine = group[seed] == c
-                base, reach = place[mine] - offset[seed[mine]], allowed[seed[mine]]
-                if self.classes[c].exact:
-                    out.setdefault(c, []).append(np.stack([base, item[seed[mine]]]))
-                    continue
-                most = int(reach.max())
-                spread = base[:, None] + np.arange(-most, most + 1)
-                spread = spread[np.abs(np.arange(-most, most + 1)) <= reach[:, None]]
-                out.setdefault(c, []).append(spread)
-        return {c: np.unique(np.maximum(np.concatenate(x, -1), 0), axis=-1) for c, x in out.items()}
-
     def prepare(self) -> None:
-        """Bitmaps over the seeds' leading bits, built where they are used."""
-        self.filters = {}
-        for size, (keys, *_) in self.seeds.items():
-            bitmap = np.zeros(1 << 20, bool)
-            bitmap[(keys >> np.uint64(44)).astype(np.int64)] = True
-            self.filters[size] = bitmap
-
-    def search(self, w: np.ndarray) -> list[tuple[int, int, int, int, int]]:
-        """(item, distance, first word, last word, passages) for every item that the words hold."""
-        out = []
-        for c, starts in self.starts(w).items():
-            group = self.classes[c]
-            if group.exact:
-                out += self.verified(w, group, *starts)
-                continue
-            padded = np.concatenate([w, np.full(group.longest + 2, -1, np.int32)])
-            windows = np.lib.stride_tricks.sliding_window_view(padded, group.longest + 2)
-            pairs: list[tuple[np.ndarray, np.ndarray]] = []
-            for k in range(0, len(starts), 20_000):
-                at, item = group.lookup(windows[np.minimum(starts[k : k + 20_000], len(w))])
-                pairs.append((starts[k + at], item))
-            out += self.verified(w, group, *(np.concatenate(x) for x in zip(*pairs, strict=True)))
-        return out
-
-    def verified(self, w: np.ndarray, group: SizeClass, begin: np.ndarray, item: np.ndarray) -> list[tuple[int, int, int, int, int]]:
-        """Of the candidates (place, item of the group) those that are close enough, as search gives them."""
-        out = []
-        for i in np.unique(item).tolist():
-            number = int(group.numbers[i])
-            target, allowed = self.items[number][1], self.allowed[number]
-            places = begin[item == i]
-            runs = np.split(places, np.flatnonzero(np.diff(places) > len(target)) + 1)
-            held = {found for run in runs if (found := self.verify(w, target, allowed, int(run[0]), int(run[-1])))}
-            if held:
-                out.append((number, *min(held), len(held)))
-        return out
+        for group in self.classes:
+            group.prepare()
+        self.bags = [np.unique(w, return_counts=True) for _, w in self.items]
+        self.bits = [walk_bits(k, len(self.words)) for k in range(max((0 if g.exact else g.walks for g in self.classes), default=0))]
+
+    def search(self, texts: list[np.ndarray], block: int = 1 << 18) -> Iterator[tuple[int, int, int, int, int, int]]:
+        """(text, item, distance, first word, last word, passages) for every item that a text holds."""
+        gap = np.zeros(2 * STEPS, np.int32)
+        whole = np.concatenate([x for w in texts for x in (w, gap)])
+        ends = np.cumsum([len(w) + len(gap) for w in texts]) - len(gap)
+        found = [np.empty((3, 0), np.int64)]  # window, offset of the piece, item
+        for size, table in self.short.items():
+            keys = np.sort(np.array(list(table), np.uint64))
+            grams = self.grams(whole, size)
+            at = np.flatnonzero(keys[np.minimum(np.searchsorted(keys, grams), len(keys) - 1)] == grams)
+            if hits := [(x, 0, k) for x in at.tolist() for k in table[int(grams[x])]]:
+                found.append(np.array(hits, np.int64).T)
+        for lo in range(0, len(whole) - len(gap) if self.classes else 0, block):
+            n = min(block, len(whole) - len(gap) - lo)
+            words = whole[lo : lo + n + len(gap)]
+            known = np.concatenate([np.zeros(1, np.int32), np.cumsum(words > 0, dtype=np.int32)])
+            bits: list[np.ndarray] = []
+            for group in self.classes:
+                starts = group.windows(known, n)
+                if not len(starts):
+                    continue
+                bits = bits or [b[words] for b in self.bits]
+                at, piece = group.lookup(words, bits, starts)
+                found.append(np.stack([at + lo, group.offsets[piece], group.items[piece]]))
+        window, offset, item = self.likely(whole, np.concatenate(found, axis=1))
+        text = np.searchsorted(ends, window, "right")  # a window between two texts belongs to the later one
+        place = window - offset - np.concatenate([[0], ends[:-1] + len(gap), [0]])[text]
+        keep = text < len(texts)
+        order = np.lexsort((place[keep], item[keep], text[keep]))
+        text, item, place = (x[keep][order] for x in (text, item, place))
+        edge = np.flatnonzero(np.diff(item, prepend=-1).astype(bool) | np.diff(text, prepend=-1).astype(bool)).tolist()
+        for lo, hi in zip(edge, [*edge[1:], len(place)], strict=False):
+            t, k = int(text[lo]), int(item[lo])
+            if best := self.verified(texts[t], k, np.unique(place[lo:hi])):
+                yield (t, k, *best)
+
+    def likely(self, whole: np.ndarray, found: np.ndarray, cells: int = 1 << 21) -> np.ndarray:
+        """Those candidates about which enough words of their item stand for a verification to pass."""
+        found = found[:, np.argsort(found[2], kind="stable")]
+        edge = np.flatnonzero(np.diff(found[2], prepend=-1))
+        keep = np.zeros(found.shape[1], bool)
+        member = np.zeros(len(self.words) + 1, bool)
+        for lo, hi in zip(edge.tolist(), [*edge[1:].tolist(), found.shape[1]], strict=False):
+            target, allowed = self.items[found[2, lo]][1], self.allowed[found[2, lo]]
+            member[target] = True
+            around = np.arange(-2 * allowed, len(target) + 2 * allowed)
+            for k in range(lo, hi, rows := max(1, cells // len(around))):
+                base = found[0, k : min(hi, k + rows)] - found[1, k : min(hi, k + rows)]
+                near = np.clip(base[:, None] + around, 0, len(whole) - 1)
+                keep[k : k + len(base)] = member[whole[near]].sum(1) >= len(target) - allowed
+            member[target] = False
+        return found[:, keep]
+
+    def verified(self, w: np.ndarray, number: int, places: np.ndarray) -> tuple[int, int, int, int] | None:
+        """(distance, first word, last word, passages) if a stretch about one of these places is close enough."""
+        target, allowed = self.items[number][1], self.allowed[number]
+        runs = np.split(places, np.flatnonzero(np.diff(places) > len(target)) + 1)
+        held = {found for run in runs if (found := self.verify(w, target, self.bags[number], allowed, int(run[0]) - allowed, int(run[-1]) + allowed))}
+        return (*min(held), len(held)) if held else None
 
     @staticmethod
-    def verify(w: np.ndarray, target: np.ndarray, allowed: int, first: int, last: int) -> tuple[int, int, int] | None:
+    def verify(w: np.ndarray, target: np.ndarray, bag: tuple[np.ndarray, np.ndarray], allowed: int, first: int, last: int) -> tuple[int, int, int] | None:
         """(distance, first word, last word) of the best stretch about these starts, if it is close enough."""
         lo = max(0, first - allowed)
         part = w[lo : last + len(target) + 2 * allowed]
-        words, needed = np.unique(target, return_counts=True)
+        words, needed = bag
         at = np.minimum(np.searchsorted(words, part), len(words) - 1)
         if np.minimum(needed, np.bincount(at[words[at] == part], minlength=len(words))).sum() < len(target) - allowed:
             return None
@@ -263,8 +320,8 @@ class Index:
         return int(cost[end]), lo + int(origin[end]), lo + end
 
 
-def find_items(held: object):
-    """(doc_id, text) -> FOUND."""
+def find_items(held: object, most: int = 1 << 18):
+    """(doc_id, text) -> FOUND. Texts are searched together, about `most` words at a time."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index = Index.__new__(Index)
@@ -279,19 +336,27 @@ def find_items(held: object):
                 return 0
 
         known = Known(index.words)
+
+        def found(ids: list, texts: list[np.ndarray]) -> pa.RecordBatch:
+            out = [(ids[t], index.items[k][0], distance, len(index.items[k][1]), first, last, passages, index.recalls[k]) for t, k, distance, first, last, passages in index.search(texts)]
+            cols = list(zip(*out, strict=True)) or [[]] * 8
+            kinds = (pa.int64(), pa.int64(), *[pa.int32()] * 5, pa.float64())
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["doc_id", "item_id", "distance", "item_words", "first_word", "last_word", "passages", "recall"])
+
+        ids, texts, size = [], [], 0
         for batch in batches:
-            out: list[tuple] = []
             for doc_id, text in zip(batch.column("doc_id"), batch.column("text"), strict=True):
                 words = WORD.findall((text.as_py() or "").lower())
                 if not words:
                     continue
-                w = np.fromiter(map(known.__getitem__, words), np.int32, len(words))
-                for number, distance, first, last, passages in index.search(w):
-                    item, target = index.items[number]
-                    out.append((doc_id.as_py(), item, distance, len(target), first, last, passages))
-            cols = list(zip(*out, strict=True)) or [[]] * 7
-            kinds = (pa.int64(), pa.int64(), *[pa.int32()] * 5)
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["doc_id", "item_id", "distance", "item_words", "first_word", "last_word", "passages"])
+                ids.append(doc_id.as_py())
+                texts.append(np.fromiter(map(known.__getitem__, words), np.int32, len(words)))
+                size += len(words)
+                if size > most:
+                    yield found(ids, texts)
+                    ids, texts, size = [], [], 0
+        if texts:
+            yield found(ids, texts)
 
     return run
 
@@ -305,11 +370,12 @@ def contamination(
     item_id: str = "item_id",
     item_text: str = "text",
     similarity: float = 0.8,
-    recall: float = 0.99,
-    least_words: int = 5,
+    recall: float = 0.995,
+    least_words: int = 1,
     block_words: int = 500_000,
 ) -> DataFrame:
-    """FOUND: one row per document and item that it holds; words are counted from 0, last_word is past the end."""
+    """FOUND: one row per document and item that it holds; words are counted from 0, last_word is past the end, recall
+    is what the search measured for items of that length."""
     spark = docs.sparkSession
     rows = small_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
     items = benchmark.where(F.col(item_text).isNotNull()).select(F.col(item_id).cast("long").alias("item_id"), F.col(item_text).alias("text"))
@@ -330,7 +396,7 @@ def contamination(
 
 
 def contamination_query(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """One row per contaminated document and item: doc_id, item_id, distance, similarity, word span, passages."""
+    """One row per contaminated document and item: doc_id, item_id, distance, similarity, word span, passages, recall."""
     found = contamination(docs, benchmark)
     return found.withColumn("similarity", F.round(1 - F.col("distance") / F.col("item_words"), 6))
 

@@ -176,7 +176,8 @@ def test_decontamination_finds_edited_items_and_only_them(spark, docs):
             if len(set(w) & set(words)) > len(w) // 3 and edit_distance_within(words, w) <= decontamination.edits_allowed(len(w), 0.8):
                 planted.add((k, i))
     got = {(r.doc_id, r.item_id): r for r in decontamination.contamination_query(spark.createDataFrame(rows, "doc_id long, text string"), bench).collect()}
-    assert set(got) <= planted and len(got) >= 0.97 * len(planted) and len(planted) > 20
+    assert set(got) <= planted and len(got) >= 0.99 * len(planted) and len(planted) > 20
+    assert all(0.995 <= r.recall <= 1 for r in got.values())
     for (k, i), r in got.items():
         assert r.distance >= edit_distance_within(rows[k][1].split(), items[i]) and r.distance <= decontamination.edits_allowed(len(items[i]), 0.8)
 
@@ -197,6 +198,43 @@ def test_decontamination_finds_long_items_with_all_their_edits(spark):
     assert sorted(found(rows)) == [(k, k, 1) for k, _ in items] and found(over) == []
 
 
+def test_decontamination_recall_of_every_length_and_kind_of_edit(spark):
+    """Items of 1 to 300 words, edited as often as allowed: scattered, all at the start, all at the end, cut off; beside
+    each the same with far more edits, which is not held."""
+    rng = random.Random(12)
+    words = [f"w{k}" for k in range(3000)]
+    items = [(k, [rng.choice(words) for _ in range(n)]) for k, n in enumerate([*range(5, 60)] * 3 + [71, 72, 90, 119, 150, 300])]
+    short = [(1000 + n, [f"s{n}x{k}" for k in range(n)]) for n in range(1, 5)]
+    rows, want = [], set()
+    for k, item in items:
+        d = decontamination.edits_allowed(len(item), 0.8)
+        spread = list(item)
+        for at in sorted(rng.sample(range(len(item)), d), reverse=True):
+            spread[at : at + rng.randrange(2)] = [f"e{at}"] * rng.randrange(2)
+        kinds = [spread, [f"e{x}" for x in range(d)] + item[d:], item[: len(item) - d], item[d:]]
+        for w in kinds:
+            want.add((len(rows), k))
+            rows.append((len(rows), " ".join([*rng.choices(words, k=40), *w, *rng.choices(words, k=30)])))
+        rows.append((len(rows), " ".join(["f" if rng.random() < 0.6 else x for x in item])))
+    for k, item in short:
+        want.add((len(rows), k))
+        rows += [(len(rows), f"some text, {' '.join(item).upper()} and more"), (len(rows) + 1, " x ".join(item) if len(item) > 1 else "none")]
+    bench = spark.createDataFrame([(k, " ".join(w)) for k, w in [*items, *short]], "item_id long, text string")
+    got = {(r.doc_id, r.item_id) for r in decontamination.contamination(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), bench).collect()}
+    assert len(got & want) >= 0.99 * len(want)
+    held = {r[0]: r[1].split() for r in rows}
+    assert all(edit_distance_within([x.lower() for x in held[i]], dict([*items, *short])[k]) <= decontamination.edits_allowed(len(dict([*items, *short])[k]), 0.8) for i, k in got - want)
+
+
+def test_decontamination_finds_the_same_by_verifying_every_window(spark, docs):
+    """A target that hashing cannot reach makes every class exact."""
+    bench = spark.read.parquet(f"{DATA}/benchmark.parquet").limit(12)
+    some = docs.where("doc_id < 120")
+    find = lambda **o: {tuple(r)[:7] for r in decontamination.contamination(some, bench, **o).collect()}
+    exact = find(recall=1.1)
+    assert exact and find() == exact
+
+
 def test_decontamination_of_odd_rows_and_blocks(spark, odd):
     bench = spark.createDataFrame([(1, "one two THREE four five six seven"), (2, None), (3, ""), (4, "two words"), (5, "one two three four five six seven")], "item_id long, text string")
     got = {(r.doc_id, r.item_id) for r in decontamination.contamination(odd, bench).collect()}
