@@ -10,18 +10,20 @@ occurs more than once can repeat. Runs of windows with one anchor form an occurr
 anchor with equal bytes around them form a class, of which all but the first repeat as a whole.
 
 Sorting. What is left are the first members of anchors with several classes: the edges of shared passages. All
-suffixes that start in their windows are sorted to depth `length`: a multikey quicksort takes eight bytes at a
-time down to a shallow depth; the groups that still tie go to blind tries, whose branches look at one byte each
-and whose leaves hold equal strings. In a leaf with several members all but the first repeat.
+suffixes that start in their windows are sorted to depth `length`: after a bucket sort by the leading symbols, a multikey
+quicksort splits every group three ways about a pivot symbol, down to a shallow depth (a symbol is eight bytes);
+the groups that still tie go to blind tries, whose branches look at one byte each and whose leaves hold equal strings. In a
+leaf with several members all but the first repeat.
 
 Occurrences of one anchor number as many as there are documents, so nothing gathers an anchor in one task:
-anchors are dealt out by ranges of (anchor, class), whose edges count as shared, classes are thinned inside
-each batch before they move, and an anchor with more than `suffix_limit` classes is split by the bytes of its
-suffixes themselves.
+anchors are dealt out by ranges of (anchor, class), whose edges count as shared; classes are thinned inside
+each batch before they move; and an anchor with more than `split_above` classes sends its suffixes one by one, dealt out by
+their own bytes, with equal ones of a batch put together first. All are sorted in the same way.
 
 Edge cases. A null text is empty; a text shorter than `length` keeps all its bytes. Rows with one id and the
 same text are one document: both keep what the one keeps. Rows with one id and different texts are compared by
-position. Rows with a null id come before all ids. Other columns are ignored; an empty table gives no rows.
+position, and are dealt out and joined as different documents. Rows with a null id come before all ids. Other columns are
+ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -41,8 +43,9 @@ by_value(__name__)
 GRAM = 32
 CHUNK = 1 << 19
 FIRST = -(1 << 63)
-ANCHORS = "anchor long, class long, doc long, version int, start long, lead int, windows int, whole boolean"
-COVER = "doc long, version int, lo long, hi long"
+ANCHORS = "anchor long, class long, doc long, version long, start long, lead int, windows int, whole boolean"
+COVER = "doc long, version long, lo long, hi long"
+PIECES = "part long, doc long, version long, start long, bytes binary"
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -155,22 +158,17 @@ def anchors_of(texts: list[bytes], docs: np.ndarray, versions: np.ndarray, lengt
     return {k: v[keep] for k, v in out.items()}
 
 
-def version_of(text: bytes) -> int:
-    return xxhash.xxh32_intdigest(text) - (1 << 31)
-
-
 def find_anchors(length: int):
-    """(doc, text) -> ANCHORS."""
+    """(doc, version, text) -> ANCHORS."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             column = batch.column("text")
-            doc = batch.column("doc").to_numpy(zero_copy_only=False)
+            doc, version = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc", "version"))
             held, size, first = [], 0, 0
             for k in range(len(column) + 1):
                 if k == len(column) or size > 8 * CHUNK:
-                    versions = np.array([version_of(t) for t in held], np.int32)
-                    if out := anchors_of(held, doc[first:k], versions, length):
+                    if out := anchors_of(held, doc[first:k], version[first:k], length):
                         yield pa.RecordBatch.from_pydict(out)
                     held, size, first = [], 0, k
                 if k < len(column):
@@ -265,54 +263,95 @@ def number(*keys: np.ndarray) -> np.ndarray:
     return np.cumsum(new)
 
 
-def equal_suffixes(data: np.ndarray, places: np.ndarray, length: int, shallow: int = 32) -> tuple[np.ndarray, np.ndarray]:
-    """(suffix, group) for all suffixes that share their first `length` bytes with another one.
+def quicksorted(words: np.ndarray, places: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """(rows, group): the suffixes that share their first `least` bytes with another, equal ones together, in order.
 
-    data: bytes; places: where each suffix starts, at least `length` bytes before the end.
-
-    Shallow sorting partitions all open groups by their next eight bytes, again and again. Deep sorting turns
-    every group that is still open into a blind trie, all tries growing together: a node's branch depth is the
-    first byte in which any member differs from the leader, and only that byte parts the members.
+    words: at every place the symbol of eight bytes that starts there. All open groups are split at once: each into
+    the suffixes whose next symbol is below, at and above that of a pivot; only the middle part goes deeper.
     """
-    words = eight_bytes(data)
-    rows, group = np.arange(len(places)), np.zeros(len(places), np.int64)
-    for depth in range(0, min(shallow, length - 7), 8):
-        key = words[places[rows] + depth]
-        order = np.lexsort((key, group))
-        rows, key, group = rows[order], key[order], group[order]
-        group = number(group, key)
-        keep = open_groups(group)
-        rows, group = rows[keep], group[keep]
-    done_rows, done_groups, base = [], [], 0
-    shallow = min(shallow, (length - 7 + 7) // 8 * 8)
-    tail = np.arange(shallow, length)
+    rows = np.argsort(words[places], kind="stable")
+    group = number(words[places[rows]])
+    keep = open_groups(group)
+    rows, group = rows[keep], group[keep]
+    depth = np.full(len(rows), 8)
+    done: list[tuple[np.ndarray, np.ndarray]] = []
+    base = 0
     while len(rows):
-        new = np.ones(len(group), bool)
-        new[1:] = group[1:] != group[:-1]
-        starts = np.flatnonzero(new)
-        sizes = np.diff(np.append(starts, len(group)))
-        first = np.empty(len(rows), np.int64)
-        for k in range(0, len(rows), 1 << 17):
-            some = slice(k, k + (1 << 17))
-            leader = rows[np.repeat(starts, sizes)[some]]
-            differ = data[places[rows[some]][:, None] + tail] != data[places[leader][:, None] + tail]
-            first[some] = np.where(differ.any(1), differ.argmax(1), len(tail)) + shallow
-        branch = np.repeat(np.minimum.reduceat(first, starts), sizes)
-        leaf = branch >= length
-        done_rows.append(rows[leaf])
-        done_groups.append(group[leaf] + base)
-        base += int(group[-1]) + 1
-        rows, group, branch = rows[~leaf], group[~leaf], branch[~leaf]
-        if len(rows):
-            letter = data[places[rows] + branch]
-            order = np.lexsort((letter, group))
-            rows, letter, group = rows[order], letter[order], group[order]
-            group = number(group, letter)
-            keep = open_groups(group)
-            rows, group = rows[keep], group[keep]
-    if not done_rows:
+        if (deep := depth >= least).any():
+            done.append((rows[deep], base + group[deep]))
+            base += int(group[-1]) + 1
+            rows, group, depth = rows[~deep], group[~deep], depth[~deep]
+            continue
+        symbol = words[places[rows] + depth]
+        starts = np.flatnonzero(np.diff(group, prepend=-1))
+        sizes = np.diff(starts, append=len(rows))
+        pivot = np.repeat(symbol[starts + sizes // 2], sizes)
+        side = 3 * group + 1 + (symbol > pivot) - (symbol < pivot)
+        order = np.argsort(side, kind="stable")
+        rows, depth = rows[order], depth[order] + 8 * (side[order] % 3 == 1)
+        group = number(side[order])
+        keep = open_groups(group)
+        rows, group, depth = rows[keep], group[keep], depth[keep]
+    if not done:
         return np.empty(0, np.int64), np.empty(0, np.int64)
-    return np.concatenate(done_rows), np.concatenate(done_groups)
+    return np.concatenate([r for r, _ in done]), np.concatenate([g for _, g in done])
+
+
+def blind_trie(text: bytes, places: list[int], depth: int, length: int) -> list[list[int]]:
+    """The leaves of a blind trie over the strings text[p : p + length], which share their first depth bytes: in each
+    the numbers of equal strings.
+
+    A branch looks at one byte and skips all before it, so a string first goes down to some leaf, is compared with that,
+    and then gets its own branch at the first byte that differs.
+    """
+    leaves = [[0]]
+    root: int | list = 0  # a leaf's number, or [the byte that is looked at, children]
+    for k in range(1, len(places)):
+        p, node = places[k], root
+        while type(node) is list:
+            children = node[1]
+            node = children.get(text[p + node[0]])
+            if node is None:
+                node = next(iter(children.values()))
+        q = places[leaves[node][0]]
+        mine, other = text[p + depth : p + length], text[q + depth : q + length]
+        if mine == other:
+            leaves[node].append(k)
+            continue
+        differ = length - ((int.from_bytes(mine) ^ int.from_bytes(other)).bit_length() + 7) // 8
+        above, node = None, root
+        while type(node) is list and node[0] < differ:
+            above, node = node, node[1][text[p + node[0]]]
+        if type(node) is list and node[0] == differ:
+            node[1][text[p + differ]] = len(leaves)
+        else:
+            made = [differ, {text[q + differ]: node, text[p + differ]: len(leaves)}]
+            if above is None:
+                root = made
+            else:
+                above[1][text[p + above[0]]] = made
+        leaves.append([k])
+    return leaves
+
+
+def equal_suffixes(data: np.ndarray, places: np.ndarray, length: int, shallow: int = 32) -> tuple[np.ndarray, np.ndarray]:
+    """(suffix, group) for all suffixes that share their first `length` bytes with another one.
+
+    data: bytes; places: where each suffix starts, at least `length` bytes before the end. Shallow sorting goes down
+    to `shallow` bytes; each group that still ties becomes a blind trie.
+    """
+    shallow = max(8, min(shallow, length) // 8 * 8)
+    rows, group = quicksorted(eight_bytes(data), places, shallow)
+    text, at, all_rows = data.tobytes(), places[rows].tolist(), rows.tolist()
+    edge = np.flatnonzero(np.diff(group, prepend=-1)).tolist()
+    suffixes, groups, n = [], [], 0
+    for lo, hi in zip(edge, [*edge[1:], len(all_rows)], strict=False):
+        for leaf in blind_trie(text, at[lo:hi], shallow, length):
+            if len(leaf) > 1:
+                suffixes += [all_rows[lo + k] for k in leaf]
+                groups += [n] * len(leaf)
+                n += 1
+    return np.array(suffixes, np.int64), np.array(groups, np.int64)
 
 
 def spans(doc: np.ndarray, version: np.ndarray, start: np.ndarray, length: int) -> pa.RecordBatch:
@@ -323,11 +362,11 @@ def spans(doc: np.ndarray, version: np.ndarray, start: np.ndarray, length: int)
     new[1:] = (doc[1:] != doc[:-1]) | (version[1:] != version[:-1]) | (start[1:] > start[:-1] + 1)
     at = np.flatnonzero(new)
     last = start[np.append(at[1:], len(start)) - 1] if len(at) else start
-    return pa.RecordBatch.from_pydict({"doc": doc[at], "version": version[at].astype(np.int32), "lo": start[at], "hi": last + length})
+    return pa.RecordBatch.from_pydict({"doc": doc[at], "version": version[at], "lo": start[at], "hi": last + length})
 
 
 def sort_suffixes(length: int, chunk: int = 2 << 20):
-    """(anchor, doc, version, start, windows, bytes) with an anchor's rows together -> COVER rows."""
+    """PIECES with those of a part together -> COVER rows."""
 
     def repeated(rows: list[tuple]) -> pa.RecordBatch:
         data = np.frombuffer(b"".join(r[4] for r in rows), np.uint8)
@@ -351,7 +390,7 @@ def sort_suffixes(length: int, chunk: int = 2 << 20):
         held: list[tuple] = []
         size = 0
         for batch in batches:
-            for r in zip(*(batch.column(c).to_pylist() for c in ("anchor", "doc", "version", "start", "bytes")), strict=True):
+            for r in zip(*(batch.column(c).to_pylist() for c in ("part", "doc", "version", "start", "bytes")), strict=True):
                 if size > chunk and r[0] != held[-1][0]:
                     yield repeated(held)
                     held, size = [], 0
@@ -364,49 +403,57 @@ def sort_suffixes(length: int, chunk: int = 2 << 20):
 
 
 def cut_out(length: int):
-    """(text, asks) -> the bytes around each occurrence that has to be sorted."""
+    """(doc, version, text, asks) -> PIECES: the bytes around each occurrence that has to be sorted; part is its anchor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[tuple] = []
             for doc, text, version, asks in zip(batch.column("doc").to_pylist(), batch.column("text"), batch.column("version").to_pylist(), batch.column("asks"), strict=True):
                 whole = (text.as_py() or "").encode()
-                if version_of(whole) != version:
-                    continue
                 for ask in asks.as_py():
                     start, windows, lead = -1 - ask["lo"], ask["hi"] >> 8, ask["hi"] & 255
                     piece = whole[start : start + windows - 1 + length]
                     out.append((xxhash.xxh64_intdigest(piece[lead : lead + GRAM]) - (1 << 63), doc, version, start, piece))
-            cols = list(zip(*out, strict=True)) or [[]] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(cols[k], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary()))], ["anchor", "doc", "version", "start", "bytes"])
+            yield pieces_of(out)
 
     return run
 
 
-def one_suffix_each(length: int):
-    """Rows of an over-full anchor -> one row for each suffix, keyed by all its bytes."""
+def pieces_of(rows: list[tuple]) -> pa.RecordBatch:
+    cols = list(zip(*rows, strict=True)) or [[]] * 5
+    return pa.RecordBatch.from_arrays([pa.array(cols[k], t) for k, t in enumerate((*[pa.int64()] * 4, pa.binary()))], ["part", "doc", "version", "start", "bytes"])
+
+
+def split_up(length: int):
+    """PIECES of over-full anchors -> pieces of one suffix each, whose part is told by its bytes. Of a batch's equal
+    suffixes only the first goes on as a piece; the others come out as covers: no bytes, and part is where they end."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out: list[tuple] = []
+            first: dict[bytes, tuple[int, int, int]] = {}
+            covers: list[tuple] = []
             for doc, version, start, piece in zip(*(batch.column(c).to_pylist() for c in ("doc", "version", "start", "bytes")), strict=True):
                 for k in range(len(piece) - length + 1):
-                    suffix = piece[k : k + length]
-                    out.append((xxhash.xxh64_intdigest(suffix) - (1 << 63), xxhash.xxh64_intdigest(suffix, 1) - (1 << 63), doc, version, start + k))
-            cols = list(zip(*out, strict=True)) or [[]] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(cols[k], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64()))], ["a", "b", "doc", "version", "start"])
+                    me, suffix = (doc, start + k, version), piece[k : k + length]
+                    before = first.setdefault(suffix, me)
+                    if before[:2] > me[:2]:
+                        first[suffix], before, me = me, me, before
+                    if before[:2] != me[:2]:
+                        covers.append((me[1] + length, me[0], me[2], me[1], None))
+                    elif before != me:  # another text under the same id; it needs its own verdict
+                        covers.append((xxhash.xxh64_intdigest(suffix) - (1 << 63), me[0], me[2], me[1], suffix))
+            yield pieces_of(covers + [(xxhash.xxh64_intdigest(x) - (1 << 63), doc, version, start, x) for x, (doc, start, version) in first.items()])
 
     return run
 
 
 def keep_rest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(doc, text, cover, row) -> kept bytes and the removed runs."""
+    """(text, cover, row) -> kept bytes and the removed runs."""
     for batch in batches:
         kept, removed, sizes = [], [], []
         for text, found in zip(batch.column("text"), batch.column("cover"), strict=True):
-            whole, cover, runs = (text.as_py() or "").encode(), found.as_py() or (), []
-            version = version_of(whole) if cover else None
-            for lo, hi in sorted((c["lo"], c["hi"]) for c in cover if c["version"] == version):
+            whole, runs = (text.as_py() or "").encode(), []
+            for lo, hi in sorted((c["lo"], c["hi"]) for c in found.as_py() or ()):
                 if runs and lo <= runs[-1][1]:
                     runs[-1][1] = max(runs[-1][1], hi)
                 else:
@@ -424,40 +471,36 @@ def keep_rest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         )
 
 
-def repeated_spans(rows: DataFrame, by_doc: DataFrame, *, length: int, suffix_limit: int) -> DataFrame:
-    """COVER rows for (doc, text); by_doc: the same rows dealt out by doc."""
+def repeated_spans(rows: DataFrame, by_doc: DataFrame, *, length: int, split_above: int) -> DataFrame:
+    """COVER rows for (doc, version, text); by_doc: the same rows dealt out by doc and version."""
     spark = rows.sparkSession
     parts = max(partitions(spark), -(-text_octets(rows, "text") // (64 << 20)))
     anchors = rows.mapInArrow(find_anchors(length), ANCHORS)
     dealt = anchors.repartitionByRange(parts, "anchor", "class").sortWithinPartitions("anchor", "class", "doc", "start", "version")
     judged = cut(dealt.mapInArrow(sort_out_classes(length), COVER))
     asks = judged.where("lo < 0").groupBy("doc", "version").agg(F.collect_list(F.struct("lo", "hi")).alias("asks"))
-    pieces = by_doc.join(asks, "doc").select("doc", "text", "version", "asks")
-    pieces = cut(pieces.mapInArrow(cut_out(length), "anchor long, doc long, version int, start long, bytes binary"))
-    hot = cut(pieces.groupBy("anchor").count().where(F.col("count") > suffix_limit).select("anchor"))
+    pieces = by_doc.join(asks, ["doc", "version"]).select("doc", "text", "version", "asks")
+    pieces = cut(pieces.mapInArrow(cut_out(length), PIECES))
+    full = cut(pieces.groupBy("part").count().where(F.col("count") > split_above).select("part"))
     covers = judged.where("lo >= 0")
-    if hot.isEmpty():
-        usual = pieces
-    else:
-        usual = pieces.join(hot, "anchor", "left_anti")
-        suffixes = pieces.join(hot, "anchor", "left_semi").mapInArrow(one_suffix_each(length), "a long, b long, doc long, version int, start long")
-        firsts = suffixes.groupBy("a", "b").agg(F.min(F.struct("doc", "start")).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
-        later = suffixes.join(firsts, ["a", "b"]).where("struct(doc, start) != first")
-        covers = covers.unionByName(later.select("doc", "version", F.col("start").alias("lo"), (F.col("start") + length).alias("hi")))
-    sorted_out = usual.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(sort_suffixes(length), COVER)
-    return covers.unionByName(sorted_out)
-
-
-def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", length: int = 100, suffix_limit: int = 50_000, carry: list[str] | None = None) -> DataFrame:
+    if not full.isEmpty():
+        split = cut(pieces.join(full, "part", "left_semi").mapInArrow(split_up(length), PIECES))
+        covers = covers.unionByName(split.where("bytes is null").select("doc", "version", F.col("start").alias("lo"), F.col("part").alias("hi")))
+        pieces = pieces.join(full, "part", "left_anti").unionByName(split.where("bytes is not null"))
+    return covers.unionByName(pieces.repartition("part").sortWithinPartitions("part").mapInArrow(sort_suffixes(length), COVER))
+
+
+def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", length: int = 100, split_above: int = 256, carry: list[str] | None = None) -> DataFrame:
     """(row struct, n_bytes, kept binary, removed array<struct<lo, hi>>) for every row of docs.
 
     row holds the columns named in carry, by default the id alone.
     """
-    rows = small_batches(docs).select(F.coalesce(F.col(doc_id).cast("long"), F.lit(FIRST)).alias("doc"), F.col(text).alias("text"), F.struct(*(carry or [doc_id])).alias("row"))
-    by_doc = rows.repartition("doc")
-    covers = cut(repeated_spans(rows.drop("row"), by_doc, length=length, suffix_limit=suffix_limit))
-    gathered = covers.groupBy("doc").agg(F.collect_list(F.struct("version", "lo", "hi")).alias("cover"))
-    out = by_doc.join(gathered, "doc", "left").select("text", "cover", "row")
+    doc = F.coalesce(F.col(doc_id).cast("long"), F.lit(FIRST))
+    rows = small_batches(docs).select(doc.alias("doc"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("version"), F.col(text).alias("text"), F.struct(*(carry or [doc_id])).alias("row"))
+    by_doc = rows.repartition("doc", "version")
+    covers = cut(repeated_spans(rows.drop("row"), by_doc, length=length, split_above=split_above))
+    gathered = covers.groupBy("doc", "version").agg(F.collect_list(F.struct("lo", "hi")).alias("cover"))
+    out = by_doc.join(gathered, ["doc", "version"], "left").select("text", "cover", "row")
     kind = rows.schema["row"].dataType.simpleString()
     return out.mapInArrow(keep_rest, f"row {kind}, n_bytes long, kept binary, removed array<struct<lo: long, hi: long>>")
 

@@ -96,7 +96,7 @@ def removed(df, **options):
 
 @pytest.mark.parametrize("limit", [50_000, 2])
 def test_suffix_dedup_equals_brute_force(docs, texts, limit):
-    assert removed(docs.repartition(5), suffix_limit=limit) == repeats(texts.items())
+    assert removed(docs.repartition(5), split_above=limit) == repeats(texts.items())
 
 
 def test_suffix_dedup_of_tricky_texts(spark):
@@ -106,7 +106,7 @@ def test_suffix_dedup_of_tricky_texts(spark):
     rows = [(k, noise(rng.randrange(200)) + passage[rng.randrange(60) : 330 - rng.randrange(60)] + noise(rng.randrange(200))) for k in range(60)]
     rows += [(100, "ab" * 400), (101, "z" * 1000), (102, "z" * 99), (103, passage * 5), (104, None), (105, ""), (106, passage[:99]), (107, "é" * 300), (108, "漢" * 34)]
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(7)
-    assert removed(df) == repeats(rows) == removed(df, suffix_limit=1)
+    assert removed(df) == repeats(rows) == removed(df, split_above=1)
 
 
 def test_suffix_dedup_handles_long_texts_across_chunks(monkeypatch):
@@ -140,12 +140,49 @@ def test_suffix_dedup_of_odd_rows(odd):
     assert len(done) == len(ODD)
     by = {r.doc_id: r for r in done}
     assert by[1].n_bytes == by[2].n_bytes == 0 and by[1].kept_sha256 == sha(b"")
-    assert by[9].n_removed == 200_000 - 105 - 0 or by[9].n_removed > 199_000
+    want = repeats([(i, t) for i, t in ODD if i is not None])
+    assert all((by[i].n_bytes, by[i].n_removed, by[i].n_spans, by[i].kept_sha256) == (*want[i][:3], sha(want[i][3])) for i in want)
     assert suffix_dedup.repeats_query(empty(odd)).count() == 0
     kept = suffix_dedup.without_repeats(odd)
     assert kept.columns == odd.columns and kept.count() == len(ODD) and kept.where("text is null").count() == 2
 
 
+@given(st.lists(st.binary(min_size=12, max_size=12).map(lambda b: bytes(x & 1 for x in b)), min_size=1, max_size=40), st.integers(0, 4))
+@settings(max_examples=80, deadline=None)
+def test_blind_tries_part_different_strings(strings, depth):
+    text = b"".join(b"\7" * depth + x for x in strings)
+    leaves = suffix_dedup.blind_trie(text, list(range(0, len(text), 12 + depth)), depth, 12 + depth)
+    assert sorted(map(tuple, leaves)) == sorted(tuple(k for k, x in enumerate(strings) if x == y) for y in set(strings))
+
+
+def test_suffix_dedup_of_many_texts_without_an_id(spark):
+    """A thousand rows of null id: they are one document in many versions, and every row meets its own version only."""
+    rng = random.Random(8)
+    shared = "".join(rng.choice("abcdefgh ") for _ in range(150))
+    texts = ["".join(rng.choice("ijklmnop ") for _ in range(60)) + shared for _ in range(1000)]
+    df = spark.createDataFrame([(None, t) for t in texts] + [(3, shared)], "doc_id long, text string")
+    real = suffix_dedup.cut_out
+
+    def counted(length):
+        run = real(length)
+
+        def count(batches):
+            for batch in batches:
+                seen.add(batch.num_rows)
+                yield from run(iter([batch]))
+
+        return count
+
+    seen = spark.sparkContext.accumulator(0)
+    suffix_dedup.cut_out = counted
+    try:
+        got = suffix_dedup.repeats_query(df).collect()
+    finally:
+        suffix_dedup.cut_out = real
+    assert seen.value <= 1001 and len(got) == 1001
+    assert all(r.n_removed == 0 for r in got if r.doc_id is None) and [r.n_removed for r in got if r.doc_id == 3] == [150]
+
+
 def test_repeated_rows_are_one_document(spark):
     text = "the same words again and again " * 8
     df = spark.createDataFrame([(1, text), (1, text), (2, text)], "doc_id long, text string")
