@@ -523,7 +523,7 @@ def test_fingerprints_of_odd_rows(odd):
 
 # --- op8, op9 ----------------------------------------------------------------------------------------------------
 
-URLS = [None, "", "no scheme", "http://", "HTTP://A.Example.ORG/en/12?x", "http://example.org/en/2", "http://xexample.org/es/1", "http://a.com/de/x", "http://com/fr/y", "ftp://net.example/casino", "https://x.net/acasino", "https://free.net/bets", "https://free.net/free", "https://x.net/CASINO#y", "https://u@h.org:80/p#q?r", "https://é.net/pills/cheap", "a://b://c/d"]
+URLS = [None, "", "no scheme", "http://", "HTTP://A.Example.ORG/en/12?x", "http://example.org/en/2", "http://xexample.org/es/1", "http://a.com/de/x", "http://com/fr/y", "ftp://net.example/casino", "https://x.net/acasino", "https://free.net/bets", "https://free.net/free", "https://x.net/CASINO#y", "https://u@h.org:80/p#q?r", "https://é.net/pills/cheap", "a://b://c/d", "https://x.example.net/search?q=porn+xxx", "x.net/CASINO", "https://x.net/a#free-bets", "porn://x.net/", "https://x.net/a?q=vpn&x=proxy", "x.net?u=casino://a"]
 
 
 def test_url_filter_equals_its_sql(spark):
@@ -541,6 +541,23 @@ def test_url_filter_equals_its_sql(spark):
     assert url_filter.judge_urls(empty(df)).count() == 0
 
 
+def test_url_vocabulary_is_a_weighted_table(spark):
+    table = spark.createDataFrame([(" Zebra", 0.4), ("zebra", 0.9), ("stripes", 0.5), ("grass", 0.1), ("", 1.0), (None, 1.0), ("lion", None)], "term string, weight double")
+    words = url_filter.read_vocabulary(table)
+    assert words == {"zebra": 0.9, "stripes": 0.5, "grass": 0.1}
+    with pytest.raises(ValueError, match="more than 2"):
+        url_filter.read_vocabulary(table, most=2)
+    urls = ["http://a.net/zebra", "http://a.net/grass/stripes", "http://a.net/grass", "http://a.net/casino", "http://stripes.net/?grass#x"]
+    df = spark.createDataFrame([*enumerate(urls)], "page_id long, url string")
+    judged = lambda **o: [r.verdict for r in url_filter.judge_urls(df, vocabulary=words, **o).orderBy("page_id").collect()]
+    assert judged(strict_weight=0.9) == ["block", "block", "allow", "allow", "block"] and judged(strict_weight=2.0, soft_limit=3) == ["allow"] * 5
+    assert [r.verdict for r in url_filter.judge_urls(df, vocabulary={}).collect()] == ["allow"] * 5
+    con = duckdb.connect()
+    con.execute("CREATE TABLE pages (page_id BIGINT, url VARCHAR)")
+    con.executemany("INSERT INTO pages VALUES (?, ?)", [*enumerate(urls)])
+    assert [x[4] for x in sorted(con.sql(url_filter.oracle(vocabulary=words, strict_weight=0.9)).fetchall())] == ["block", "block", "allow", "allow", "block"]
+
+
 def test_url_filter_judges_the_whole_url(spark):
     urls = {"https://x.example.net/search?q=porn+xxx": "block", "x.net/CASINO": "block", "https://x.net/a#free-bets": "block", "https://x.net/free?pills": "block", "https://x.net/a?q=free": "allow", "porn://x.net/": "allow", "http://a.org/?q=porn": "allow", "x.net?u=casino://a": "block"}
     df = spark.createDataFrame([*enumerate(urls)], "page_id long, url string")
