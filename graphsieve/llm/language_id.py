@@ -8,9 +8,10 @@ Edge cases. A null text, an empty text and a text without a letter get `und` and
 is null or whose id is null are not learned from. With no training rows at all every text is `und`. Repeated
 rows count as often as they occur. Other columns are ignored. Ties go to the first language by name.
 
-Every word and n-gram of training is known, however rare. The `words` words of the largest share within one
-language are broadcast and scored where the text is; the other words of the texts are joined, each once, with the
-table of all words, and those not in it with the table of all n-grams.
+Every word and n-gram of training is known, however rare. The broadcast model keeps 64-bit hashes in place of words and takes
+at most `held_octets` octets. If it holds all words and n-grams, texts are scored where they are. If not, it holds those of
+the largest share within one language; the other words of the texts are joined, each once, with the table of all words, and
+those not in it with the table of all n-grams. Both ways give the same scores.
 """
 
 from __future__ import annotations
@@ -22,6 +23,7 @@ from functools import reduce
 import numpy as np
 import pyarrow as pa
 import regex
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -84,23 +86,53 @@ def count_grams(flush: int = 150_000) -> Callable:
     return run
 
 
+def hash_of(item: str) -> int:
+    """What xxhash64 gives in SQL."""
+    h = xxhash.xxh64_intdigest(item.encode("utf-8", "surrogatepass"), 42)
+    return h - (1 << 64) if h >> 63 else h
+
+
+class Held:
+    """Sorted hashes of words or n-grams, and for each the log-frequency per language, centred so that an uninformative
+    entry adds nothing."""
+
+    def __init__(self, hashes: np.ndarray, logs: np.ndarray) -> None:
+        order = np.argsort(hashes)
+        self.hashes, self.logs = hashes[order], logs[order]
+
+    def rows(self, hashes: list[int]) -> np.ndarray:
+        """The row of each hash, or -1."""
+        if not len(self.hashes):
+            return np.full(len(hashes), -1)
+        h = np.array(hashes, np.int64)
+        at = np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
+        return np.where(self.hashes[at] == h, at, -1)
+
+
 class Model:
-    """Log-frequencies per language, one row of a matrix for each known word or n-gram, centred so that an
-    uninformative entry adds nothing."""
+    """langs; words and grams that are held; whole: whether these are all of them."""
 
-    def __init__(self, langs: list[str], words: list[str], word_logs: np.ndarray, grams: list[str], gram_logs: np.ndarray) -> None:
-        self.langs, self.words, self.word_logs, self.grams, self.gram_logs = langs, words, word_logs, grams, gram_logs
-        self.gram_rows = {g: k for k, g in enumerate(grams)}
+    def __init__(self, langs: list[str], words: Held, grams: Held, whole: bool = True) -> None:
+        self.langs, self.words, self.grams, self.whole = langs, words, grams, whole
 
     def parts(self) -> tuple:
-        """What is broadcast: two lists of strings and two matrices."""
-        return self.langs, self.words, self.word_logs, self.grams, self.gram_logs
+        """What is broadcast."""
+        return self.langs, self.words.hashes, self.words.logs, self.grams.hashes, self.grams.logs, self.whole
+
+    @classmethod
+    def of(cls, langs: list[str], words: np.ndarray, word_logs: np.ndarray, grams: np.ndarray, gram_logs: np.ndarray, whole: bool) -> Model:
+        return cls(langs, Held(words, word_logs), Held(grams, gram_logs), whole)
+
+    def known(self, word: str) -> np.ndarray | None:
+        k = int(self.words.rows([hash_of(word)])[0])
+        return None if k < 0 else self.words.logs[k]
 
     def unseen(self, word: str) -> np.ndarray:
         for n in range(LONGEST, 0, -1):
-            known = [k for g in grams_of(word, n) if (k := self.gram_rows.get(g)) is not None]
-            if known:
-                return self.gram_logs[known].mean(0)
+            if grams := grams_of(word, n):
+                rows = self.grams.rows([hash_of(g) for g in grams])
+                if (rows >= 0).any():
+                    return self.grams.logs[rows[rows >= 0]].mean(0)
         return np.zeros(len(self.langs), np.float32)
 
 
@@ -114,29 +146,41 @@ def _logs(counts: DataFrame, item: str, totals: dict[str, int], smoothing: float
     return rows.select(item, "share", F.transform("logs", lambda x: (x - mean).cast("float")).alias("logs"))
 
 
-def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int = 60_000, grams: int = 0) -> Model:
+def held_of(table: DataFrame, item: str, langs: int, most: int) -> tuple[Held, bool]:
+    """Up to about `most` entries of the largest share, and whether these are all."""
+    n = table.count()
+    if n > most:
+        least = table.agg(F.percentile_approx("share", 1 - most / n, 10_000)).first()[0]
+        table = table.where(F.col("share") > least)
+    found = table.select(F.xxhash64(item).alias("h"), *(F.get("logs", k).alias(f"s{k}") for k in range(langs))).toArrow()
+    logs = np.stack([found.column(f"s{k}").to_numpy() for k in range(langs)], 1).astype(np.float32)
+    return Held(found.column("h").to_numpy(), logs), n <= most
+
+
+def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", held_octets: int = 96 << 20) -> Model:
     """Learn from every row of docs that has a text and a language.
 
-    The model holds `words` words and `grams` n-grams of each length, and tables of all.
+    The model holds at most held_octets octets of words and n-grams (half each), whatever the input; tables of all stand
+    beside it.
     """
     rows = small_batches(docs).where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
     counted = rows.mapInArrow(count_words(), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
     counted = cut(counted)
     totals = {r.lang: r.n for r in counted.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
     if not totals:
-        return Model([], [], np.zeros((0, 0)), [], np.zeros((0, 0)))
+        nothing = Held(np.empty(0, np.int64), np.zeros((0, 0), np.float32))
+        return Model([], nothing, nothing)
     parts = counted.repartition(partitions(docs.sparkSession)).mapInArrow(count_grams(), "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     parts = cut(parts)
     size = F.length("gram")
     sums = {(r.size, r.lang): r.n for r in parts.groupBy(size.alias("size"), "lang").agg(F.sum("n").alias("n")).collect()}
     levels = [_logs(parts.where(size == n), "gram", {x: sums.get((n, x), 1) for x in totals}) for n in range(1, LONGEST + 1)]
-    known = cut(_logs(counted, "word", totals))
-    logs_of = lambda top: np.array([r.logs for r in top], np.float32).reshape(len(top), len(totals))
-    top = known.orderBy(F.desc("share"), "word").limit(words).collect()
-    short = [r for level in levels for r in level.orderBy(F.desc("share"), "gram").limit(grams).collect()] if grams else []
-    model = Model(sorted(totals), [r.word for r in top], logs_of(top), [r.gram for r in short], logs_of(short))
-    model.word_table = known.select("word", "logs")
-    model.gram_table = reduce(DataFrame.unionByName, levels).select("gram", "logs")
+    word_table, gram_table = _logs(counted, "word", totals), cut(reduce(DataFrame.unionByName, levels))
+    most = max(1, held_octets // (2 * (8 + 4 * len(totals))))
+    words, all_words = held_of(word_table, "word", len(totals), most)
+    grams, all_grams = held_of(gram_table, "gram", len(totals), most)
+    model = Model(sorted(totals), words, grams, all_words and all_grams)
+    model.word_table, model.gram_table = word_table.select("word", "logs"), gram_table.select("gram", "logs")
     return model
 
 
@@ -144,21 +188,16 @@ def score_texts(model: Model, limit: int = 200_000) -> Callable:
     """text -> (lang_pred, score): the posterior share of the best language under equal priors."""
 
     class Rows(dict):
-        """word -> its row in `table`; a missing word's row is computed once and kept while there is room."""
+        """word -> its row in `table`; each word is looked up once and its row kept while there is room."""
 
         def __missing__(self, word: str) -> int:
             k = self[word] = len(self)
-            table[k] = model.unseen(word)
+            known = model.known(word)
+            table[k] = model.unseen(word) if known is None else known
             return k
 
-        def room(self, n: int) -> None:
-            if len(self) + n > len(table):
-                for word in list(self)[len(model.words) :]:
-                    del self[word]
-
-    table = np.zeros((len(model.words) + limit, max(1, len(model.langs))), np.float32)
-    table[: len(model.words)] = model.word_logs if model.words else 0
-    rows = Rows((w, k) for k, w in enumerate(model.words))
+    table = np.zeros((limit, max(1, len(model.langs))), np.float32)
+    rows = Rows()
 
     def score(text: str | None, block: int = 50_000) -> tuple[str, float]:
         letters = WORD.findall(text.lower()) if text else []
@@ -167,7 +206,8 @@ def score_texts(model: Model, limit: int = 200_000) -> Callable:
         total = np.zeros(len(model.langs))
         for k in range(0, len(letters), block):
             part = letters[k : k + block]
-            rows.room(len(part))
+            if len(rows) + len(part) > limit:
+                rows.clear()
             total += table[list(map(rows.__getitem__, part))].sum(0, dtype=np.float64)
         best = int(np.argmax(total))
         return model.langs[best], float(1 / np.exp(total - total[best]).sum())
@@ -181,12 +221,12 @@ def score_texts(model: Model, limit: int = 200_000) -> Callable:
 
 
 def predict(docs: DataFrame, model: Model, *, text: str = "text") -> Column:
-    """A struct column (lang_pred, score) for every row of docs."""
+    """A struct column (lang_pred, score) for every row of docs, from what the model holds."""
     held = docs.sparkSession.sparkContext.broadcast(model.parts())
 
     @F.arrow_udf("lang_pred string, score double")
     def language(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        return score_texts(Model(*held.value))(texts)
+        return score_texts(Model.of(*held.value))(texts)
 
     return language(F.col(text))
 
@@ -195,8 +235,8 @@ def split_words(held: object) -> Callable:
     """(a, b, text) -> for a text with letters a row (a, b, sums of the words held), and one for each other word."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        langs, words, logs, *_ = held.value
-        rows = {w: k for k, w in enumerate(words)}
+        model = Model.of(*held.value)
+        langs = model.langs
         for batch in batches:
             out: list[tuple] = []
             for a, b, text in zip(*(batch.column(c) for c in ("a", "b", "text")), strict=True):
@@ -204,11 +244,12 @@ def split_words(held: object) -> Callable:
                 if not counts:
                     continue
                 key, total = (a.as_py(), b.as_py()), np.zeros(len(langs))
-                if here := [(k, n) for w, n in counts.items() if (k := rows.get(w)) is not None]:
-                    at, n = zip(*here, strict=True)
-                    total += np.array(n, np.float64) @ logs[list(at)]
+                rows = model.words.rows([hash_of(w) for w in counts])
+                n = np.array(list(counts.values()), np.float64)
+                if (rows >= 0).any():
+                    total += n[rows >= 0] @ model.words.logs[rows[rows >= 0]]
                 out.append((*key, None, 1, total.tolist()))
-                out += ((*key, w, n, None) for w, n in counts.items() if w not in rows)
+                out += ((*key, w, times, None) for (w, times), k in zip(counts.items(), rows.tolist(), strict=True) if k < 0)
             cols = list(zip(*out, strict=True)) or [[]] * 5
             kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.list_(pa.float64()))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["a", "b", "word", "n", "logs"])
@@ -227,10 +268,15 @@ def split_grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def with_language(docs: DataFrame, model: Model, *, text: str = "text") -> DataFrame:
     """docs with lang_pred and score, the posterior share of the best language under equal priors.
 
-    A score depends on its text alone, so texts are told apart by 128 bits of hash, and copies are averaged.
+    Where words have to be joined texts are told apart by 128 bits of hash, as a score depends on its text alone, and
+    copies are averaged.
     """
     if not model.langs:
         return docs.withColumn("lang_pred", F.lit(UNKNOWN)).withColumn("score", F.lit(0.0))
+    if model.whole:
+        docs = small_batches(docs)
+        p = predict(docs, model, text=text)
+        return docs.withColumn("_p", p).withColumn("lang_pred", F.col("_p.lang_pred")).withColumn("score", F.col("_p.score")).drop("_p")
     a, b = F.xxhash64(text), F.xxhash64(F.lit(1), text)
     held = docs.sparkSession.sparkContext.broadcast(model.parts())
     split = small_batches(docs).where(F.col(text).isNotNull()).select(a.alias("a"), b.alias("b"), F.col(text).alias("text"))
@@ -267,12 +313,7 @@ def keep_identified(docs: DataFrame, least: float = 0.0) -> DataFrame:
     """Drop documents of no identifiable language: those without a letter, and with `least` > 0 those whose best
     language scores lower (which also hits clean documents of a word or two).
 
-    All columns stay. Trained on all rows of docs that name a language. Without `least` only letters count, so the
-    words and n-grams that the broadcast model leaves out change nothing.
+    All columns stay. Trained on all rows of docs that name a language.
     """
-    if least > 0:
-        named = with_language(docs.select(F.struct("*").alias("row"), F.col("text").alias("text")), train(docs))
-        return named.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least)).select("row.*")
-    model = train(docs, grams=60_000)
-    p = predict(docs, model)
-    return docs.where((p["lang_pred"] != UNKNOWN) & (p["score"] >= least))
+    named = with_language(docs.select(F.struct("*").alias("row"), F.col("text").alias("text")), train(docs))
+    return named.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least)).select("row.*")

@@ -1,9 +1,11 @@
 import html
+import math
 import os
 import random
 import re
 import struct
 import zlib
+from collections import Counter
 
 import duckdb
 import numpy as np
@@ -713,20 +715,65 @@ def test_language_of_odd_rows(spark, odd, docs):
     assert kept.columns == odd.columns and {r.doc_id for r in kept.collect()} == {4, 5, 6, 7, 8, 9, None}
 
 
-def test_every_word_of_training_is_known_however_few_are_broadcast(spark, docs):
-    some = docs.where("doc_id < 300").select("doc_id", "text", "lang")
+def scored_plainly(rows, learned):
+    """{doc_id: (language, score)} for (doc_id, text) rows, learning from (text, lang) ones."""
+    letters = lambda t: language_id.WORD.findall((t or "").lower())
+    counts, sums = Counter((lang, w) for t, lang in learned for w in letters(t)), Counter()
+    grams = Counter()
+    for (lang, w), n in counts.items():
+        sums[lang, 0] += n
+        for size in range(1, 5):
+            for g in language_id.grams_of(w, size):
+                grams[lang, g] += n
+                sums[lang, size] += n
+    langs = sorted({lang for lang, _ in counts})
+
+    def logs(table, item, size):
+        if not any(table[x, item] for x in langs):
+            return None
+        raw = [math.log((table[x, item] + 0.5) / (sums[x, size] + 0.5)) for x in langs]
+        return [v - sum(raw) / len(raw) for v in raw]
+
+    def word(w):
+        if (v := logs(counts, w, 0)) is not None:
+            return v
+        for size in range(4, 0, -1):
+            if found := [v for g in language_id.grams_of(w, size) if (v := logs(grams, g, size)) is not None]:
+                return [sum(c) / len(found) for c in zip(*found)]
+        return [0.0] * len(langs)
+
+    out = {}
+    for i, t in rows:
+        total = [sum(c) for c in zip(*(word(w) for w in letters(t)))]
+        best = max(range(len(total)), key=lambda k: total[k]) if total else None
+        out[i] = ("und", 0.0) if best is None else (langs[best], 1 / sum(math.exp(v - total[best]) for v in total))
+    return out
+
+
+@pytest.mark.parametrize("octets", [96 << 20, 40_000, 300])
+def test_language_scores_equal_brute_force_however_little_is_broadcast(spark, docs, octets):
+    some = docs.where("doc_id < 250").select("doc_id", "text", "lang")
     some = some.unionByName(some.where("doc_id < 3"))
-    model = language_id.train(some.where("doc_id % 4 > 0"), words=100_000, grams=100_000)
-    whole = {r.doc_id: r.p for r in some.select("doc_id", language_id.predict(some, model).alias("p")).collect()}
-    assert 1000 < len(model.words) < 100_000
-    for words in (50, 100_000):
-        got = language_id.with_language(some, language_id.train(some.where("doc_id % 4 > 0"), words=words)).collect()
-        assert len(got) == some.count() and all(r.lang_pred == whole[r.doc_id].lang_pred and abs(r.score - whole[r.doc_id].score) < 1e-3 for r in got)
+    rows = some.collect()
+    want = scored_plainly([(r.doc_id, r.text) for r in rows], [(r.text, r.lang) for r in rows if r.lang and r.doc_id % 4])
+    model = language_id.train(some.where("doc_id % 4 > 0"), held_octets=octets)
+    assert model.whole == (octets > 1 << 20) and len(model.words.hashes) * (8 + 4 * len(model.langs)) <= octets
+    got = language_id.with_language(some, model).collect()
+    assert len(got) == len(rows)
+    assert all(r.lang_pred == want[r.doc_id][0] and abs(r.score - want[r.doc_id][1]) < 1e-3 for r in got)
+
+
+def test_language_of_repeated_rows(spark):
+    df = spark.createDataFrame([(1, "the cat and the dog", "en")] * 3 + [(2, "le chat et le chien", "fr")] * 2 + [(6, "le chien", None), (6, "the dog", None)], "doc_id long, text string, lang string")
+    got = sorted((r.doc_id, r.lang_pred) for r in language_id.with_language(df, language_id.train(df)).collect())
+    assert got == [(1, "en")] * 3 + [(2, "fr")] * 2 + [(6, "en"), (6, "fr")]
 
 
 def test_unseen_words_fall_back_to_their_longest_known_grams():
-    m = language_id.Model(["a", "b"], ["w"], np.zeros((1, 2), np.float32), ["_xy", "xy", "z"], np.array([[1, -1], [9, 9], [-2, 2]], np.float32))
+    held = lambda items, logs: language_id.Held(np.array([language_id.hash_of(x) for x in items], np.int64), np.array(logs, np.float32))
+    m = language_id.Model(["a", "b"], held(["w"], [[3, -3]]), held(["_xy", "xy", "z"], [[1, -1], [9, 9], [-2, 2]]))
     assert m.unseen("xyq").tolist() == [1, -1] and m.unseen("zz").tolist() == [-2, 2] and m.unseen("qqq").tolist() == [0, 0]
+    assert m.known("w").tolist() == [3, -3] and m.known("v") is None
 
 
 # --- the pipeline ------------------------------------------------------------------------------------------------
