@@ -17,7 +17,7 @@ scattered places and in one place, and is returned with every find. A class that
 walks is searched without hashing: all its windows are verified.
 
 Before a window is embedded its words are counted: a stretch that holds an item of n words with d edits has at least
-n - d words of the items among n + d. Nothing that a verification could pass is lost by this.
+n - d words of the class's items among n + d. Nothing that a verification could pass is lost by this.
 
 Items of fewer words than allow an edit (under five, at similarity 0.8) have to occur as they are, and are looked up by a hash
 of all their words.
@@ -138,6 +138,8 @@ class SizeClass:
         """Hash tables, and for each step of each walk the words that a piece has there; built where they are used."""
         self.keys, self.read = [], []
         own, begin = self.laid_out()
+        self.member = np.zeros(self.vocabulary + 1, bool)
+        self.member[np.concatenate(self.words)] = True
         for walk in range(0 if self.exact else self.walks):
             bits = walk_bits(walk, self.vocabulary)
             steps = take_walk(own, bits[own], begin, self.steps)
@@ -158,9 +160,10 @@ class SizeClass:
             h = scramble(h, steps[step, at])
         return h
 
-    def windows(self, known: np.ndarray, n: int) -> np.ndarray:
-        """The starts, of the first n words, whose words could hold a piece. known: running counts of the items' words."""
+    def windows(self, words: np.ndarray, n: int) -> np.ndarray:
+        """The starts, of the first n words, whose words could hold a piece: enough of them are words of the class."""
         ok = np.zeros(n, bool)
+        known = np.concatenate([np.zeros(1, np.int32), np.cumsum(self.member[words], dtype=np.int32)])
         for size, d in self.needs:
             ok |= known[size + d : size + d + n] - known[:n] >= size - d
         return np.flatnonzero(ok)
@@ -247,10 +250,9 @@ class Index:
         for lo in range(0, len(whole) - len(gap) if self.classes else 0, block):
             n = min(block, len(whole) - len(gap) - lo)
             words = whole[lo : lo + n + len(gap)]
-            known = np.concatenate([np.zeros(1, np.int32), np.cumsum(words > 0, dtype=np.int32)])
             bits: list[np.ndarray] = []
             for group in self.classes:
-                starts = group.windows(known, n)
+                starts = group.windows(words, n)
                 if not len(starts):
                     continue
                 bits = bits or [b[words] for b in self.bits]
