@@ -74,16 +74,18 @@ def type_of(df: DataFrame, column: str) -> str:
     return df.schema[column].dataType.simpleString()
 
 
-def ordered_buckets(df: DataFrame, key: str, octets_each: int, size: Column | None = None, most: int = 200_000) -> tuple[list, list]:
+def ordered_buckets(df: DataFrame, key: str, octets_each: int, size: Column | None = None, most: int = 100_000) -> tuple[list, list]:
     """Cut the order of a key without nulls into buckets of about octets_each octets, size being a row's octets.
 
     Returns the sorted start keys, and for each bucket that has rows (bucket, first key, last key), in order. The
-    driver sees one key for each bucket, picked by hash, as it does the bounds of Spark's own range partitioning.
-    Beyond `most` of them buckets grow instead (100 TB of text: half a GB each). Only rows of one key stay together.
+    driver sees four keys for each bucket, picked by hash, of which every fourth starts one: so buckets are of even size,
+    as with Spark's own range partitioning, whose bounds the driver holds too. Beyond `most` buckets they grow instead
+    (100 TB of text: a GB each). Only rows of one key stay together.
     """
     n, octets = df.agg(F.count("*"), F.sum(F.lit(1) if size is None else size)).first()
     one_in = max(1, -(-n * octets_each // max(1, octets or 0)), -(-n // most))
-    starts = sorted(r[0] for r in df.where(F.pmod(F.xxhash64(key), F.lit(one_in)) == 0).select(key).distinct().collect()) if one_in < n else []
+    picked = F.pmod(F.xxhash64(key), F.lit(max(1, one_in // 4))) == 0
+    starts = sorted(r[0] for r in df.where(picked).select(key).distinct().collect())[:: 4 if one_in >= 4 else one_in] if one_in < n else []
     ends = df.groupBy(bucket_of(F.col(key), starts, type_of(df, key)).alias("b")).agg(F.min(key).alias("lo"), F.max(key).alias("hi")).collect()
     return starts, sorted((r.b, r.lo, r.hi) for r in ends)
 

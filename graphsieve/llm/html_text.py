@@ -283,7 +283,7 @@ def with_partners(read: DataFrame, slim: DataFrame) -> DataFrame:
     return dealt.where("guest = 0")
 
 
-def main_text(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", page: str = "html", copy: float = 0.8, octets_each: int = 8 << 20) -> DataFrame:
+def main_text(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", page: str = "html", copy: float = 0.8, octets_each: int = 4 << 20) -> DataFrame:
     """For every row of pages page_id, url, text; n_lines of the page, n_shared that differencing deleted, and n_marked
     that markup deleted of those left."""
     host, path = split_url(F.col(url))

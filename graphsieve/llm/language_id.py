@@ -278,6 +278,7 @@ def with_language(docs: DataFrame, model: Model, *, text: str = "text") -> DataF
         p = predict(docs, model, text=text)
         return docs.withColumn("_p", p).withColumn("lang_pred", F.col("_p.lang_pred")).withColumn("score", F.col("_p.score")).drop("_p")
     a, b = F.xxhash64(text), F.xxhash64(F.lit(1), text)
+    docs = docs.withColumn("_a", a).withColumn("_b", b)  # keys of their own, so that a text that is not asked for stays behind
     held = docs.sparkSession.sparkContext.broadcast(model.parts())
     split = small_batches(docs).where(F.col(text).isNotNull()).select(a.alias("a"), b.alias("b"), F.col(text).alias("text"))
     split = cut(split.mapInArrow(split_words(held), "a long, b long, word string, n long, logs array<double>"))
@@ -294,11 +295,11 @@ def with_language(docs: DataFrame, model: Model, *, text: str = "text") -> DataF
     sums = sums.groupBy("a", "b").agg(F.array(*(F.sum(f"s{k}") / F.sum("copies") for k in each)).alias("s"))
     best = F.array_max("s")
     found = sums.select(
-        F.col("a").alias("_a"), F.col("b").alias("_b"),
+        F.col("a").alias("_a2"), F.col("b").alias("_b2"),
         F.get(F.lit(model.langs), F.array_position("s", best).cast("int") - 1).alias("lang_pred"),
         (1 / F.aggregate("s", F.lit(0.0), lambda t, x: t + F.exp(x - F.array_max("s")))).alias("score"),
     )
-    out = docs.join(found, (a == F.col("_a")) & (b == F.col("_b")), "left").drop("_a", "_b")
+    out = docs.join(found, (F.col("_a") == F.col("_a2")) & (F.col("_b") == F.col("_b2")), "left").drop("_a", "_b", "_a2", "_b2")
     return out.na.fill({"lang_pred": UNKNOWN, "score": 0.0})
 
 

@@ -18,7 +18,8 @@ leaf with several members all but the first repeat.
 Occurrences of one anchor number as many as there are documents, so nothing gathers an anchor in one task:
 anchors are dealt out by ranges of (anchor, class), whose edges count as shared; classes are thinned inside
 each batch before they move; and an anchor with more than `split_above` classes sends its suffixes one by one, dealt out by
-their own bytes, with equal ones of a batch put together first. All are sorted in the same way.
+their own bytes, with equal ones of a task put together first. All are sorted in the same way. By default an anchor is
+split from a thousandth of all classes on, which is what makes a task stand out, or from 50,000, what a task should hold.
 
 Edge cases. A null text is empty; a text shorter than `length` keeps all its bytes. Rows with one id and the
 same text are one document: both keep what the one keeps. Rows with one id and different texts are compared by
@@ -424,14 +425,16 @@ def pieces_of(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(cols[k], t) for k, t in enumerate((*[pa.int64()] * 4, pa.binary()))], ["part", "doc", "version", "start", "bytes"])
 
 
-def split_up(length: int):
-    """PIECES of over-full anchors -> pieces of one suffix each, whose part is told by its bytes. Of a batch's equal
-    suffixes only the first goes on as a piece; the others come out as covers: no bytes, and part is where they end."""
+def split_up(length: int, most: int = 100_000):
+    """PIECES of over-full anchors -> pieces of one suffix each, whose part is told by its bytes. Of equal suffixes (among
+    `most` different ones at a time) only the first goes on as a piece; the others come out as covers: no bytes, and part is
+    where they end."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        first: dict[bytes, tuple[int, int, int]] = {}
+        name = lambda suffix: xxhash.xxh64_intdigest(suffix) - (1 << 63)
         for batch in batches:
-            first: dict[bytes, tuple[int, int, int]] = {}
-            covers: list[tuple] = []
+            out: list[tuple] = []
             for doc, version, start, piece in zip(*(batch.column(c).to_pylist() for c in ("doc", "version", "start", "bytes")), strict=True):
                 for k in range(len(piece) - length + 1):
                     me, suffix = (doc, start + k, version), piece[k : k + length]
@@ -439,10 +442,14 @@ def split_up(length: int):
                     if before[:2] > me[:2]:
                         first[suffix], before, me = me, me, before
                     if before[:2] != me[:2]:
-                        covers.append((me[1] + length, me[0], me[2], me[1], None))
+                        out.append((me[1] + length, me[0], me[2], me[1], None))
                     elif before != me:  # another text under the same id; it needs its own verdict
-                        covers.append((xxhash.xxh64_intdigest(suffix) - (1 << 63), me[0], me[2], me[1], suffix))
-            yield pieces_of(covers + [(xxhash.xxh64_intdigest(x) - (1 << 63), doc, version, start, x) for x, (doc, start, version) in first.items()])
+                        out.append((name(suffix), me[0], me[2], me[1], suffix))
+            if len(first) > most:
+                out += [(name(x), doc, version, start, x) for x, (doc, start, version) in first.items()]
+                first.clear()
+            yield pieces_of(out)
+        yield pieces_of([(name(x), doc, version, start, x) for x, (doc, start, version) in first.items()])
 
     return run
 
@@ -471,7 +478,7 @@ def keep_rest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         )
 
 
-def repeated_spans(rows: DataFrame, by_doc: DataFrame, *, length: int, split_above: int) -> DataFrame:
+def repeated_spans(rows: DataFrame, by_doc: DataFrame, *, length: int, split_above: int | None) -> DataFrame:
     """COVER rows for (doc, version, text); by_doc: the same rows dealt out by doc and version."""
     spark = rows.sparkSession
     parts = max(partitions(spark), -(-text_octets(rows, "text") // (64 << 20)))
@@ -481,7 +488,8 @@ def repeated_spans(rows: DataFrame, by_doc: DataFrame, *, length: int, split_abo
     asks = judged.where("lo < 0").groupBy("doc", "version").agg(F.collect_list(F.struct("lo", "hi")).alias("asks"))
     pieces = by_doc.join(asks, ["doc", "version"]).select("doc", "text", "version", "asks")
     pieces = cut(pieces.mapInArrow(cut_out(length), PIECES))
-    full = cut(pieces.groupBy("part").count().where(F.col("count") > split_above).select("part"))
+    limit = min(pieces.count() // 1000, 50_000) if split_above is None else split_above
+    full = cut(pieces.groupBy("part").count().where(F.col("count") > limit).select("part"))
     covers = judged.where("lo >= 0")
     if not full.isEmpty():
         split = cut(pieces.join(full, "part", "left_semi").mapInArrow(split_up(length), PIECES))
@@ -490,7 +498,7 @@ def repeated_spans(rows: DataFrame, by_doc: DataFrame, *, length: int, split_abo
     return covers.unionByName(pieces.repartition("part").sortWithinPartitions("part").mapInArrow(sort_suffixes(length), COVER))
 
 
-def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", length: int = 100, split_above: int = 256, carry: list[str] | None = None) -> DataFrame:
+def remove_repeats(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", length: int = 100, split_above: int | None = None, carry: list[str] | None = None) -> DataFrame:
     """(row struct, n_bytes, kept binary, removed array<struct<lo, hi>>) for every row of docs.
 
     row holds the columns named in carry, by default the id alone.
