@@ -11,7 +11,7 @@ from ..plans.pattern import Pattern
 from ..sources.graphs import LabeledGraph
 from .engine import nothing, prepare
 from .index import NeighbourhoodIndex
-from .matching import edge_table, extend_matches, join_chain, keep_near_graphs, m, mapping_columns, presence, reduced_edges
+from .matching import edge_table, extend_matches, join_chain, keep_near_graphs, m, mapping_columns, mask_type, mask_value, presence, reduced_edges, union_of
 from .results import MatchResult
 
 
@@ -24,9 +24,9 @@ def label_candidates(graph: LabeledGraph, p: Pattern) -> DataFrame:
 def union_of_masks(found: list[tuple[int, DataFrame]], p: Pattern, like: DataFrame) -> DataFrame:
     out = None
     for mask, rows in found:
-        part = rows.select(*mapping_columns(p), F.lit(mask).cast("long").alias("present"))
+        part = rows.select(*mapping_columns(p), F.lit(mask_value(p, mask)).cast(mask_type(p)).alias("present"))
         out = part if out is None else out.unionByName(part)
-    return nothing(p, like) if out is None else out.groupBy(*mapping_columns(p)).agg(F.bit_or("present").alias("present"))
+    return nothing(p, like) if out is None else out.groupBy(*mapping_columns(p)).agg(union_of(p, "present").alias("present"))
 
 
 def naive(graph: LabeledGraph, p: Pattern, theta: int) -> MatchResult:
@@ -103,7 +103,7 @@ def levelwise(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta:
                 rows = extend_matches(matched[y], have.red, p, [(x ^ y).bit_length() - 1])
             else:
                 rows = join_chain(have.red, p, x, have.rank, cands=have.cands)
-            plans.append((x, rows.select(*mapping_columns(p), F.lit(x).cast("long").alias("gid"))))
+            plans.append((x, rows.select(*mapping_columns(p), F.lit(len(plans)).alias("gid"), F.lit(mask_value(p, x)).cast(mask_type(p)).alias("present"))))
         stats["evaluated"] += len(plans)
         stats["levels"].append(len(plans))
         if not plans:
@@ -113,14 +113,15 @@ def levelwise(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta:
             whole = whole.unionByName(rows)
         whole = cut(whole)
         levels.append(whole)
-        alive = {r.gid for r in whole.select("gid").distinct().collect()}
-        matched = {x: whole.where(F.col("gid") == x).drop("gid") for x in alive}
+        seen = {r.gid for r in whole.select("gid").distinct().collect()}
+        matched = {x: whole.where(F.col("gid") == k).drop("gid", "present") for k, (x, _) in enumerate(plans) if k in seen}
+        alive = set(matched)
         if not alive:
             break
     out = levels[0]
     for whole in levels[1:]:
         out = out.unionByName(whole)
-    return MatchResult(p, theta, out.groupBy(*mapping_columns(p)).agg(F.bit_or("gid").alias("present")), stats)
+    return MatchResult(p, theta, out.groupBy(*mapping_columns(p)).agg(union_of(p, "present").alias("present")), stats)
 
 
 def heuristic(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta: int, *, rho: float = 0.25, seeds: int = 20) -> MatchResult:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.pattern import Pattern
@@ -17,6 +17,48 @@ def mapping_columns(p: Pattern) -> list[str]:
     return [m(v) for v in range(p.n)]
 
 
+# Sets of query edges in columns: one long, or for more than 63 edges an array of longs with 63 edges each.
+WORD = 63
+
+
+def words_of(p: Pattern, mask: int) -> list[int]:
+    return [mask >> k & ((1 << WORD) - 1) for k in range(0, max(1, p.z), WORD)]
+
+
+def mask_type(p: Pattern) -> str:
+    return "bigint" if p.z <= WORD else "array<bigint>"
+
+
+def mask_value(p: Pattern, mask: int) -> int | list[int]:
+    """What a column of this type holds for a set of edges."""
+    words = words_of(p, mask)
+    return words[0] if p.z <= WORD else words
+
+
+def mask_of_value(value: int | list[int]) -> int:
+    return value if isinstance(value, int) else sum(w << (WORD * k) for k, w in enumerate(value))
+
+
+def word(p: Pattern, present: Column, k: int) -> Column:
+    return present if p.z <= WORD else F.get(present, k)
+
+
+def has_edge(p: Pattern, present: Column, e: int) -> Column:
+    return word(p, present, e // WORD).bitwiseAND(F.lit(1 << e % WORD)) != 0
+
+
+def held_edges(p: Pattern, present: Column) -> Column:
+    """How many edges a set has."""
+    return sum((F.bit_count(word(p, present, k)) for k in range(1, len(words_of(p, 0)))), F.bit_count(word(p, present, 0)))
+
+
+def union_of(p: Pattern, present: str) -> Column:
+    """Aggregate: the union of sets."""
+    if p.z <= WORD:
+        return F.bit_or(present)
+    return F.array(*(F.bit_or(F.get(present, k)) for k in range(len(words_of(p, 0)))))
+
+
 def reduced_edges(graph: LabeledGraph, cands: DataFrame, p: Pattern) -> DataFrame:
     """(eid, s, d): for each query edge (a, b) the graph edges whose ends are candidates of a and b.
 
@@ -45,19 +87,15 @@ def distinct_from(p: Pattern, v: int, bound: list[int]) -> object:
     return ok
 
 
-def join_chain(red: DataFrame, p: Pattern, mask: int, rank: list[int], start: DataFrame | None = None, prime: int | None = None, cands: DataFrame | None = None) -> DataFrame:
-    """All injective matches of the edges of mask, over the vertices that these touch.
+def chain_text(p: Pattern, mask: int, rank: list[int], prime: int | None = None, start: str = "{start}") -> tuple[str, dict[int, str], list[str]]:
+    """FROM text of all injective matches of the edges of mask, the column of each vertex, and further conditions.
 
     Each step takes the lowest-ranked edge that reaches a new vertex; edges between bound vertices close at once as
-    semi-joins. With start, a one-column table (id) of images, the chain begins at vertex prime. The chain is one
-    SQL text, so that it is analysed once and not join by join.
+    semi-joins. With prime, the chain begins at that vertex, with the ids of start. It is one SQL text, so that it is
+    analysed once and not join by join.
     """
     left = sorted((e for e in range(p.z) if mask >> e & 1), key=lambda e: rank[e])
-    spark = red.sparkSession
-    if not left:
-        only = 0 if prime is None else prime
-        return (start if start is not None else cands.where(F.col("qv") == only).select("id")).select(F.col("id").alias(m(only)))
-    if start is None:
+    if prime is None:
         e = left.pop(0)
         a, b, _ = p.edges[e]
         at = {a: f"e{e}.s", b: f"e{e}.d"}
@@ -65,7 +103,8 @@ def join_chain(red: DataFrame, p: Pattern, mask: int, rank: list[int], start: Da
         if p.labels[a] == p.labels[b]:
             ok.append(f"e{e}.s <> e{e}.d")
     else:
-        at, text, ok = {prime: "st.id"}, "{start} st", []
+        at, text, ok = {prime: "st.id"}, f"{start} st", []
+        left.sort(key=lambda c: (not (p.edges[c][0] in at and p.edges[c][1] in at), rank[c]))
     while left:
         e = next(e for e in left if p.edges[e][0] in at or p.edges[e][1] in at)
         left.remove(e)
@@ -78,10 +117,44 @@ def join_chain(red: DataFrame, p: Pattern, mask: int, rank: list[int], start: Da
         text += f" JOIN {{red}} e{e} ON e{e}.eid = {e} AND e{e}.{here} = {at[old]}{apart}"
         at[new] = f"e{e}.{there}"
         left.sort(key=lambda c: (not (p.edges[c][0] in at and p.edges[c][1] in at), rank[c]))
+    return text, at, ok
+
+
+def join_chain(red: DataFrame, p: Pattern, mask: int, rank: list[int], start: DataFrame | None = None, prime: int | None = None, cands: DataFrame | None = None) -> DataFrame:
+    """All injective matches of the edges of mask, over the vertices that these touch; see chain_text. start: a one-column
+    table (id) of images of vertex prime."""
+    if not mask:
+        only = 0 if prime is None else prime
+        return (start if start is not None else cands.where(F.col("qv") == only).select("id")).select(F.col("id").alias(m(only)))
+    text, at, ok = chain_text(p, mask, rank, prime if start is not None else None)
     cols = ", ".join(f"{at[v]} AS {m(v)}" for v in sorted(at))
     where = f" WHERE {' AND '.join(ok)}" if ok else ""
     tables = {"red": red} | ({"start": start} if start is not None else {})
-    return spark.sql(f"SELECT {cols} FROM {text}{where}", **tables)
+    return red.sparkSession.sql(f"SELECT {cols} FROM {text}{where}", **tables)
+
+
+def presence_text(p: Pattern, known: int, at: dict[int, str]) -> tuple[str, str]:
+    """Joins that look up the edges not known to exist, and the set of all that do."""
+    rest = [e for e in range(p.z) if not known >> e & 1]
+    joins = "".join(f" LEFT JOIN {{red}} x{e} ON x{e}.eid = {e} AND x{e}.s = {at[p.edges[e][0]]} AND x{e}.d = {at[p.edges[e][1]]}" for e in rest)
+    words = [" | ".join([f"{w}L", *(f"IF(x{e}.eid IS NULL, 0L, {1 << e % WORD}L)" for e in rest if e // WORD == k)]) for k, w in enumerate(words_of(p, known))]
+    return joins, words[0] if p.z <= WORD else f"array({', '.join(words)})"
+
+
+def tree_text(p: Pattern, tree: int, theta: int, rank: list[int], prime: int | None = None, start: str = "{start}") -> str:
+    """SELECT of m0.. and present: the matches of a spanning tree under which at most theta query edges are absent.
+
+    A tree's edges are known to exist, so only the others are looked up; what contains the tree is connected, so the
+    number of edges decides.
+    """
+    text, at, ok = chain_text(p, tree, rank, prime, start)
+    joins, present = presence_text(p, tree, at)
+    cols = ", ".join(f"{at[v]} AS {m(v)}" for v in range(p.n))
+    where = f" WHERE {' AND '.join(ok)}" if ok else ""
+    found = f"SELECT {cols}, {present} AS present FROM {text}{joins}{where}"
+    least = p.z - p.effective_theta(theta)
+    held = "bit_count(present)" if p.z <= WORD else " + ".join(f"bit_count(present[{k}])" for k in range(len(words_of(p, 0))))
+    return found if least <= tree.bit_count() else f"SELECT * FROM ({found}) WHERE {held} >= {least}"
 
 
 class TreeMatcher:
@@ -115,13 +188,13 @@ class TreeMatcher:
         return self.images(tree, self.prime)
 
     def match_all(self, trees: list[int]) -> DataFrame:
-        """(tree, id) for several trees in one plan; parts that trees share run once."""
+        """(number of the tree, id) for several trees in one plan; parts that trees share run once."""
         if self.how == "reduce":
-            text = " UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS tree, id FROM ({self.images_sql(t, self.prime)})" for t in trees)
+            text = " UNION ALL ".join(f"SELECT {k} AS tree, id FROM ({self.images_sql(t, self.prime)})" for k, t in enumerate(trees))
             return self.red.sparkSession.sql(text, red=self.red, cands=self.cands)
         out = None
-        for t in trees:
-            part = self.match(t).select(F.lit(t).cast("long").alias("tree"), "id")
+        for k, t in enumerate(trees):
+            part = self.match(t).select(F.lit(k).alias("tree"), "id")
             out = part if out is None else out.unionByName(part)
         return out
 
@@ -154,25 +227,19 @@ def extend_matches(matches: DataFrame, red: DataFrame, p: Pattern, new: list[int
     return matches
 
 
-def presence(mappings: DataFrame, red: DataFrame, p: Pattern, tags: list[str] | None = None) -> DataFrame:
-    """(m0.., tags, present): which query edges exist under each mapping. Equal mappings of equal tags become one.
-
-    Every mapping asks for all its edges in one join and is put together again by one aggregation.
-    """
-    cols = [*mapping_columns(p), *(tags or [])]
-    asks = F.array(*(F.struct(F.lit(e).alias("eid"), F.col(m(a)).alias("s"), F.col(m(b)).alias("d")) for e, (a, b, _) in enumerate(p.edges)))
-    rows = mappings.select(*cols, F.explode(asks).alias("q")).select(*cols, "q.eid", "q.s", "q.d")
-    held = rows.join(red, ["eid", "s", "d"], "left_semi")
-    return held.groupBy(*cols).agg(F.bit_or(F.expr("shiftleft(1L, eid)")).alias("present"))
+def presence(mappings: DataFrame, red: DataFrame, p: Pattern) -> DataFrame:
+    """The mappings (m0..) with present: which query edges exist under each of them."""
+    joins, present = presence_text(p, 0, {v: f"r.{m(v)}" for v in range(p.n)})
+    return red.sparkSession.sql(f"SELECT r.*, {present} AS present FROM {{rows}} r{joins}", rows=mappings, red=red)
 
 
 def with_distance(found: DataFrame, p: Pattern) -> DataFrame:
     """Add distance: the number of query edges that are absent."""
-    return found.withColumn("distance", (F.lit(p.z) - F.bit_count("present")).cast("int"))
+    return found.withColumn("distance", (F.lit(p.z) - held_edges(p, F.col("present"))).cast("int"))
 
 
 def keep_near_graphs(found: DataFrame, p: Pattern, theta: int, connected: bool = True) -> DataFrame:
     """Keep mappings whose present edges form a near graph. The near graphs are few and are broadcast."""
     spark = found.sparkSession
-    masks = spark.createDataFrame([(x,) for x in p.near_graphs(theta, connected)], "present long")
+    masks = spark.createDataFrame([(mask_value(p, x),) for x in p.near_graphs(theta, connected)], f"present {mask_type(p)}")
     return found.join(F.broadcast(masks), "present", "left_semi").select(*found.columns)

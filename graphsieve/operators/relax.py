@@ -9,7 +9,7 @@ from ..lineage import cut
 from ..plans.pattern import Pattern
 from ..sources.graphs import LabeledGraph
 from .baselines import label_candidates
-from .matching import distinct_from, join_chain, keep_near_graphs, m, mapping_columns, presence, reduced_edges
+from .matching import distinct_from, has_edge, join_chain, keep_near_graphs, m, mapping_columns, presence, reduced_edges
 from .results import MatchResult
 
 
@@ -49,9 +49,7 @@ def match_disconnected(graph: LabeledGraph, p: Pattern, theta: int, *, most_rows
             bound += sorted(part)
         rows = rows.select(*mapping_columns(p))
         out = rows if out is None else out.unionByName(rows)
-    cols = mapping_columns(p)
-    held = presence(out, red, p)
-    whole = out.distinct().join(held, cols, "left").select(*cols, F.coalesce("present", F.lit(0)).cast("long").alias("present"))
+    whole = presence(out.distinct(), red, p)
     return MatchResult(p, theta, keep_near_graphs(whole, p, theta, connected=False), {"connected": False})
 
 
@@ -81,6 +79,6 @@ def within_weight(graph: LabeledGraph, r: MatchResult, weights: dict[int, float]
     p = r.pattern
     cols = mapping_columns(p)
     asks = F.array(*(F.struct(F.lit(e).alias("eid"), F.lit(float(weights[e])).alias("want"), F.least(m(a), m(b)).alias("src"), F.greatest(m(a), m(b)).alias("dst")) for e, (a, b, _) in enumerate(p.edges)))
-    rows = r.mappings.select(*cols, "present", "distance", F.explode(asks).alias("q")).where(F.expr("present & shiftleft(1L, q.eid)") != 0).select(*cols, "present", "distance", "q.*")
+    rows = r.mappings.select(*cols, "present", "distance", F.explode(F.filter(F.array(*(F.when(has_edge(p, F.col("present"), e), F.get(asks, e)) for e in range(p.z))), lambda x: x.isNotNull())).alias("q")).select(*cols, "present", "distance", "q.*")
     off = rows.join(graph.edges.select("src", "dst", "weight"), ["src", "dst"]).where(F.abs(F.col("weight") - F.col("want")) > tolerance)
     return r.mappings.join(off.select(*cols).distinct(), cols, "left_anti")

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.pattern import Pattern
-from .matching import m, mapping_columns, with_distance
+from .matching import has_edge, m, mapping_columns, mask_type, mask_value, with_distance
 
 
 @dataclass
@@ -30,10 +30,10 @@ class MatchResult:
     def pairs(self) -> DataFrame:
         """near_graph, m0..: every connected near graph with each of its mappings."""
         p = self.pattern
-        masks = [(",".join(str(e) for e in range(p.z) if x >> e & 1), x) for x in p.near_graphs(self.theta)]
-        names = self.found.sparkSession.createDataFrame(masks, "near_graph string, mask long")
-        both = self.found.join(F.broadcast(names), F.col("present").bitwiseAND(F.col("mask")) == F.col("mask"))
-        return both.select("near_graph", *mapping_columns(p))
+        masks = list(p.near_graphs(self.theta))
+        rows = [(mask_value(p, y), ",".join(str(e) for e in range(p.z) if x >> e & 1)) for y in masks for x in masks if x & y == x]
+        names = self.found.sparkSession.createDataFrame(rows, f"present {mask_type(p)}, near_graph string")
+        return self.found.join(F.broadcast(names), "present").select("near_graph", *mapping_columns(p))
 
     @property
     def occurrences(self) -> DataFrame:
@@ -45,7 +45,7 @@ class MatchResult:
             x, y = F.col(m(a)), F.col(m(b))
             if not p.directed:
                 x, y = F.least(x, y), F.greatest(x, y)
-            return F.when(F.col("present").bitwiseAND(F.lit(1 << e)) != 0, F.concat_ws("-", x.cast("string"), y.cast("string")))
+            return F.when(has_edge(p, F.col("present"), e), F.concat_ws("-", x.cast("string"), y.cast("string")))
 
         edges = F.array_join(F.array_sort(F.filter(F.array(*map(name, range(p.z))), lambda x: x.isNotNull())), ",")
         return self.mappings.withColumn("edges", edges).groupBy("edges").agg(F.min("distance").alias("distance"))
@@ -60,7 +60,7 @@ class MatchResult:
 def missing_edges(r: MatchResult) -> DataFrame:
     """m0.., eid, a, b, src, dst: the query edges that each match lacks, as pairs of graph vertices."""
     p = r.pattern
-    rows = F.array(*(F.when(F.col("present").bitwiseAND(F.lit(1 << e)) == 0, F.struct(F.lit(e).alias("eid"), F.lit(a).alias("a"), F.lit(b).alias("b"), F.col(m(a)).alias("src"), F.col(m(b)).alias("dst"))) for e, (a, b, _) in enumerate(p.edges)))
+    rows = F.array(*(F.when(~has_edge(p, F.col("present"), e), F.struct(F.lit(e).alias("eid"), F.lit(a).alias("a"), F.lit(b).alias("b"), F.col(m(a)).alias("src"), F.col(m(b)).alias("dst"))) for e, (a, b, _) in enumerate(p.edges)))
     return r.found.select(*mapping_columns(p), F.explode(F.filter(rows, lambda x: x.isNotNull())).alias("x")).select(*mapping_columns(p), "x.*")
 
 

@@ -1,7 +1,7 @@
 """Query graphs: small labelled graphs that live on the driver.
 
-Sets of query edges are bit masks (bit e for edge e), so a near graph is one integer. A pattern has at most 63
-edges and at most a few dozen vertices.
+Sets of query edges are bit masks (bit e for edge e), so a near graph is one integer. A pattern has at most a few dozen
+vertices.
 """
 
 from __future__ import annotations
@@ -35,8 +35,6 @@ class Pattern:
             if key in seen:
                 raise ValueError(f"edge ({a}, {b}) occurs twice")
             seen.add(key)
-        if self.z > 63:
-            raise ValueError("a pattern has at most 63 edges")
 
     @classmethod
     def of(cls, labels: list[str] | tuple[str, ...], pairs: list[tuple[int, int]], elabels: list[str] | None = None, directed: bool = False) -> Pattern:

@@ -22,14 +22,17 @@ class LabeledGraph:
 
     @classmethod
     def of(cls, vertices: DataFrame, edges: DataFrame, directed: bool = False) -> LabeledGraph:
-        """Bring tables into form: canonical direction, no self-loops, no repeated edges."""
+        """Bring tables into form: canonical direction, no self-loops, no repeated edges. Edges between the same vertices
+        with different labels are different edges; of several weights of one edge the smallest stays."""
         if "elabel" not in edges.columns:
             edges = edges.withColumn("elabel", F.lit(None).cast("string"))
         extra = ["weight"] if "weight" in edges.columns else []
         ends = edges.where("src != dst")
         if not directed:
             ends = ends.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), "elabel", *extra)
-        return cls(vertices.select("id", "label"), ends.dropDuplicates(["src", "dst"]), directed)
+        least = [F.min(c).alias(c) for c in extra]
+        rows = ends.groupBy("src", "dst", "elabel").agg(*least) if least else ends.select("src", "dst", "elabel").distinct()
+        return cls(vertices.select("id", "label"), rows, directed)
 
     @cached_property
     def both_ways(self) -> DataFrame:

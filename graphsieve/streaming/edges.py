@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..lineage import cut
 from ..operators.index import NeighbourhoodIndex, build_index
+from ..operators.matching import has_edge
 from ..plans.pattern import Pattern
 from ..sources.graphs import EDGE_DDL, LabeledGraph
 
@@ -91,6 +92,6 @@ def maintain(stream: DataFrame, state: dict[str, object], checkpoint: str, after
 def standing_matches(found: DataFrame, p: Pattern, new: DataFrame) -> DataFrame:
     """Of the matches found on the grown graph, those that use one of the new edges."""
     ends = new.select(F.least("src", "dst").alias("s"), F.greatest("src", "dst").alias("d")).distinct()
-    edges = F.array(*(F.when(F.col("present").bitwiseAND(F.lit(1 << e)) != 0, F.struct(F.least(f"m{a}", f"m{b}").alias("s"), F.greatest(f"m{a}", f"m{b}").alias("d"))) for e, (a, b, _) in enumerate(p.edges)))
+    edges = F.array(*(F.when(has_edge(p, F.col("present"), e), F.struct(F.least(f"m{a}", f"m{b}").alias("s"), F.greatest(f"m{a}", f"m{b}").alias("d"))) for e, (a, b, _) in enumerate(p.edges)))
     used = found.withColumn("q", F.explode(F.filter(edges, lambda x: x.isNotNull()))).withColumn("s", F.col("q.s")).withColumn("d", F.col("q.d"))
     return used.join(ends, ["s", "d"], "left_semi").select(*found.columns).distinct()

@@ -68,7 +68,7 @@ def sample_query(graph: LabeledGraph, n: int, degree: float | None = None, extra
             if not loose:
                 break
             pairs.pop(rng.choice(loose))
-        while len(pairs) < want and free and len(pairs) < 63:
+        while len(pairs) < want and free:
             pairs.append(free.pop())
     pairs += [free.pop() for _ in range(min(extra_absent, len(free)))]
     return Pattern.of([labels[v] for v in chosen], pairs), tuple(chosen)
