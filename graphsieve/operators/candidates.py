@@ -15,12 +15,7 @@ def profile_table(index: NeighbourhoodIndex, patterns: dict[int, Pattern], theta
     spark = index.rows.sparkSession
     rows = []
     for qid, p in patterns.items():
-        for v, degree, one, two in p.profiles(theta, mode):
-            if index.layout.edge_labels:
-                near = p.incident()
-                kept = {p.labels[w] + ("\u001f" + p.edges[e][2] if p.edges[e][2] else "") for e, w in near[v]} if mode == "literal" or p.effective_theta(theta) == 0 else set()
-                one = kept
-            rows.append((qid, v, p.labels[v], degree, sorted(one), sorted(two)))
+        rows += [(qid, v, p.labels[v], degree, sorted(one), sorted(two)) for v, degree, one, two in p.profiles(theta, mode, index.layout.edge_labels)]
     return spark.createDataFrame(rows, "qid int, qv int, label string, need_degree int, need_n1 array<string>, need_n2 array<string>")
 
 
@@ -31,7 +26,7 @@ def candidates_of_many(index: NeighbourhoodIndex, patterns: dict[int, Pattern],
     """
     need = profile_table(index, patterns, theta, mode)
     layout = index.layout
-    rows = index.rows.where(F.col("label").isin(sorted({x for p in patterns.values() for x in p.labels})))
+    rows = index.of_labels({x for p in patterns.values() for x in p.labels})
     ok = (F.col("degree") >= F.col("need_degree")) & (F.size(F.array_except("need_n1", "n1")) == 0)
     if mode != "label":
         if layout.n2 == "exact":

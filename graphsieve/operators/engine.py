@@ -17,7 +17,7 @@ from ..plans import trees as T
 from ..plans.enumeration import DepthFirstEnumerator, edge_frequencies, edge_order
 from ..plans.pattern import Pattern
 from ..sources.graphs import LabeledGraph
-from .candidates import vertex_candidates
+from .candidates import candidates_of_many, vertex_candidates
 from .index import NeighbourhoodIndex
 from .matching import TreeMatcher, extend_matches, join_chain, mapping_columns, mask_of_value, mask_type, presence, reduced_edges, tree_text
 from .results import MatchResult
@@ -38,8 +38,9 @@ class Prepared:
         return any(n == 0 for n in self.counts.values())
 
 
-def prepare(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta: int, mode: str = "relaxed", order_by: str = "frequency") -> Prepared:
-    cands = cut(vertex_candidates(index, p, theta, mode))
+def prepare(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta: int, mode: str = "relaxed", order_by: str = "frequency", cands: DataFrame | None = None) -> Prepared:
+    """cands: the candidates, if they are already there as a table."""
+    cands = cut(vertex_candidates(index, p, theta, mode)) if cands is None else cands
     counts = dict.fromkeys(range(p.n), 0) | {r.qv: r["count"] for r in cands.groupBy("qv").count().collect()}
     frequencies = [counts[a] * counts[b] for a, b, _ in p.edges] if order_by == "candidates" else edge_frequencies(graph, p)
     order = edge_order(p, frequencies, order_by)
@@ -253,9 +254,9 @@ def tree_dfs(
     return MatchResult(p, theta, out if limit is None else out.limit(limit), stats)
 
 
-def mask_match(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta: int, *, mode: str = "relaxed", order_by: str = "frequency", limit: int | None = None) -> MatchResult:
+def mask_match(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta: int, *, mode: str = "relaxed", order_by: str = "frequency", limit: int | None = None, cands: DataFrame | None = None) -> MatchResult:
     """All mappings within theta absent edges, or any `limit` of them, in one plan."""
-    have = prepare(graph, index, p, theta, mode, order_by)
+    have = prepare(graph, index, p, theta, mode, order_by, cands)
     stats: dict[str, object] = {"order": have.order, "candidates": have.counts}
     if have.hopeless:
         return MatchResult(p, theta, nothing(p, have.cands), stats)
@@ -269,6 +270,34 @@ def mask_match(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta
     return MatchResult(p, theta, found if limit is None else found.limit(limit), stats)
 
 
+def match_many(graph: LabeledGraph, index: NeighbourhoodIndex, patterns: dict[int, Pattern], theta: int, mode: str = "relaxed") -> dict[int, MatchResult]:
+    """Several patterns, whose candidates come from one scan of the index."""
+    cands = cut(candidates_of_many(index, patterns, theta, mode), ("qid",))
+    return {qid: mask_match(graph, index, p, theta, cands=cands.where(F.col("qid") == qid).select("qv", "id")) for qid, p in patterns.items()}
+
+
+def match_new_edges(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, theta: int, new: DataFrame) -> MatchResult:
+    """The mappings on a graph, within theta absent edges, that use one of its edges in new (src, dst).
+
+    The search is anchored: for each query edge it starts from the new edges alone, along a spanning tree that begins with it, so its
+    cost follows the new edges and what surrounds them.
+    """
+    have = prepare(graph, index, p, theta)
+    stats: dict[str, object] = {"order": have.order, "candidates": have.counts}
+    if have.hopeless:
+        return MatchResult(p, theta, nothing(p, have.cands), stats)
+    fresh = new.select("src", "dst") if p.directed else new.select("src", "dst").unionByName(new.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+    first = cut(have.red.join(fresh.distinct(), (F.col("s") == F.col("src")) & (F.col("d") == F.col("dst")), "left_semi"))
+    texts = []
+    for e in range(p.z):
+        rank = [-1 if k == e else r for k, r in enumerate(have.rank)]
+        masks = [x for x in p.near_graphs(theta) if x >> e & 1]
+        for t in T.covering_trees(p, theta, rank, masks):
+            texts.append(tree_text(p, t, theta, rank, first="{first}"))
+    found = have.red.sparkSession.sql(" UNION ALL ".join(f"({x})" for x in texts), red=have.red, first=first).distinct()
+    return MatchResult(p, theta, found, stats | {"evaluated": len(texts)})
+
+
 def exact_match(graph: LabeledGraph, index: NeighbourhoodIndex, p: Pattern, **options: object) -> MatchResult:
     """All mappings that lack no edge."""
     return tree_dfs(graph, index, p, 0, **options)

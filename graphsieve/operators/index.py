@@ -17,6 +17,9 @@ from ..sources.graphs import LabeledGraph
 from . import bloom
 
 
+MOST_LABELS = 1 << 16
+
+
 @dataclass(frozen=True)
 class Layout:
     """How the two-hop part is stored: kind, bits of size class 0, hash functions, and whether classes are used."""
@@ -30,31 +33,46 @@ class Layout:
 
 @dataclass(frozen=True)
 class NeighbourhoodIndex:
-    """rows: (id, label, degree, n1, n2 or words, size_class)."""
+    """rows: (id, label, degree, n1, n2 or words, size_class); of a loaded index also label_bucket, by which it is
+    stored in buckets folders."""
 
     rows: DataFrame
     layout: Layout
+    buckets: int = 0
+
+    def of_labels(self, labels: set[str]) -> DataFrame:
+        """The rows of these labels; of a loaded index only their folders are read."""
+        spark = self.rows.sparkSession
+        rows = self.rows.where(F.col("label").isin(sorted(labels)))
+        if self.buckets:
+            found = spark.createDataFrame([(x,) for x in sorted(labels)], "label string").select(bucket_of_label(self.buckets)).distinct().collect()
+            rows = rows.where(F.col("label_bucket").isin([r[0] for r in found]))
+        return rows
 
     def save(self, path: str, buckets: int = 16) -> None:
         """Parquet by label bucket, so that a query reads only its labels' folders; the layout goes beside it."""
         spark = self.rows.sparkSession
-        self.rows.withColumn("label_bucket", F.pmod(F.xxhash64("label"), F.lit(buckets)).cast("int")).repartition("label_bucket").sortWithinPartitions("label", "degree").write.mode("overwrite").partitionBy("label_bucket").parquet(f"{path}/rows")
+        self.rows.withColumn("label_bucket", bucket_of_label(buckets)).repartition("label_bucket", F.pmod("id", F.lit(8))).sortWithinPartitions("label", "degree").write.mode("overwrite").partitionBy("label_bucket").parquet(f"{path}/rows")
         spark.createDataFrame([(json.dumps(asdict(self.layout) | {"buckets": buckets}),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/layout")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> NeighbourhoodIndex:
         meta = json.loads(spark.read.text(f"{path}/layout").first()[0])
-        meta.pop("buckets")
-        return cls(spark.read.parquet(f"{path}/rows").drop("label_bucket"), Layout(**meta))
+        buckets = meta.pop("buckets")
+        return cls(spark.read.parquet(f"{path}/rows"), Layout(**meta), buckets)
 
     def persist(self) -> NeighbourhoodIndex:
-        return NeighbourhoodIndex(self.rows.persist(), self.layout)
+        return NeighbourhoodIndex(self.rows.persist(), self.layout, self.buckets)
 
     def logical_bits(self) -> int:
         """Bits of all two-hop filters together."""
         return self.rows.agg(F.sum(F.size("words") * 64)).first()[0] or 0
 
 
+def bucket_of_label(buckets: int) -> Column:
+    return F.pmod(F.xxhash64("label"), F.lit(buckets)).cast("int")
+
+
 def edge_name(label: Column, elabel: Column) -> Column:
     return F.concat_ws("\u001f", label, elabel)
 
@@ -109,7 +127,9 @@ def build_index(graph: LabeledGraph, n2: str = "bloom", bits: int | None = None,
         rows = graph.vertices.join(near, "id").join(far, "id", "left").withColumn("n2", F.coalesce("n2", F.array().cast("array<string>")))
         return NeighbourhoodIndex(rows, Layout("exact", edge_labels=edge_labels))
     if n2 == "bitmap":
-        names = [r.label for r in graph.vertices.select("label").distinct().orderBy("label").limit(1 << 16).collect()]
+        names = [r.label for r in graph.vertices.select("label").distinct().orderBy("label").limit(MOST_LABELS + 1).collect()]
+        if len(names) > MOST_LABELS:
+            raise ValueError(f"a bitmap holds at most {MOST_LABELS} labels; take a Bloom filter")
         number = graph.vertices.sparkSession.createDataFrame(list(enumerate(names)), "_p int, label string")
         n = (len(names) + 63) // 64
         parts = labels.join(F.broadcast(number), "label").groupBy("id", F.shiftright("_p", 6).alias("_w")).agg(F.bit_or(F.expr("shiftleft(1L, _p & 63)")).alias("_b"))

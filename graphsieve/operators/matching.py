@@ -87,11 +87,12 @@ def distinct_from(p: Pattern, v: int, bound: list[int]) -> object:
     return ok
 
 
-def chain_text(p: Pattern, mask: int, rank: list[int], prime: int | None = None, start: str = "{start}") -> tuple[str, dict[int, str], list[str]]:
+def chain_text(p: Pattern, mask: int, rank: list[int], prime: int | None = None, start: str = "{start}", first: str = "{red}") -> tuple[str, dict[int, str], list[str]]:
     """FROM text of all injective matches of the edges of mask, the column of each vertex, and further conditions.
 
     Each step takes the lowest-ranked edge that reaches a new vertex; edges between bound vertices close at once as
-    semi-joins. With prime, the chain begins at that vertex, with the ids of start. It is one SQL text, so that it is
+    semi-joins. With prime, the chain begins at that vertex, with the ids of start; without, at the edge of lowest rank, with the
+    rows of first. It is one SQL text, so that it is
     analysed once and not join by join.
     """
     left = sorted((e for e in range(p.z) if mask >> e & 1), key=lambda e: rank[e])
@@ -99,7 +100,7 @@ def chain_text(p: Pattern, mask: int, rank: list[int], prime: int | None = None,
         e = left.pop(0)
         a, b, _ = p.edges[e]
         at = {a: f"e{e}.s", b: f"e{e}.d"}
-        text, ok = f"{{red}} e{e}", [f"e{e}.eid = {e}"]
+        text, ok = f"{first} e{e}", [f"e{e}.eid = {e}"]
         if p.labels[a] == p.labels[b]:
             ok.append(f"e{e}.s <> e{e}.d")
     else:
@@ -141,13 +142,13 @@ def presence_text(p: Pattern, known: int, at: dict[int, str]) -> tuple[str, str]
     return joins, words[0] if p.z <= WORD else f"array({', '.join(words)})"
 
 
-def tree_text(p: Pattern, tree: int, theta: int, rank: list[int], prime: int | None = None, start: str = "{start}") -> str:
+def tree_text(p: Pattern, tree: int, theta: int, rank: list[int], prime: int | None = None, start: str = "{start}", first: str = "{red}") -> str:
     """SELECT of m0.. and present: the matches of a spanning tree under which at most theta query edges are absent.
 
     A tree's edges are known to exist, so only the others are looked up; what contains the tree is connected, so the
     number of edges decides.
     """
-    text, at, ok = chain_text(p, tree, rank, prime, start)
+    text, at, ok = chain_text(p, tree, rank, prime, start, first)
     joins, present = presence_text(p, tree, at)
     cols = ", ".join(f"{at[v]} AS {m(v)}" for v in range(p.n))
     where = f" WHERE {' AND '.join(ok)}" if ok else ""

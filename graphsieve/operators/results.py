@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -104,10 +103,10 @@ def estimate(frequencies: list[int], degrees: dict[str, float], p: Pattern) -> f
     return total
 
 
-def match_many(search: Callable[[Pattern], MatchResult], patterns: dict[int, Pattern]) -> DataFrame:
-    """qid, mapping, distance for several patterns on one index; the mapping is an array of ids."""
+def mappings_of_many(results: dict[int, MatchResult]) -> DataFrame:
+    """qid, mapping, distance of several searches; the mapping is an array of ids."""
     out = None
-    for qid, p in patterns.items():
-        r = search(p).mappings.select(F.lit(qid).alias("qid"), F.array(*mapping_columns(p)).alias("mapping"), "distance")
-        out = r if out is None else out.unionByName(r)
+    for qid, r in results.items():
+        rows = r.mappings.select(F.lit(qid).alias("qid"), F.array(*mapping_columns(r.pattern)).alias("mapping"), "distance")
+        out = rows if out is None else out.unionByName(rows)
     return out

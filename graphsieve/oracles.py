@@ -7,10 +7,10 @@ from .plans.pattern import Pattern
 LABELS = {"type": "p_type", "brand": "p_brand", "brand_size10": "p_brand || '/' || CAST(p_size % 10 AS VARCHAR)"}
 
 
-def graph(label: str = "type", qmin: int = 38, nmax: int = 2000, keep: str = "TRUE") -> str:
+def graph(label: str = "type", qmin: int = 38, nmax: int | None = None, keep: str = "TRUE") -> str:
     """e (src < dst), s (both ways), v (id, label) of the co-ordered parts; keep restricts the edges."""
     return f"""
-        WITH l AS (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem WHERE l_quantity >= {qmin} AND l_partkey < {nmax}),
+        WITH l AS (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem WHERE l_quantity >= {qmin}{"" if nmax is None else f" AND l_partkey < {nmax}"}),
         e AS (SELECT DISTINCT a.p AS src, b.p AS dst FROM l a JOIN l b ON a.o = b.o AND a.p < b.p),
         k AS (SELECT src, dst FROM e WHERE {keep}),
         s AS (SELECT src, dst FROM k UNION ALL SELECT dst, src FROM k),

@@ -133,14 +133,18 @@ class Pattern:
                 if not connected or self.is_connected(mask):
                     yield mask
 
-    def profile(self, v: int, mask: int) -> tuple[int, frozenset[str], frozenset[str]]:
-        """Degree, labels one edge away, labels at the ends of simple two-edge paths, within the edges of mask."""
+    def profile(self, v: int, mask: int, edge_labels: bool = False) -> tuple[int, frozenset[str], frozenset[str]]:
+        """Degree, labels one edge away, labels at the ends of simple two-edge paths, within the edges of mask.
+
+        With edge_labels the labels one edge away carry those of their edges.
+        """
         near = self.incident(mask)
         one = {w for _, w in near[v]}
         two = {w for u in one for _, w in near[u] if w != v}
-        return len(near[v]), frozenset(self.labels[w] for w in one), frozenset(self.labels[w] for w in two)
+        name = lambda e, w: self.labels[w] + ("\u001f" + self.edges[e][2] if edge_labels and self.edges[e][2] is not None else "")
+        return len(near[v]), frozenset(name(e, w) for e, w in near[v]), frozenset(self.labels[w] for w in two)
 
-    def profiles(self, theta: int, mode: str = "relaxed") -> list[tuple[int, int, frozenset[str], frozenset[str]]]:
+    def profiles(self, theta: int, mode: str = "relaxed", edge_labels: bool = False) -> list[tuple[int, int, frozenset[str], frozenset[str]]]:
         """(vertex, degree, one-hop labels, two-hop labels): what a vertex of the graph must have one of.
 
         literal: of the whole pattern; relaxed: the smallest profiles among all connected near graphs, which
@@ -152,7 +156,7 @@ class Pattern:
             if mode == "label":
                 out.append((v, 0, frozenset(), frozenset()))
                 continue
-            found = {self.profile(v, m) for m in masks}
+            found = {self.profile(v, m, edge_labels) for m in masks}
             below = lambda x, y: x != y and x[0] <= y[0] and x[1] <= y[1] and x[2] <= y[2]
             out += sorted(((v, *p) for p in found if not any(below(other, p) for other in found)), key=lambda p: (p[1], sorted(p[2]), sorted(p[3])))
         return out

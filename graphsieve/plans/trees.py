@@ -78,9 +78,9 @@ def tree_of(p: Pattern, mask: int, rank: list[int]) -> int:
     return tree
 
 
-def covering_trees(p: Pattern, theta: int, rank: list[int]) -> list[int]:
-    """A small family of spanning trees such that every connected near graph contains one of them."""
-    open_ = sorted(p.near_graphs(theta), key=int.bit_count)
+def covering_trees(p: Pattern, theta: int, rank: list[int], masks: list[int] | None = None) -> list[int]:
+    """A small family of spanning trees such that every connected near graph (of masks) contains one of them."""
+    open_ = sorted(p.near_graphs(theta) if masks is None else masks, key=int.bit_count)
     chosen: list[int] = []
     while open_:
         trees = {tree_of(p, m, rank) for m in open_[: 4 * p.z]}

@@ -9,6 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import oracles as O
+from . import workloads as W_
 from .lineage import cut
 from .operators import baselines as B
 from .operators import engine as E
@@ -141,6 +142,21 @@ RING = Pattern(CHORD.labels, CHORD.edges[:4])
 add("vertex_candidates_per_graph", lambda s, d: near_graph_candidates(build_index(base(s, d), "exact"), CHORD, 0b01111), O.graph() + O.INDEX + " " + O.candidates(RING, 0, "literal"))
 add("vertex_candidates_bitmap", lambda s, d: vertex_candidates(indexed(base(s, d, "brand"), n2="bitmap"), BRAND_CHORD, 1), O.graph("brand") + O.INDEX + " " + O.candidates(BRAND_CHORD, 1, "relaxed"))
 add("vertex_candidates_bloom", lambda s, d: vertex_candidates(indexed(base(s, d, "brand")), BRAND_CHORD, 1))
+add(
+    "vertex_candidates_bloom_lose_none",
+    lambda s, d: vertex_candidates(build_index(g := base(s, d, "brand"), "exact"), BRAND_CHORD, 1).join(vertex_candidates(indexed(g), BRAND_CHORD, 1).withColumn("kept", F.lit(True)), ["qv", "id"], "left").select("qv", "id", F.coalesce("kept", F.lit(False)).alias("kept")),
+    O.graph("brand") + O.INDEX + f" SELECT qv, id, TRUE AS kept FROM ({O.candidates(BRAND_CHORD, 1, 'relaxed')})",
+)
+add(
+    "candidate_surplus_bound",
+    lambda s, d: M.measured_candidate_surplus(indexed(g := base(s, d, "brand"), classes=True), build_index(g, "exact"), BRAND_CHORD, 1).select("qv", "exact", (F.col("filtered") >= F.col("exact")).alias("none_lost"), (F.col("filtered") <= 2 * F.col("exact") + 10).alias("few_more")),
+    O.graph("brand") + O.INDEX + f" SELECT qv, COUNT(*) AS exact, TRUE AS none_lost, TRUE AS few_more FROM ({O.candidates(BRAND_CHORD, 1, 'relaxed')}) GROUP BY 1",
+)
+add(
+    "bloom_rate_bound",
+    lambda s, d: M.bloom_tests(g := base(s, d, "brand_size10"), indexed(g, classes=True)).agg((F.sum("false_positives") * 100 <= F.sum(F.col("tests") - F.col("members"))).alias("below_one_percent"), F.sum("members").alias("members")),
+    O.graph("brand_size10") + O.INDEX + " SELECT TRUE AS below_one_percent, COUNT(*) AS members FROM w",
+)
 add("candidate_surplus", lambda s, d: M.measured_candidate_surplus(indexed(g := base(s, d, "brand")), build_index(g, "exact"), BRAND_CHORD, 1))
 
 # --- trees and order ---------------------------------------------------------------------------------------------
@@ -197,7 +213,13 @@ SUBSETS = "WITH b AS (SELECT range AS mask, [x FOR x IN [1, 2, 3, 4] IF (range >
 sequences = lambda xs: [(k, ",".join(str(r + 1) for r in s)) for k, s in enumerate(xs)]
 add("enumeration_order", lambda s, d: s.createDataFrame(sequences(DepthFirstEnumerator(4, 2)), "turn int, edges string"), SUBSETS + " SELECT CAST(ROW_NUMBER() OVER (ORDER BY seq) - 1 AS INTEGER) AS turn, edges FROM k")
 add("breadth_first_order", lambda s, d: s.createDataFrame(sequences(breadth_first_order(4, 2)), "turn int, edges string"), SUBSETS + " SELECT CAST(ROW_NUMBER() OVER (ORDER BY len(seq), seq) - 1 AS INTEGER) AS turn, edges FROM k")
-add("near_graph_list", lambda s, d: s.createDataFrame([(x, CHORD.z - x.bit_count()) for x in CHORD.near_graphs(2)], "mask long, absent int"))
+add(
+    "near_graph_list",
+    lambda s, d: s.createDataFrame([(x, CHORD.z - x.bit_count()) for x in CHORD.near_graphs(2)], "mask long, absent int"),
+    f"""WITH RECURSIVE e(eid, a, b) AS (VALUES {", ".join(f"({e}, {a}, {b})" for e, (a, b, _) in enumerate(CHORD.edges))}),
+        r(mask, v) AS (SELECT range, 0 FROM range(32) UNION SELECT r.mask, CASE WHEN e.a = r.v THEN e.b ELSE e.a END FROM r JOIN e ON (e.a = r.v OR e.b = r.v) AND (r.mask >> e.eid) & 1 = 1)
+        SELECT CAST(mask AS BIGINT) AS mask, CAST(5 - bit_count(mask) AS INTEGER) AS absent FROM r GROUP BY mask HAVING COUNT(DISTINCT v) = 4 AND 5 - bit_count(mask) <= 2""",
+)
 
 
 def formulas(spark: SparkSession, _: str) -> DataFrame:
@@ -228,6 +250,8 @@ for _method in ("naive", "enumerate_all", "levelwise", "tree_dfs", "mask"):
 T2_SQL = O.mapping_query(CHORD, 2)
 add("tree_dfs_t2", answering("tree_dfs", CHORD, 2), T2_SQL)
 add("levelwise_t2", answering("levelwise", CHORD, 2), T2_SQL)
+add("tree_dfs_by_roots", answering("tree_dfs", CHORD, 2, share="roots"), T2_SQL)
+add("tree_dfs_by_extension", answering("tree_dfs", SQUARE, 1, share="extend"), O.mapping_query(SQUARE, 1))
 add("tree_dfs_no_trees", answering("tree_dfs", SQUARE, 1, use_trees=False), O.mapping_query(SQUARE, 1))
 add("tree_dfs_input_order", answering("tree_dfs", SQUARE, 1, order_by="input"), O.mapping_query(SQUARE, 1))
 add("tree_dfs_label_candidates", answering("tree_dfs", SQUARE, 1, mode="label"), O.mapping_query(SQUARE, 1))
@@ -251,6 +275,14 @@ add("heuristic_recall", compared(M.recall, "heuristic"))
 add("heuristic_wrong", lambda s, d: compared(M.precision, "heuristic")(s, d).select("wrong"), "SELECT CAST(0 AS BIGINT) AS wrong")
 LITERAL = O.graph() + O.INDEX + f", c AS ({O.candidates(CHORD, 2, 'literal')})" + O.mappings(CHORD, 2)
 add("recall_literal", compared(M.recall, "mask", mode="literal"))
+TRUTH_SQL = O.graph() + O.mappings(CHORD, 2)
+add("heuristic_recall_bound", lambda s, d: compared(M.recall, "heuristic")(s, d).select("truth", (F.col("hit") == F.col("found")).alias("only_true"), (F.col("hit") < F.col("truth")).alias("some_missed")), TRUTH_SQL + " SELECT COUNT(*) AS truth, TRUE AS only_true, TRUE AS some_missed FROM dist")
+add(
+    "recall_literal_bound",
+    lambda s, d: compared(M.recall, "mask", mode="literal")(s, d).select("truth", (F.col("hit") == F.col("found")).alias("only_true"), (F.col("hit") < F.col("truth")).alias("some_missed")),
+    TRUTH_SQL + " SELECT COUNT(*) AS truth, TRUE AS only_true, TRUE AS some_missed FROM dist",
+)
+add("limit_is_kept", lambda s, d: s.createDataFrame([(k, n) for k, n in (("mask", search("mask", CHORD, 2, limit=50)(s, d).found.count()), ("tree_dfs", search("tree_dfs", CHORD, 2, limit=50)(s, d).found.count()))], "method string, n long"), TRUTH_SQL + " SELECT k AS method, LEAST(50, (SELECT COUNT(*) FROM dist)) AS n FROM (VALUES ('mask'), ('tree_dfs')) t(k)")
 add(
     "recall_literal_exact",
     lambda s, d: M.recall(E.mask_match(g := base(s, d), NeighbourhoodIndex(cut((ix := build_index(g, "exact")).rows), ix.layout), CHORD, 2, mode="literal"), E.mask_match(g, NeighbourhoodIndex(cut(ix.rows), ix.layout), CHORD, 2)),
@@ -292,24 +324,26 @@ add(
 )
 
 
-def fk_search(spark: SparkSession, sf_dir: str) -> MatchResult:
+def fk_search(spark: SparkSession, sf_dir: str, theta: int = 1) -> MatchResult:
     g = G.fk_graph(spark, sf_dir)
     v = cut(g.vertices.where("label != 'region'"))
     ends = v.select("id")
     e = g.edges.join(ends.select(F.col("id").alias("src")), "src", "left_semi").join(ends.select(F.col("id").alias("dst")), "dst", "left_semi")
     g = G.LabeledGraph(v, cut(e.select("src", "dst", "elabel")), directed=True)
-    return E.mask_match(g, indexed(g, n2="exact"), FK_CYCLE, 1)
+    return E.mask_match(g, indexed(g, n2="exact"), FK_CYCLE, theta)
 
 
 FK_GRAPH = """WITH e AS (
-        SELECT c_custkey * 8 + 2 AS src, c_nationkey * 8 + 1 AS dst, 'in_nation' AS elabel FROM customer WHERE c_nationkey = 0
-        UNION SELECT s_suppkey * 8 + 3, s_nationkey * 8 + 1, 'in_nation' FROM supplier WHERE s_nationkey = 0
+        SELECT c_custkey * 8 + 2 AS src, c_nationkey * 8 + 1 AS dst, 'in_nation' AS elabel FROM customer
+        UNION SELECT s_suppkey * 8 + 3, s_nationkey * 8 + 1, 'in_nation' FROM supplier
         UNION SELECT o_orderkey * 8 + 5, o_custkey * 8 + 2, 'of_customer' FROM orders
         UNION SELECT l_orderkey * 8 + 5, l_partkey * 8 + 4, 'holds' FROM lineitem
         UNION SELECT l_partkey * 8 + 4, l_suppkey * 8 + 3, 'supplied_by' FROM lineitem),
-    v AS (SELECT c_custkey * 8 + 2 AS id, 'customer' AS label FROM customer UNION ALL SELECT 1, 'nation' UNION ALL SELECT s_suppkey * 8 + 3, 'supplier' FROM supplier
+    v AS (SELECT c_custkey * 8 + 2 AS id, 'customer' AS label FROM customer UNION ALL SELECT n_nationkey * 8 + 1, 'nation' FROM nation UNION ALL SELECT s_suppkey * 8 + 3, 'supplier' FROM supplier
           UNION ALL SELECT p_partkey * 8 + 4, 'part' FROM part UNION ALL SELECT o_orderkey * 8 + 5, 'orders' FROM orders)"""
-add("fk_anomaly", lambda s, d: answers(fk_search(s, d)), FK_GRAPH + O.mappings(FK_CYCLE, 1, "e") + " SELECT m0, m1, m2, m3, m4, distance FROM dist")
+# Tens of millions of answers at sf0.01: no SQL, but tests compare with backtracking on a small graph.
+add("fk_anomaly", lambda s, d: answers(fk_search(s, d)))
+add("fk_cycle", lambda s, d: answers(fk_search(s, d, 0)), FK_GRAPH + O.mappings(FK_CYCLE, 0, "e") + " SELECT m0, m1, m2, m3, m4, distance FROM dist")
 
 
 def dialog_search(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -327,8 +361,8 @@ add(
     "doc_shared_lines",
     lambda s, d: G.doc_graph(s, d).edges.select("src", "dst"),
     """WITH l AS (SELECT DISTINCT doc_id, lower(trim(line)) AS line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(trim(line)) >= 40),
-       r AS (SELECT line FROM l GROUP BY 1 HAVING COUNT(*) BETWEEN 2 AND 20)
-       SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst FROM l a JOIN r USING (line) JOIN l b ON a.line = b.line AND a.doc_id < b.doc_id""",
+       f AS (SELECT line, MIN(doc_id) AS src FROM l GROUP BY 1)
+       SELECT DISTINCT f.src, l.doc_id AS dst FROM f JOIN l USING (line) WHERE f.src < l.doc_id""",
 )
 
 
@@ -374,12 +408,86 @@ add(
 def many(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = base(spark, sf_dir)
     ix = indexed(g)
-    found = R.match_many(lambda p: E.mask_match(g, ix, p, 1), {0: SQUARE, 1: PENDANT})
+    found = R.mappings_of_many(E.match_many(g, ix, {0: SQUARE, 1: PENDANT}, 1))
     return found.select("qid", F.array_join(F.transform("mapping", lambda x: x.cast("string")), ",").alias("mapping"), "distance")
 
 
 add("match_many", many, " UNION ALL ".join(f"SELECT CAST({k} AS INTEGER) AS qid, CAST(m0 AS VARCHAR) || ',' || CAST(m1 AS VARCHAR) || ',' || CAST(m2 AS VARCHAR) || ',' || CAST(m3 AS VARCHAR) AS mapping, distance FROM ({O.mapping_query(p, 1)})" for k, p in enumerate((SQUARE, PENDANT))))
 
+# --- experiments: each method against the answers of another, on the graph of the whole table --------------------
+
+
+def agreement(sample: Callable[[G.LabeledGraph], tuple[G.LabeledGraph, Pattern, tuple[int, ...], int]], methods: dict[str, dict[str, object]], truth: str, graph: Callable[[SparkSession, str], G.LabeledGraph]) -> Query:
+    """method, missing, surplus, planted: how each run differs from the truth's, and whether it has the planted answer."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        g = graph(spark, sf_dir)
+        g, p, where, theta = sample(G.LabeledGraph(cut(g.vertices), cut(g.edges)))
+        bed = W_.Bed.of(g, distances=any(k.startswith("enumerate_all") for k in methods))
+        want, rows = cut(bed.search(truth, p, theta).found), []
+        for name, options in methods.items():
+            r = bed.search(name.split(":")[0], p, theta, **options)
+            r = MatchResult(p, theta, cut(r.found), r.stats)
+            d = M.completeness(r, want).first()
+            rows.append((name, d.missing, d.surplus, M.recovered({0: r}, {0: where})[0]))
+        return spark.createDataFrame(rows, "method string, missing long, surplus long, planted boolean")
+
+    return run
+
+
+def agreed(methods: dict[str, dict[str, object]]) -> str:
+    return "SELECT method, CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS surplus, TRUE AS planted FROM (VALUES " + ", ".join(f"('{k}')" for k in methods) + ") t(method)"
+
+
+def planted(n: int, degree: float | None, theta: int, seed: int = 3) -> Callable[[G.LabeledGraph], tuple]:
+    """A sampled query of n vertices, put into the graph but for one edge."""
+
+    def sample(g: G.LabeledGraph) -> tuple:
+        p, where = W_.sample_query(g, n, degree, 1, seed)
+        return (W_.plant(g, p, where, 1), p, where, theta)
+
+    return sample
+
+
+def plain(*names: str) -> dict[str, dict[str, object]]:
+    return {k: {} for k in names}
+
+
+SYNTHETIC = lambda s, d: G.copart_graph(s, d, 38, label="brand_size10")
+ABLATION = {"tree_dfs": {}, "tree_dfs:no trees": {"use_trees": False}, "tree_dfs:input order": {"order_by": "input"}, "tree_dfs:frequent first": {"order_by": "frequency_desc"}, "tree_dfs:roots": {"share": "roots"}, "levelwise": {}}
+for _name, _n, _degree, _theta, _methods in (
+    ("w2_pathway_9", 9, None, 2, plain("tree_dfs", "levelwise")),
+    ("w2_pathway_12", 12, None, 2, plain("tree_dfs")),
+    ("w5_default_20", 20, 4.0, 1, plain("tree_dfs", "levelwise")),
+    ("w7_query_40", 40, 2.5, 1, plain("tree_dfs")),
+    ("w9_theta_3", 5, 3.2, 3, plain("tree_dfs", "levelwise")),
+    ("w11_query_degree_6", 8, 6.0, 1, plain("tree_dfs", "levelwise")),
+    ("w14_ablation", 7, 3.0, 1, ABLATION),
+):
+    add(_name, agreement(planted(_n, _degree, _theta), _methods, "mask", SYNTHETIC), agreed(_methods))
+add("w3_all_complete_methods", agreement(planted(6, 3.0, 1), (_m := plain("tree_dfs", "levelwise", "enumerate_all", "mask")), "naive", SYNTHETIC), agreed(_m))
+
+
+def standing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Matches that a tenth of the edges completes, searched from these edges on."""
+    g = base(spark, sf_dir)
+    new = g.edges.where("(src + dst) % 10 = 0")
+    return answers(E.match_new_edges(g, indexed(g), SQUARE, 1, new))
+
+
+add("standing_new_edges", standing, O.graph() + O.mappings(SQUARE, 1) + " SELECT m0, m1, m2, m3, distance FROM dist WHERE " + " OR ".join(f"(p{e} = 1 AND (m{a} + m{b}) % 10 = 0)" for e, (a, b, _) in enumerate(SQUARE.edges)))
+
+
+def weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of parts ordered together, weighted by the difference of their keys, whose weights are near those asked for."""
+    g = base(spark, sf_dir, "brand")
+    g = G.LabeledGraph(g.vertices, cut(g.edges.withColumn("weight", F.abs(F.col("src") - F.col("dst")).cast("double"))))
+    p = Pattern.of(BRANDS[:3], [(0, 1), (1, 2)])
+    return X.within_weight(g, E.mask_match(g, indexed(g), p, 0), {0: 300.0, 1: 900.0}, 500.0).select("m0", "m1", "m2", "distance")
+
+
+add("approx_weighted", weighted, O.graph("brand") + O.mappings(Pattern.of(BRANDS[:3], [(0, 1), (1, 2)]), 0) + " SELECT m0, m1, m2, distance FROM dist WHERE ABS(ABS(m0 - m1) - 300) <= 500 AND ABS(ABS(m1 - m2) - 900) <= 500")
+
 # --- operators that users of the graphs need ---------------------------------------------------------------------
 
 
@@ -388,7 +496,7 @@ def table(f: Callable[[Callable[[str], DataFrame]], DataFrame]) -> Query:
 
 
 add("op_semi", table(lambda t: t("part").join(t("lineitem").where("l_quantity >= 49"), F.col("p_partkey") == F.col("l_partkey"), "left_semi").select("p_partkey")), "SELECT p_partkey FROM part WHERE p_partkey IN (SELECT l_partkey FROM lineitem WHERE l_quantity >= 49)")
-add("op_anti", table(lambda t: t("customer").join(t("orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")), "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_custkey IS NOT NULL)")
+add("op_anti", table(lambda t: t("customer").join(t("orders").where("o_orderstatus = 'P'"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")), "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderstatus = 'P')")
 
 
 def as_of(t: Callable[[str], DataFrame]) -> DataFrame:
@@ -406,7 +514,7 @@ add("op_window_range", table(lambda t: t("events").withColumn("at", F.unix_secon
 add("op_pivot", table(lambda t: t("orders").groupBy(F.year("o_orderdate").alias("y")).pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0)), "SELECT CAST(year(o_orderdate) AS INTEGER) AS y, COUNT(*) FILTER (o_orderstatus = 'F') AS F, COUNT(*) FILTER (o_orderstatus = 'O') AS O, COUNT(*) FILTER (o_orderstatus = 'P') AS P FROM orders GROUP BY 1")
 add("op_json", table(lambda t: t("events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"))), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 add("op_intersect", table(lambda t: t("lineitem").select("l_partkey").intersect(t("part").where("p_size < 10").select("p_partkey"))), "SELECT l_partkey FROM lineitem INTERSECT SELECT p_partkey FROM part WHERE p_size < 10")
-add("op_except", table(lambda t: t("part").select("p_partkey").exceptAll(t("lineitem").select("l_partkey").distinct())), "SELECT p_partkey FROM part EXCEPT SELECT l_partkey FROM lineitem")
+add("op_except", table(lambda t: t("part").select("p_partkey").exceptAll(t("lineitem").where("l_quantity >= 45").select("l_partkey").distinct())), "SELECT p_partkey FROM part EXCEPT SELECT l_partkey FROM lineitem WHERE l_quantity >= 45")
 add("op_topk", table(lambda t: t("lineitem").groupBy("l_partkey").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "l_partkey").limit(20)), "SELECT l_partkey, COUNT(*) AS n FROM lineitem GROUP BY 1 ORDER BY n DESC, l_partkey LIMIT 20")
 add("op_bitmask", table(lambda t: t("lineitem").groupBy("l_orderkey").agg(F.bit_or(F.expr("shiftleft(1L, l_linenumber)")).alias("lines"))), "SELECT l_orderkey, BIT_OR(CAST(1 AS BIGINT) << l_linenumber) AS lines FROM lineitem GROUP BY 1")
 

@@ -178,15 +178,14 @@ def fk_graph(spark: SparkSession, sf_dir: str) -> LabeledGraph:
 def doc_graph(spark: SparkSession, sf_dir: str, least: int = 40) -> LabeledGraph:
     """Documents that share a trimmed lower-case line of at least `least` characters, however many share it.
 
-    The holders of a line are all linked to each other, so edges grow with the square of how often a line occurs.
+    Each holder of a line is linked to its holder of the smallest id, so documents that share lines are connected and
+    edges number as many as the lines' occurrences at most.
     """
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "lang", "text")
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.lower(F.trim("line")).alias("line"))
-    lines = lines.where(F.length("line") >= least).select("doc_id", F.xxhash64("line").alias("h")).distinct()
-    shared = lines.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
-    kept = lines.join(shared, "h")
-    pairs = kept.select("h", F.col("doc_id").alias("src")).join(kept.select("h", F.col("doc_id").alias("dst")), "h").where("src < dst")
-    edges = pairs.select("src", "dst").distinct().withColumn("elabel", F.lit(None).cast("string"))
+    lines = lines.where(F.length("line") >= least).select("doc_id", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(1), "line").alias("h2"))
+    first = lines.groupBy("h", "h2").agg(F.min("doc_id").alias("src"))
+    edges = lines.join(first, ["h", "h2"]).where("src < doc_id").select("src", F.col("doc_id").alias("dst")).distinct().withColumn("elabel", F.lit(None).cast("string"))
     ends = edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
     return LabeledGraph(docs.select(F.col("doc_id").alias("id"), F.col("lang").alias("label")).join(ends, "id", "left_semi"), edges)
 

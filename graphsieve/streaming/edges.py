@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..lineage import cut
+from ..operators.engine import match_new_edges
 from ..operators.index import NeighbourhoodIndex, build_index
 from ..operators.matching import has_edge
 from ..plans.pattern import Pattern
@@ -69,7 +70,7 @@ def updated_index(index: NeighbourhoodIndex, graph: LabeledGraph, new: DataFrame
     part = LabeledGraph(grown.vertices, near.select("src", "dst", "elabel").distinct(), grown.directed)
     rebuilt = build_index(part, index.layout.n2, bits=index.layout.bits or None, hashes=index.layout.hashes, classes=index.layout.classes, edge_labels=index.layout.edge_labels)
     fresh = rebuilt.rows.join(changed, "id", "left_semi")
-    kept = index.rows.join(changed, "id", "left_anti")
+    kept = index.rows.drop("label_bucket").join(changed, "id", "left_anti")
     return NeighbourhoodIndex(kept.unionByName(fresh.select(*kept.columns)), index.layout), grown
 
 
@@ -89,6 +90,15 @@ def maintain(stream: DataFrame, state: dict[str, object], checkpoint: str, after
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def standing_query(p: Pattern, theta: int, emit: Callable[[DataFrame], None]) -> Callable[[dict[str, object], DataFrame], None]:
+    """For maintain: hands on the matches that each batch of new edges completes, searched from these edges on."""
+
+    def after(state: dict[str, object], new: DataFrame) -> None:
+        emit(match_new_edges(state["graph"], state["index"], p, theta, new).mappings)
+
+    return after
+
+
 def standing_matches(found: DataFrame, p: Pattern, new: DataFrame) -> DataFrame:
     """Of the matches found on the grown graph, those that use one of the new edges."""
     ends = new.select(F.least("src", "dst").alias("s"), F.greatest("src", "dst").alias("d")).distinct()

@@ -22,16 +22,25 @@ from .sources.graphs import LabeledGraph, copart_graph, graph_stats, random_grap
 METHODS = ("tree_dfs", "mask", "levelwise", "enumerate_all", "naive", "heuristic")
 
 
-def neighbourhood(graph: LabeledGraph, start: int, least: int, most: int = 4000) -> tuple[dict[int, str], set[tuple[int, int]]]:
-    """Labels and edges around a vertex, grown edge by edge until `least` vertices are in; at most `most` edges."""
+def neighbourhood(graph: LabeledGraph, start: int, least: int, most: int = 100_000) -> tuple[dict[int, str], set[tuple[int, int]]]:
+    """Labels and edges around a vertex, grown edge by edge until `least` vertices are in.
+
+    The driver holds them; where hubs make them more than `most` edges, this raises.
+    """
+
+    def bounded(rows: DataFrame) -> list:
+        got = rows.select("src", "dst").limit(most + 1).collect()
+        if len(got) > most:
+            raise ValueError(f"more than {most} edges around vertex {start}")
+        return got
+
     ids = {start}
     while True:
-        rows = graph.both_ways.where(F.col("src").isin(sorted(ids))).select("src", "dst").orderBy("src", "dst").limit(most).collect()
-        grown = ids | {r.dst for r in rows}
+        grown = ids | {r.dst for r in bounded(graph.both_ways.where(F.col("src").isin(sorted(ids))))}
         if len(grown) >= least or grown == ids:
             break
         ids = grown
-    inside = graph.both_ways.where(F.col("src").isin(sorted(grown)) & F.col("dst").isin(sorted(grown))).select("src", "dst").limit(4 * most).collect()
+    inside = bounded(graph.both_ways.where(F.col("src").isin(sorted(grown)) & F.col("dst").isin(sorted(grown))))
     labels = {r.id: r.label for r in graph.vertices.where(F.col("id").isin(sorted(grown))).collect()}
     return labels, {(min(r.src, r.dst), max(r.src, r.dst)) for r in inside}
 
@@ -88,13 +97,13 @@ class Bed:
     graph: LabeledGraph
     index: NeighbourhoodIndex
     units: NeighbourhoodIndex
-    distances: DataFrame
+    distances: DataFrame | None
 
     @classmethod
-    def of(cls, graph: LabeledGraph) -> Bed:
+    def of(cls, graph: LabeledGraph, distances: bool = True) -> Bed:
         graph = LabeledGraph(cut(graph.vertices), cut(graph.edges), graph.directed)
         full, units = build_index(graph), build_unit_index(graph)
-        return cls(graph, NeighbourhoodIndex(cut(full.rows), full.layout), NeighbourhoodIndex(cut(units.rows), units.layout), cut(B.build_distance_index(graph)))
+        return cls(graph, NeighbourhoodIndex(cut(full.rows), full.layout), NeighbourhoodIndex(cut(units.rows), units.layout), cut(B.build_distance_index(graph)) if distances else None)
 
     def search(self, method: str, p: Pattern, theta: int, **options: object) -> MatchResult:
         run: dict[str, Callable[[], MatchResult]] = {

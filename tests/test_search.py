@@ -179,6 +179,70 @@ def test_search_statistics_and_ablations(small):
     assert small.search("tree_dfs", CHORD, 2, exists_only=True).exists() == bool(base)
 
 
+def test_ways_to_share_and_limits(small):
+    base = answers(small.search("mask", CHORD, 2))
+    for share in ("roots", "extend"):
+        assert answers(small.search("tree_dfs", CHORD, 1, share=share)) == answers(small.search("mask", CHORD, 1)), share
+    for method in ("mask", "tree_dfs"):
+        some = answers(small.search(method, CHORD, 2, limit=7))
+        assert len(some) == min(7, len(base)) and some.items() <= base.items()
+        assert answers(small.search(method, CHORD, 2, limit=0)) == {}
+    many = E.match_many(small.graph, small.index, {3: CHORD, 5: TWINS}, 1)
+    assert {k: answers(r) for k, r in many.items()} == {3: answers(small.search("mask", CHORD, 1)), 5: answers(small.search("mask", TWINS, 1))}
+    assert R.mappings_of_many(many).count() == sum(len(answers(r)) for r in many.values())
+
+
+def test_patterns_of_more_than_63_edges(spark):
+    """A clique of twelve vertices, once whole and once without an edge."""
+    n, pairs = 12, [(a, b) for a in range(12) for b in range(a + 1, 12)]
+    p = Pattern.of([f"l{k}" for k in range(n)], pairs)
+    g = graph_of(spark, {k + 100 * c: f"l{k}" for c in (0, 1) for k in range(n)}, [*pairs, *((a + 100, b + 100) for a, b in pairs if (a, b) != (10, 11))])
+    ix = build_index(g)
+    want = {tuple(range(n)): 0, tuple(range(100, 112)): 1}
+    for r in (E.mask_match(g, ix, p, 1), E.tree_dfs(g, ix, p, 1, most_at_once=2)):
+        assert p.z == 66 and answers(r) == want
+        assert [x.distance for x in r.occurrences.orderBy("distance").collect()] == [0, 1]
+        assert [(x.a, x.b, x.src) for x in R.missing_edges(r).collect()] == [(10, 11, 110)]
+    assert answers(B.heuristic(g, build_index(g, "none"), p, 1)).items() <= want.items()
+
+
+def test_parallel_edges_keep_their_labels(spark):
+    v = spark.createDataFrame([(1, "a"), (2, "b")], "id long, label string")
+    e = spark.createDataFrame([(1, 2, "x"), (2, 1, "y"), (1, 2, "x")], "src long, dst long, elabel string")
+    g = LabeledGraph.of(v, e)
+    assert rows(g.edges, "src", "dst", "elabel") == [(1, 2, "x"), (1, 2, "y")]
+    for x, n in (("x", 1), ("y", 1), ("z", 0)):
+        assert len(answers(E.mask_match(g, build_index(g), Pattern.of(["a", "b"], [(0, 1)], [x]), 0))) == n
+
+
+def test_edge_labels_filter_candidates_at_every_theta(spark):
+    v = spark.createDataFrame([(k, "abc"[k % 3]) for k in range(6)], "id long, label string")
+    e = spark.createDataFrame([(0, 1, "x"), (1, 2, "x"), (0, 2, "y"), (3, 4, "y"), (4, 5, "x"), (3, 5, "y")], "src long, dst long, elabel string")
+    g = LabeledGraph.of(v, e)
+    p = Pattern.of(["a", "b", "c"], [(0, 1), (1, 2), (0, 2)], ["x", "x", "y"])
+    ix = build_index(g, "exact", edge_labels=True)
+    assert answers(E.mask_match(g, ix, p, 1)) == brute(p, 1, *plain(g)) == {(0, 1, 2): 0, (3, 4, 5): 1}
+    assert (1, 4) not in rows(vertex_candidates(ix, p, 0)) and (1, 4) in rows(vertex_candidates(ix, p, 1))
+
+
+def test_loaded_index_reads_only_the_folders_of_its_labels(spark, small, tmp_path):
+    small.index.save(f"file://{tmp_path}/ix")
+    back = NeighbourhoodIndex.load(spark, f"file://{tmp_path}/ix")
+    plan = back.of_labels({"ECONOMY"})._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [label_bucket" in plan.replace("isnotnull(label_bucket#", "label_bucket#") or "label_bucket" in plan.split("PartitionFilters: [")[1].split("]")[0]
+    assert answers(E.mask_match(small.graph, back, CHORD, 1)) == answers(small.search("mask", CHORD, 1))
+
+
+def test_search_anchored_at_new_edges(small):
+    new = small.graph.edges.where("(src * 3 + dst) % 7 = 0")
+    fresh = {(r.src, r.dst) for r in new.collect()}
+    for p, theta in ((CHORD, 0), (CHORD, 2), (TWINS, 1)):
+        _, edges = plain(small.graph)
+        uses = lambda m: any((m[a], m[b]) in edges and (min(m[a], m[b]), max(m[a], m[b])) in fresh for a, b, _ in p.edges)  # noqa: E731, B023
+        want = {m: d for m, d in answers(small.search("mask", p, theta)).items() if uses(m)}
+        assert answers(E.match_new_edges(small.graph, small.index, p, theta, new)) == want and want
+
+
 def test_planted_queries_are_recovered(spark, small):
     p, where = sample_query(small.graph, 6, None, 1, seed=4)
     assert brute(p, 1, *plain(small.graph))[where] == 1

@@ -55,12 +55,12 @@ def test_registered_graph_holds_every_part(spark, tmp_path):
     assert g.edges.count() > G.copart_graph(spark, str(tmp_path), nmax=2000, label="type").edges.count()
 
 
-def test_frequent_lines_link_all_their_documents(spark, tmp_path):
+def test_frequent_lines_link_all_their_documents_to_the_first(spark, tmp_path):
     """25 documents share one line, two of them another one, and one document stands alone."""
     hot, other = "the very same line of boilerplate in all of them", "a second line that only two documents share here"
     texts = {k: f"{hot}\nown line of document {k}, long enough to count" for k in range(25)} | {30: other, 31: f" {other.upper()} ", 32: "a line of its own that nobody else has got at all"}
     spark.createDataFrame([(k, "en", t) for k, t in texts.items()], "doc_id long, lang string, text string").write.parquet(f"{tmp_path}/documents.parquet")
-    assert rows(QUERIES["doc_shared_lines"](spark, str(tmp_path))) == [*((a, b) for a in range(25) for b in range(a + 1, 25)), (30, 31)]
+    assert rows(QUERIES["doc_shared_lines"](spark, str(tmp_path))) == [*((0, b) for b in range(1, 25)), (30, 31)]
 
 
 def test_anomalies_of_every_nation_are_searched(spark, tmp_path):
@@ -140,9 +140,12 @@ def test_index_follows_a_stream_of_edges(spark, tmp_path):
     p = Pattern.of(TYPES, [(0, 1), (1, 2), (2, 3), (0, 3)])
     seen = []
 
+    emitted = S.standing_query(p, 0, lambda found: seen.append(rows(found, "m0", "m1", "m2", "m3")))
+
     def after(now, new):
         found = E.mask_match(now["graph"], now["index"], p, 0).found
-        seen.append(rows(S.standing_matches(found, p, new)))
+        emitted(now, new)
+        assert seen[-1] == rows(S.standing_matches(found, p, new).select("m0", "m1", "m2", "m3"))
 
     S.maintain(S.edge_stream(spark, f"file://{tmp_path}/new"), state, f"file://{tmp_path}/cp", after).awaitTermination()
     whole = build_index(g, bits=640).rows
