@@ -42,7 +42,7 @@ def grams_of(word: str, n: int) -> list[str]:
     return [marked[i : i + n] for i in range(len(marked) - n + 1)]
 
 
-def count_words(flush: int = 150_000) -> Callable:
+def count_words(flush: int = 100_000) -> Callable:
     """Sum words by language inside each task, letting go of the sums whenever they grow past `flush` entries."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -64,7 +64,7 @@ def count_words(flush: int = 150_000) -> Callable:
     return run
 
 
-def count_grams(flush: int = 150_000) -> Callable:
+def count_grams(flush: int = 100_000) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[str, Counter] = {}
 
@@ -94,11 +94,15 @@ def hash_of(item: str) -> int:
 
 class Held:
     """Sorted hashes of words or n-grams, and for each the log-frequency per language, centred so that an uninformative
-    entry adds nothing."""
+    entry adds nothing. They are sorted on the driver, so that no task holds them twice."""
 
     def __init__(self, hashes: np.ndarray, logs: np.ndarray) -> None:
+        self.hashes, self.logs = hashes, logs
+
+    @classmethod
+    def of(cls, hashes: np.ndarray, logs: np.ndarray) -> Held:
         order = np.argsort(hashes)
-        self.hashes, self.logs = hashes[order], logs[order]
+        return cls(hashes[order], logs[order])
 
     def rows(self, hashes: list[int]) -> np.ndarray:
         """The row of each hash, or -1."""
@@ -154,7 +158,7 @@ def held_of(table: DataFrame, item: str, langs: int, most: int) -> tuple[Held, b
         table = table.where(F.col("share") > least)
     found = table.select(F.xxhash64(item).alias("h"), *(F.get("logs", k).alias(f"s{k}") for k in range(langs))).toArrow()
     logs = np.stack([found.column(f"s{k}").to_numpy() for k in range(langs)], 1).astype(np.float32)
-    return Held(found.column("h").to_numpy(), logs), n <= most
+    return Held.of(found.column("h").to_numpy(), logs), n <= most
 
 
 def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", held_octets: int = 96 << 20) -> Model:
@@ -184,7 +188,7 @@ def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", held_octet
     return model
 
 
-def score_texts(model: Model, limit: int = 200_000) -> Callable:
+def score_texts(model: Model, limit: int = 100_000) -> Callable:
     """text -> (lang_pred, score): the posterior share of the best language under equal priors."""
 
     class Rows(dict):

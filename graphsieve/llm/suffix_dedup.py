@@ -366,7 +366,7 @@ def spans(doc: np.ndarray, version: np.ndarray, start: np.ndarray, length: int)
     return pa.RecordBatch.from_pydict({"doc": doc[at], "version": version[at], "lo": start[at], "hi": last + length})
 
 
-def sort_suffixes(length: int, chunk: int = 2 << 20):
+def sort_suffixes(length: int, chunk: int = 1 << 20):
     """PIECES with those of a part together -> COVER rows."""
 
     def repeated(rows: list[tuple]) -> pa.RecordBatch:
@@ -425,7 +425,7 @@ def pieces_of(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(cols[k], t) for k, t in enumerate((*[pa.int64()] * 4, pa.binary()))], ["part", "doc", "version", "start", "bytes"])
 
 
-def split_up(length: int, most: int = 100_000):
+def split_up(length: int, most: int = 50_000):
     """PIECES of over-full anchors -> pieces of one suffix each, whose part is told by its bytes. Of equal suffixes (among
     `most` different ones at a time) only the first goes on as a piece; the others come out as covers: no bytes, and part is
     where they end."""

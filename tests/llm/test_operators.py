@@ -770,7 +770,7 @@ def test_language_of_repeated_rows(spark):
 
 
 def test_unseen_words_fall_back_to_their_longest_known_grams():
-    held = lambda items, logs: language_id.Held(np.array([language_id.hash_of(x) for x in items], np.int64), np.array(logs, np.float32))
+    held = lambda items, logs: language_id.Held.of(np.array([language_id.hash_of(x) for x in items], np.int64), np.array(logs, np.float32))
     m = language_id.Model(["a", "b"], held(["w"], [[3, -3]]), held(["_xy", "xy", "z"], [[1, -1], [9, 9], [-2, 2]]))
     assert m.unseen("xyq").tolist() == [1, -1] and m.unseen("zz").tolist() == [-2, 2] and m.unseen("qqq").tolist() == [0, 0]
     assert m.known("w").tolist() == [3, -3] and m.known("v") is None
