@@ -42,11 +42,18 @@ def main() -> None:
     for method in ("tree_dfs", "mask", "levelwise", "enumerate_all", "naive", "heuristic"):
         bed.search(method, p, 1).found.count()
         queries[f"synthetic8_t1_{method}"] = timed(lambda: bed.search(method, p, 1).found.count())[0]  # noqa: B023
+    q, at = sample_query(graph, 20, 4.0, 1, 3)  # the default size of the synthetic experiments
+    wide = Bed.of(plant(graph, q, at, 1), distances=False)
+    for method in ("tree_dfs", "mask", "levelwise"):
+        queries[f"synthetic20_t1_{method}"] = timed(lambda: wide.search(method, q, 1).found.count())[0]  # noqa: B023
     paths = pathways(real.graph)
     for name in list(paths)[:2]:
         q, _, theta = paths[name]
-        for method in ("mask", "levelwise", "heuristic"):
+        for method in ("tree_dfs", "mask", "levelwise", "enumerate_all", "heuristic"):
             queries[f"{name}_{method}"] = timed(lambda: real.search(method, q, theta).found.count())[0]  # noqa: B023
+    q, _, theta = paths[list(paths)[-1]]
+    for method in ("tree_dfs", "mask", "heuristic"):
+        queries[f"{list(paths)[-1]}_{method}"] = timed(lambda: real.search(method, q, theta).found.count())[0]  # noqa: B023
     queries = {k: round(v, 3) for k, v in queries.items()}
     print(json.dumps({"metric": "total_seconds", "value": round(sum(queries.values()), 3), "unit": "sec", "queries": queries, "sf": sf_dir.rsplit("sf", 1)[-1], "at": int(time.time())}))
 
