@@ -349,6 +349,35 @@ def test_classifiers_of_odd_rows(spark, odd):
         assert f(empty(odd), labels).count() == 0
 
 
+def test_quality_query_equals_a_plain_discriminant(spark):
+    """The whole query, fit included, against Gaussian densities from the same statistics; repeated rows count twice."""
+    folder = "/root/testdata/sf0.1"
+    docs = spark.read.parquet(f"{folder}/documents.parquet").where("doc_id < 1500").select("doc_id", "text")
+    docs = docs.unionByName(docs.where("doc_id < 40"))
+    labels = spark.read.parquet(f"{folder}/labels.parquet")
+    marks = {r.doc_id: r.quality for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 3 != 1}
+    rows = docs.collect()
+    x = np.array([quality.statistics(r.text) for r in rows])
+    y = np.array([marks.get(r.doc_id, -1) for r in rows])
+    whole = x[y >= 0]
+    centre, spread = whole.mean(0), np.sqrt(np.maximum(whole.var(0), 1e-9))
+    z = (x - centre) / spread
+    covs = {k: np.cov(z[y == k].T, bias=True) for k in (0, 1)}
+    n = {k: (y == k).sum() for k in (0, 1)}
+    pooled = (n[0] * covs[0] + n[1] * covs[1]) / (n[0] + n[1])
+    logs = {}
+    for k in (0, 1):
+        share = max(0.1, quality.COUNT / (n[k] + quality.COUNT))
+        c = (1 - share) * covs[k] + share * pooled
+        c = 0.98 * c + 0.02 * np.trace(c) / len(c) * np.eye(len(c))
+        e = z - z[y == k].mean(0)
+        logs[k] = np.log(n[k] / (n[0] + n[1])) - 0.5 * (e @ np.linalg.inv(c) * e).sum(1) - 0.5 * np.linalg.slogdet(c)[1]
+    want = sorted(zip((r.doc_id for r in rows), 1 / (1 + np.exp(np.clip(logs[0] - logs[1], -500, 500)))))
+    got = sorted((r.doc_id, r.score) for r in quality.quality_query(docs, labels).collect())
+    assert min(n.values()) > 20 and [i for i, _ in got] == [i for i, _ in want]
+    assert np.allclose([s for _, s in got], [s for _, s in want], atol=1e-6)
+
+
 def test_ftrl_keeps_weights_sparse():
     m = toxicity.Ftrl(l1=1.0)
     rng = np.random.default_rng(0)
@@ -360,6 +389,37 @@ def test_ftrl_keeps_weights_sparse():
     assert weight[7] > 0 > weight[8] and len(at) < 400
 
 
+def test_ftrl_equals_a_plain_update():
+    """The published update, one coordinate at a time."""
+    m, rng, z, n = toxicity.Ftrl(), np.random.default_rng(4), Counter(), Counter()
+    bias = 1 << toxicity.BITS
+
+    def weight(i):
+        l1 = 0.0 if i == bias else m.l1
+        return 0.0 if abs(z[i]) <= l1 else -(z[i] - math.copysign(l1, z[i])) / ((m.beta + math.sqrt(n[i])) / m.alpha + m.l2)
+
+    for k in range(400):
+        at = np.unique(np.append(rng.integers(0, 60, 8), 100 + k % 2))
+        m.learn(at, k % 2)
+        held = {i: weight(i) for i in [*at.tolist(), bias]}
+        g = 1 / (1 + math.exp(-sum(held.values()))) - k % 2
+        for i, w in held.items():
+            z[i] += g - (math.sqrt(n[i] + g * g) - math.sqrt(n[i])) / m.alpha * w
+            n[i] += g * g
+    at, w, b = m.sparse()
+    assert dict(zip(at.tolist(), w.tolist())) == pytest.approx({i: weight(i) for i in sorted(z) if i != bias and weight(i)}, abs=1e-5) and b == pytest.approx(weight(bias))
+    assert 0 < len(at) < 62
+
+
+def test_classifiers_of_repeated_rows(spark):
+    rows = [(k, "vile filth and hate" if k % 2 else "a kind and gentle word", k % 2) for k in range(1, 60)]
+    docs = spark.createDataFrame([(i, t) for i, t, _ in rows] * 2 + [(1, "another text under one id")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, y, 1 - y) for i, _, y in rows], "doc_id long, toxic int, quality int")
+    for f in (quality.quality_query, toxicity.toxicity_query):
+        got = f(docs, labels).collect()
+        assert len(got) == 119 and len({(r.doc_id, r.score) for r in got}) <= 60 and all(0 <= r.score <= 1 for r in got)
+
+
 def test_discriminant_matches_gaussian_log_densities():
     rng = np.random.default_rng(1)
     x = {k: rng.normal(k, 1 + k, (500, quality.COUNT)) for k in (0, 1)}
@@ -797,6 +857,21 @@ def test_pipeline_equals_brute_force(spark):
     assert len(P.STAGES) == 5 and P.ORACLE_SQL is None
 
 
+def test_pipeline_of_odd_rows_and_empty_tables(spark, odd, tmp_path):
+    """Null ids and texts, copies, a long run of blanks, and columns whose names clash go through all stages."""
+    import corpus_pipeline as P
+
+    item = "the quick brown fox jumps over the lazy dog near a river bank today"
+    more = spark.createDataFrame([(20, f"before {item} after", "en", "s", 0, 1, 2.0, "k"), (21, "b" + " " * 1_100_000 + "c", None, None, None, None, None, None), (21, "b" + " " * 1_100_000 + "c", None, None, None, None, None, None)], odd.schema)
+    odd.unionByName(more).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, item), (2, None), (3, "")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    got = {r.doc_id for r in P.run(spark, str(tmp_path)).collect()}
+    assert got == {4, 5, 6, 8, 9, 21, None}
+    spark.createDataFrame([], odd.schema).write.parquet(f"{tmp_path}/none/documents.parquet")
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"{tmp_path}/none/benchmark.parquet")
+    assert P.run(spark, f"{tmp_path}/none").count() == 0
+
+
 def test_every_operator_has_its_query():
     names = queries.queries()
     assert [n.split("_")[0] for n in names] == [f"op{k}" for k in range(1, 11)]
