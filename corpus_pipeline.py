@@ -1,6 +1,10 @@
 """From raw documents to training sequences: language ID, near-dedup, repeated strings, benchmark leaks, packing.
 
 Every stage reads all that its predecessor kept; all but the last return the columns of documents.
+
+Edge cases. Documents without a text or a letter go in the first stage. Rows with a null id stay, each judged by its own
+text. Repeated rows are near-duplicates of each other. Other columns are handed on, whatever their names. An empty
+table, or an empty benchmark, gives what is left of it.
 """
 
 from __future__ import annotations
