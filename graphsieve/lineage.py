@@ -38,6 +38,12 @@ def _place(spark: SparkSession, path: str) -> tuple[object, object]:
     return place, place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
 
 
+def discard_at_exit(spark: SparkSession, path: str) -> None:
+    """Have a written path deleted when the driver's JVM ends."""
+    place, files = _place(spark, path)
+    files.deleteOnExit(place)
+
+
 def cut(df: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
     """Write df as a table in the shared folder and read it back: lost executors cost no recomputation.
 
@@ -48,8 +54,7 @@ def cut(df: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
     path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
     writer = df.write.option("compression", "zstd")
     (writer.partitionBy(*by) if by else writer).parquet(path)
-    place, files = _place(spark, path)
-    files.deleteOnExit(place)
+    discard_at_exit(spark, path)
     if _scopes:
         _scopes[-1].append(path)
     return spark.read.schema(df.schema).parquet(path)

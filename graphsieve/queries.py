@@ -9,6 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import oracles as O
+from . import plan_queries
 from . import workloads as W_
 from .lineage import cut
 from .operators import baselines as B
@@ -238,6 +239,8 @@ add(
               ROUND(1 - POW(0.99, n), 6) AS vertex_fpr FROM q""",
 )
 
+plan_queries.register(add, base, search, (SQUARE, CHORD, CLIQUE, HOUSE), CHORD, TREE_A)
+
 # --- searches ----------------------------------------------------------------------------------------------------
 
 for _name, _p, _theta in (("exact_triangle", TRIANGLE, 0), ("exact_path", PATH, 0), ("exact_square", SQUARE, 0), ("exact_twins", TWINS, 0)):
