@@ -131,7 +131,7 @@ def compare(bed: Bed, name: str, queries: dict[str, tuple[Pattern, tuple[int, ..
             ok = F.lit(True)
             for c, v in zip(cols, where, strict=True):
                 ok &= F.col(c) == v
-            out.append({"workload": name, "query": q, "vertices": p.n, "edges": p.z, "theta": theta, "method": method, "seconds": round(seconds + more, 3), "matches": found.count(), "recall": round(hit / n, 4) if n else None, "planted_found": not found.where(ok).isEmpty(), "evaluated": r.stats.get("evaluated"), "skipped": r.stats.get("skipped")})
+            out.append({"workload": name, "query": q, "vertices": p.n, "edges": p.z, "theta": theta, "method": method, "seconds": round(seconds + more, 3), "matches": found.count(), "truth": n, "recall": round(hit / n, 4) if n else None, "planted_found": not found.where(ok).isEmpty(), "evaluated": r.stats.get("evaluated"), "skipped": r.stats.get("skipped")})
     return out
 
 
@@ -153,31 +153,41 @@ def default_synthetic(spark: SparkSession, sf_dir: str) -> LabeledGraph:
     return copart_graph(spark, sf_dir, 25, 5000, "brand_size10")
 
 
-def sweep(spark: SparkSession, sf_dir: str, what: str) -> list[dict[str, object]]:
-    """One experiment: vertices, query, labels, theta, degree or query_degree; tree-guided, level-wise, enumerate-all."""
-    rivals = ("tree_dfs", "mask", "levelwise", "enumerate_all")
+RIVALS = ("tree_dfs", "mask", "levelwise", "enumerate_all", "heuristic")
+
+
+def completeness_contrast(spark: SparkSession, sf_dir: str) -> list[dict[str, object]]:
+    """Recall of the heuristic on the eight pathway queries and on the default synthetic one."""
+    real, made = Bed.of(protein_like(spark, sf_dir), distances=False), default_synthetic(spark, sf_dir)
+    p, where = sample_query(made, 20, 4.0, 1, 3)
+    wide = Bed.of(plant(made, p, where, 1), distances=False)
+    return compare(real, "pathways", pathways(real.graph), ("heuristic",)) + compare(wide, "synthetic", {"default20": (p, where, 1)}, ("heuristic",))
+
+
+def sweep(spark: SparkSession, sf_dir: str, what: str, rivals: tuple[str, ...] = RIVALS) -> list[dict[str, object]]:
+    """One experiment: vertices, query, labels, theta, degree, query_degree or random."""
     out = []
 
     def run(name: str, graph: LabeledGraph, n: int = 8, degree: float | None = 3.0, theta: int = 1) -> None:
         graph = LabeledGraph(cut(graph.vertices), cut(graph.edges))
         p, where = sample_query(graph, n, degree, 1, 3)
-        bed = Bed.of(plant(graph, p, where, min(1, theta)))
+        bed = Bed.of(plant(graph, p, where, min(1, theta)), distances="enumerate_all" in rivals)
         out.extend(compare(bed, f"{what}={name}", {name: (p, where, theta)}, rivals))
 
     if what == "vertices":
-        for q, n in ((38, 2000), (25, 5000), (33, 10_000), (38, 20_000)):
+        for q, n in ((38, 200), (38, 1000), (38, 2000), (25, 5000), (33, 10_000), (38, 20_000)):
             run(str(n), copart_graph(spark, sf_dir, q, n, "brand_size10"))
     elif what == "query":
-        for n in (5, 10, 20):
+        for n in (5, 10, 20, 40):
             run(str(n), default_synthetic(spark, sf_dir), n)
     elif what == "labels":
-        for kind in ("brand", "brand_size2", "brand_type", "brand_size10", "brand_size20", "brand_size"):
+        for kind in ("type", "brand", "brand_size2", "brand_type", "brand_size10", "brand_size20", "brand_size"):
             run(kind, copart_graph(spark, sf_dir, 25, 5000, kind))
     elif what == "theta":
         for t in range(4):
             run(str(t), default_synthetic(spark, sf_dir), theta=t)
     elif what == "degree":
-        for q in (39, 33, 25, 19, 14):
+        for q in (44, 39, 33, 25, 19, 14):
             run(str(q), copart_graph(spark, sf_dir, q, 5000, "brand_size10"))
     elif what == "query_degree":
         for d in (2.0, 3.0, 4.0, 6.0):
