@@ -147,7 +147,10 @@ RELOADED = O.graph("brand") + O.INDEX + " SELECT label, COUNT(*) AS vertices, CA
 
 
 def set_sizes(base: Callable, p: Pattern, theta: int, tree: int) -> Callable[[SparkSession, str], DataFrame]:
-    """Per query vertex: its candidates, and how many of them are in a match of the tree."""
+    """Per query vertex: its candidates, and how many of them are in a match of the tree whose vertices all are candidates.
+
+    Below the theta at which the tree alone is an answer, the graph also has matches of it by other vertices.
+    """
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         g: LabeledGraph = base(spark, sf_dir)
@@ -160,8 +163,9 @@ def set_sizes(base: Callable, p: Pattern, theta: int, tree: int) -> Callable[[Sp
 
 
 def set_sizes_sql(p: Pattern, theta: int, tree: int) -> str:
+    known = " AND ".join(f"EXISTS (SELECT 1 FROM c WHERE c.qv = {v} AND c.id = m{v})" for v in range(p.n))
     images = " UNION ".join(f"SELECT {v} AS qv, m{v} AS id FROM t" for v in range(p.n))
-    return f"""{O.graph()}{O.INDEX}, c AS ({O.candidates(p, theta, "relaxed")}), t AS ({O.branch(p, tree)}), i AS ({images})
+    return f"""{O.graph()}{O.INDEX}, c AS ({O.candidates(p, theta, "relaxed")}), t AS (SELECT * FROM ({O.branch(p, tree)}) WHERE {known}), i AS ({images})
         SELECT c.qv, COUNT(*) AS candidates, COUNT(i.id) AS in_tree FROM c LEFT JOIN i ON i.qv = c.qv AND i.id = c.id GROUP BY 1"""
 
 

@@ -162,7 +162,7 @@ def test_index_costs_and_estimate(spark, tmp_path):
     assert estimate([10, 20, 5], {"a": 2.0}, Pattern.of(["a", "b", "c"], [(0, 1), (1, 2), (0, 2)])) > 0
 
 
-@pytest.mark.parametrize("name", ["graph_copart_stats", "hnu_n2_exact", "vertex_candidates_relaxed", "approx_t1_mapping", "tree_dfs_t1", "approx_edge_labels", "op_rollup"])
+@pytest.mark.parametrize("name", ["graph_copart_stats", "hnu_n2_exact", "vertex_candidates_relaxed", "approx_t1_mapping", "tree_dfs_t1", "approx_edge_labels", "op_rollup", "edit_distances", "spanning_trees", "sequence_comparison", "enumeration_with_skips", "label_mismatches", "bloom_sizing", "index_saved_and_loaded", "candidate_set_sizes", "plan_costs"])
 def test_queries_equal_their_sql(spark, name):
     con = duckdb.connect()
     for f in os.listdir(DATA):
