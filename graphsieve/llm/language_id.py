@@ -88,8 +88,11 @@ def count_grams(flush: int = 100_000) -> Callable:
 
 def hash_of(item: str) -> int:
     """What xxhash64 gives in SQL."""
-    h = xxhash.xxh64_intdigest(item.encode("utf-8", "surrogatepass"), 42)
-    return h - (1 << 64) if h >> 63 else h
+    return int(hashes_of([item])[0])
+
+
+def hashes_of(items: list[str]) -> np.ndarray:
+    return np.array([xxhash.xxh64_intdigest(x.encode("utf-8", "surrogatepass"), 42) for x in items], np.uint64).view(np.int64)
 
 
 class Held:
@@ -104,11 +107,11 @@ class Held:
         order = np.argsort(hashes)
         return cls(hashes[order], logs[order])
 
-    def rows(self, hashes: list[int]) -> np.ndarray:
-        """The row of each hash, or -1."""
+    def rows(self, items: list[str]) -> np.ndarray:
+        """The row of each item, or -1."""
         if not len(self.hashes):
-            return np.full(len(hashes), -1)
-        h = np.array(hashes, np.int64)
+            return np.full(len(items), -1)
+        h = hashes_of(items)
         at = np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
         return np.where(self.hashes[at] == h, at, -1)
 
@@ -128,16 +131,35 @@ class Model:
         return cls(langs, Held(words, word_logs), Held(grams, gram_logs), whole)
 
     def known(self, word: str) -> np.ndarray | None:
-        k = int(self.words.rows([hash_of(word)])[0])
-        return None if k < 0 else self.words.logs[k]
+        logs, held = self.held([word])
+        return logs[0] if held[0] else None
 
     def unseen(self, word: str) -> np.ndarray:
+        return self.backed_off([word])[0]
+
+    def held(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The logs of each word, and whether it is held; zeros if not."""
+        rows = self.words.rows(words)
+        logs = np.zeros((len(words), len(self.langs)), np.float32)
+        logs[rows >= 0] = self.words.logs[rows[rows >= 0]]
+        return logs, rows >= 0
+
+    def backed_off(self, words: list[str]) -> np.ndarray:
+        """For each word the mean logs of its longest n-grams that are held. All words are looked up together, each gram once."""
+        logs, left = np.zeros((len(words), len(self.langs)), np.float32), np.arange(len(words))
         for n in range(LONGEST, 0, -1):
-            if grams := grams_of(word, n):
-                rows = self.grams.rows([hash_of(g) for g in grams])
-                if (rows >= 0).any():
-                    return self.grams.logs[rows[rows >= 0]].mean(0)
-        return np.zeros(len(self.langs), np.float32)
+            grams = [grams_of(words[k], n) for k in left]
+            place: dict[str, int] = {}
+            at = np.array([place.setdefault(g, len(place)) for gs in grams for g in gs], np.int64)
+            rows, word = self.grams.rows(list(place))[at], np.repeat(np.arange(len(left)), [len(gs) for gs in grams])
+            rows, word = rows[rows >= 0], word[rows >= 0]
+            times = np.bincount(word, minlength=len(left))
+            hit = times > 0
+            for k in range(len(self.langs)):
+                logs[left[hit], k] = np.bincount(word, self.grams.logs[rows, k], len(left))[hit] / times[hit]
+            if not len(left := left[~hit]):
+                break
+        return logs
 
 
 def _logs(counts: DataFrame, item: str, totals: dict[str, int], smoothing: float = 0.5) -> DataFrame:
@@ -188,38 +210,92 @@ def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", held_octet
     return model
 
 
+class Rows(dict):
+    """word -> its row in `logs` and `known`. Words are numbered as they come, looked up together by `settle`, and kept
+    while there is room."""
+
+    def __init__(self, model: Model, limit: int) -> None:
+        super().__init__()
+        self.model, self.limit, self.new = model, limit, []
+        self.logs, self.known = np.zeros((limit, len(model.langs)), np.float32), np.zeros(limit, bool)
+
+    def __missing__(self, word: str) -> int:
+        k = self[word] = len(self)
+        self.new.append(word)
+        return k
+
+    def settle(self) -> None:
+        """A model that holds all words of training knows the others by their n-grams; else they stay unknown, with zeros."""
+        if not self.new:
+            return
+        logs, known = self.model.held(self.new)
+        if self.model.whole and not known.all():
+            logs[~known] = self.model.backed_off([w for w, k in zip(self.new, known, strict=True) if not k])
+            known[:] = True
+        at = slice(len(self) - len(self.new), len(self))
+        self.logs[at], self.known[at] = logs, known
+        self.new.clear()
+
+
+def summed_texts(model: Model, limit: int = 100_000, block: int = 50_000) -> Callable:
+    """texts -> (sums of the logs of their known words, whether they have a letter, the unknown words).
+
+    The unknown words are lists of text number, word and how often; a long text may name one more than once. Words are
+    taken `block` at a time, across texts.
+    """
+    rows = Rows(model, limit)
+
+    def run(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, tuple[list, list, list]]:
+        sums, letters = np.zeros((len(texts), len(model.langs))), np.zeros(len(texts), bool)
+        unknown: tuple[list, list, list] = ([], [], [])
+        owners, starts, held = [], [], []
+
+        def settle() -> None:
+            if not held:
+                return
+            rows.settle()
+            at = np.array(held)
+            np.add.at(sums, owners, np.add.reduceat(rows.logs[at], starts, axis=0, dtype=np.float64))
+            if not (known := rows.known[at]).all():
+                text = np.repeat(owners, np.diff([*starts, len(held)]))
+                pairs, times = np.unique(text[~known] * rows.limit + at[~known], return_counts=True)
+                words = list(rows)
+                unknown[0].extend((pairs // rows.limit).tolist())
+                unknown[1].extend(words[k] for k in (pairs % rows.limit).tolist())
+                unknown[2].extend(times.tolist())
+            for x in (owners, starts, held):
+                x.clear()
+
+        for i, text in enumerate(texts):
+            found = WORD.findall((text.as_py() or "").lower())
+            letters[i] = bool(found)
+            for k in range(0, len(found), block):
+                part = found[k : k + block]
+                if len(held) + len(part) > block:
+                    settle()
+                if len(rows) + len(part) > limit:
+                    settle()
+                    rows.clear()
+                owners.append(i)
+                starts.append(len(held))
+                held.extend(map(rows.__getitem__, part))
+        settle()
+        return sums, letters, unknown
+
+    return run
+
+
 def score_texts(model: Model, limit: int = 100_000) -> Callable:
     """text -> (lang_pred, score): the posterior share of the best language under equal priors."""
-
-    class Rows(dict):
-        """word -> its row in `table`; each word is looked up once and its row kept while there is room."""
-
-        def __missing__(self, word: str) -> int:
-            k = self[word] = len(self)
-            known = model.known(word)
-            table[k] = model.unseen(word) if known is None else known
-            return k
-
-    table = np.zeros((limit, max(1, len(model.langs))), np.float32)
-    rows = Rows()
-
-    def score(text: str | None, block: int = 50_000) -> tuple[str, float]:
-        letters = WORD.findall(text.lower()) if text else []
-        if not letters or not model.langs:
-            return UNKNOWN, 0.0
-        total = np.zeros(len(model.langs))
-        for k in range(0, len(letters), block):
-            part = letters[k : k + block]
-            if len(rows) + len(part) > limit:
-                rows.clear()
-            total += table[list(map(rows.__getitem__, part))].sum(0, dtype=np.float64)
-        best = int(np.argmax(total))
-        return model.langs[best], float(1 / np.exp(total - total[best]).sum())
+    summed = summed_texts(model, limit)
 
     def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for texts in batches:
-            found = [score(t.as_py()) for t in texts]
-            yield pa.StructArray.from_arrays([pa.array([x for x, _ in found], pa.string()), pa.array([x for _, x in found], pa.float64())], ["lang_pred", "score"])
+            sums, letters, _ = summed(texts) if model.langs else (np.zeros((len(texts), 1)), np.zeros(len(texts), bool), None)
+            best = sums.max(1, keepdims=True)
+            langs = [model.langs[k] if x else UNKNOWN for k, x in zip(sums.argmax(1), letters, strict=True)]
+            score = np.where(letters, 1 / np.exp(sums - best).sum(1), 0.0)
+            yield pa.StructArray.from_arrays([pa.array(langs, pa.string()), pa.array(score, pa.float64())], ["lang_pred", "score"])
 
     return run
 
@@ -236,27 +312,18 @@ def predict(docs: DataFrame, model: Model, *, text: str = "text") -> Column:
 
 
 def split_words(held: object) -> Callable:
-    """(a, b, text) -> for a text with letters a row (a, b, sums of the words held), and one for each other word."""
+    """(a, b, text) -> for a text with letters a row (a, b, sums of the words held), and for each other word how often."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = Model.of(*held.value)
-        langs = model.langs
+        summed = summed_texts(model)
         for batch in batches:
-            out: list[tuple] = []
-            for a, b, text in zip(*(batch.column(c) for c in ("a", "b", "text")), strict=True):
-                counts = Counter(WORD.findall((text.as_py() or "").lower()))
-                if not counts:
-                    continue
-                key, total = (a.as_py(), b.as_py()), np.zeros(len(langs))
-                rows = model.words.rows([hash_of(w) for w in counts])
-                n = np.array(list(counts.values()), np.float64)
-                if (rows >= 0).any():
-                    total += n[rows >= 0] @ model.words.logs[rows[rows >= 0]]
-                out.append((*key, None, 1, total.tolist()))
-                out += ((*key, w, times, None) for (w, times), k in zip(counts.items(), rows.tolist(), strict=True) if k < 0)
-            cols = list(zip(*out, strict=True)) or [[]] * 5
-            kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.list_(pa.float64()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["a", "b", "word", "n", "logs"])
+            sums, letters, (text, words, times) = summed(batch.column("text"))
+            own = np.flatnonzero(letters)
+            key = np.concatenate([own, np.array(text, np.int64)])
+            logs = pa.array([*sums[own].tolist(), *[None] * len(words)], pa.list_(pa.float64()))
+            word, n = pa.array([*[None] * len(own), *words], pa.string()), pa.array([*[1] * len(own), *times], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column("a").take(pa.array(key)), batch.column("b").take(pa.array(key)), word, n, logs], ["a", "b", "word", "n", "logs"])
 
     return run
 

@@ -10,6 +10,7 @@ from collections import Counter
 import duckdb
 import numpy as np
 from graphsieve import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import xxhash
 from brute_llm import components, edit_distance_within, repeats, sha, simhash
@@ -836,6 +837,60 @@ def test_unseen_words_fall_back_to_their_longest_known_grams():
     assert m.known("w").tolist() == [3, -3] and m.known("v") is None
 
 
+def small_model(learned, whole=True, every=1):
+    """A model of (text, lang) rows that holds every so many of its words; made without Spark."""
+    langs = sorted({x for _, x in learned})
+    words = {x: Counter(w for t, lang in learned if lang == x for w in language_id.WORD.findall(t.lower())) for x in langs}
+    grams = {x: Counter({g: 1 for w in words[x] for n in range(1, 5) for g in language_id.grams_of(w, n)}) for x in langs}
+
+    def held(by, step):
+        items = sorted(set().union(*by.values()))[::step]
+        logs = np.log(np.array([[by[x][i] + 0.5 for x in langs] for i in items]))
+        return language_id.Held.of(np.array([language_id.hash_of(i) for i in items], np.int64), (logs - logs.mean(1, keepdims=True)).astype(np.float32))
+
+    return language_id.Model(langs, held(words, every), held(grams, 1), whole)
+
+
+def test_words_are_looked_up_together(texts, monkeypatch):
+    """op10 failed its CPU limit when every word was looked up by itself, one search each."""
+    rows = [t for t in texts.values() if t][:300]
+    model, calls = small_model([(t, "ab"[k % 2]) for k, t in enumerate(rows[:200])]), []
+    look_up = language_id.Held.rows
+    monkeypatch.setattr(language_id.Held, "rows", lambda self, items: calls.append(len(items)) or look_up(self, items))
+    score = language_id.score_texts(model)
+    (first,) = score(iter([pa.array(rows)]))
+    words = sum(len(language_id.WORD.findall(t)) for t in rows)
+    assert 0 < len(calls) <= 5 * (words // 50_000 + 2)
+    before = len(calls)
+    assert next(score(iter([pa.array(rows)]))) == first and len(calls) == before  # what was looked up is kept
+
+
+@pytest.mark.parametrize(("whole", "limit", "block"), [(True, 100_000, 50_000), (True, 40, 7), (False, 100_000, 50_000), (False, 40, 7)])
+def test_sums_of_texts_whatever_is_taken_at_a_time(whole, limit, block):
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choices("abcdé漢", k=rng.randint(1, 4)))
+    model = small_model([(" ".join(word() for _ in range(40)), x) for x in "abc" * 3], whole, every=3)
+    rows = [None, "", "1 2 !", *(" ".join(word() for _ in range(n)) for n in (1, 3, 200, 7, 8, 1000, 2)), None, "ab ab ab"]
+    summed = language_id.summed_texts(model, limit, block)
+    for some in (rows, rows[::-1]):
+        sums, letters, (at, unknown, times) = summed(pa.array(some, pa.string()))
+        left = Counter()
+        for k, t in enumerate(some):
+            want, found = np.zeros(3), language_id.WORD.findall((t or "").lower())
+            for w in found:
+                if (logs := model.known(w)) is None and whole:
+                    logs = model.unseen(w)
+                if logs is None:
+                    left[k, w] += 1
+                else:
+                    want += logs
+            assert letters[k] == bool(found) and np.allclose(sums[k], want, atol=1e-4)
+        got = Counter()
+        for k, w, n in zip(at, unknown, times, strict=True):
+            got[k, w] += n
+        assert got == left and bool(left) != whole
+
+
 # --- the pipeline ------------------------------------------------------------------------------------------------
 
 
