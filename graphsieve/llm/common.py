@@ -4,9 +4,12 @@ without a global window."""
 
 from __future__ import annotations
 
+import ctypes
 import json
 import sys
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
@@ -20,7 +23,7 @@ def by_value(module_name: str) -> None:
 
 
 by_value(__name__)
-__all__ = ["bucket_of", "by_value", "constant", "cut", "fold", "ordered_buckets", "partitions", "shared_folder", "small_batches", "text_octets", "type_of", "with_guests"]
+__all__ = ["bucket_of", "by_value", "constant", "cut", "fold", "give_back", "lean", "ordered_buckets", "partitions", "shared_folder", "small_batches", "text_octets", "type_of", "with_guests"]
 
 
 def small_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
@@ -38,6 +41,24 @@ def small_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
     return DataFrame(spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(clone, df._jdf.queryExecution().analyzed()), own)
 
 
+def give_back() -> None:
+    """Hand memory that this process has freed back to the system, which allocators otherwise keep for later."""
+    pa.default_memory_pool().release_unused()
+    if (trim := getattr(ctypes.CDLL(None), "malloc_trim", None)) is not None:
+        trim(0)
+
+
+def lean(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """run, a function of batches for executors, that gives memory back when it ends: its Python process stays for the
+    next tasks, beside others that wait and those that work."""
+
+    def wrapped(batches: Iterator) -> Iterator:
+        yield from run(batches)
+        give_back()
+
+    return wrapped
+
+
 def fold(doc_id: str, parts: int) -> Column:
     """crc32 of an id written as text, modulo parts; null for a null id."""
     return F.crc32(F.col(doc_id).cast("string").cast("binary")) % parts

@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, fold, partitions, small_batches
+from .common import by_value, cut, fold, lean, partitions, small_batches
 
 by_value(__name__)
 
@@ -190,13 +190,13 @@ def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", held_octet
     beside it.
     """
     rows = small_batches(docs).where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
-    counted = rows.mapInArrow(count_words(), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    counted = rows.mapInArrow(lean(count_words()), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
     counted = cut(counted)
     totals = {r.lang: r.n for r in counted.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
     if not totals:
         nothing = Held(np.empty(0, np.int64), np.zeros((0, 0), np.float32))
         return Model([], nothing, nothing)
-    parts = counted.repartition(partitions(docs.sparkSession)).mapInArrow(count_grams(), "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    parts = counted.repartition(partitions(docs.sparkSession)).mapInArrow(lean(count_grams()), "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     parts = cut(parts)
     size = F.length("gram")
     sums = {(r.size, r.lang): r.n for r in parts.groupBy(size.alias("size"), "lang").agg(F.sum("n").alias("n")).collect()}
@@ -352,12 +352,12 @@ def with_language(docs: DataFrame, model: Model, *, text: str = "text") -> DataF
     docs = docs.withColumn("_a", a).withColumn("_b", b)  # keys of their own, so that a text that is not asked for stays behind
     held = docs.sparkSession.sparkContext.broadcast(model.parts())
     split = small_batches(docs).where(F.col(text).isNotNull()).select(a.alias("a"), b.alias("b"), F.col(text).alias("text"))
-    split = cut(split.mapInArrow(split_words(held), "a long, b long, word string, n long, logs array<double>"))
+    split = cut(split.mapInArrow(lean(split_words(held)), "a long, b long, word string, n long, logs array<double>"))
     each = range(len(model.langs))
     wide = lambda by: [(F.get("logs", k).cast("double") * by).alias(f"s{k}") for k in each]
     words = split.where("word is not null").select("word").distinct()
     seen = words.join(model.word_table, "word").select("word", *wide(F.lit(1.0)))
-    unseen = words.join(model.word_table, "word", "left_anti").mapInArrow(split_grams, "word string, size int, gram string").join(model.gram_table, "gram")
+    unseen = words.join(model.word_table, "word", "left_anti").mapInArrow(lean(split_grams), "word string, size int, gram string").join(model.gram_table, "gram")
     unseen = unseen.select("word", "size", *wide(F.lit(1.0))).groupBy("word", "size").agg(F.struct(*(F.avg(f"s{k}").alias(f"s{k}") for k in each)).alias("s"))
     unseen = unseen.groupBy("word").agg(F.max_by("s", "size").alias("s")).select("word", "s.*")
     rest = split.where("word is not null").select("a", "b", "word", "n").join(seen.unionByName(unseen), "word")

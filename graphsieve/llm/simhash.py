@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import by_value, cut, small_batches
+from .common import by_value, cut, lean, small_batches
 from .components import connected_components
 
 by_value(__name__)
@@ -67,7 +67,7 @@ def fingerprints(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text")
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(bits.view(np.int64))], ["doc_id", "fp"])
 
     rows = small_batches(docs).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, fp long")
+    return rows.mapInArrow(lean(run), "doc_id long, fp long")
 
 
 def signed(x: int) -> int:
@@ -208,7 +208,7 @@ def fingerprint_links(unique: DataFrame, most: int = 3, node_limit: int = 1024,
     for more in small[1:]:
         nodes = nodes.unionByName(more)
     ordered = nodes.withColumn("rank", gray_rank(F.col("fp"))).repartition("mask", "value").sortWithinPartitions("mask", "value", "rank")
-    return ordered.select("mask", "value", "fp", "owner").mapInArrow(search_nodes(most), "a long, b long")
+    return ordered.select("mask", "value", "fp", "owner").mapInArrow(lean(search_nodes(most)), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", most: int = 3, node_limit: int = 1024) -> DataFrame:

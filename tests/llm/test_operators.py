@@ -4,6 +4,8 @@ import os
 import random
 import re
 import struct
+import subprocess
+import sys
 import zlib
 from collections import Counter
 
@@ -82,6 +84,25 @@ def test_small_batches_leave_the_callers_session_alone(spark):
     assert small_batches(spark.range(9), 7).join(spark.range(4), "id").count() == spark.range(4).join(small_batches(spark.range(9), 7), "id").count() == 4
 
 
+def test_python_processes_give_memory_back():
+    """Small blocks below one that stays in use are what an allocator keeps."""
+    code = """
+from graphsieve.llm.common import lean
+rss, kept = lambda: int(open('/proc/self/statm').read().split()[1]) >> 8, []
+def run(batches):
+    held = [bytearray(100_000) for _ in range(4000)]
+    kept.append(bytearray(100_000))
+    for b in batches:
+        yield b
+before = rss()
+out = list(lean(run)([1, 2]))
+assert out == [1, 2] and kept
+assert rss() - before < 100, rss() - before
+"""
+    done = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, cwd=os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__)))))  # the repository
+    assert done.returncode == 0, done.stderr
+
+
 def test_components_of_chains_stars_and_cycles(spark):
     links = [(k, k + 1) for k in range(100, 160)] + [(1, k) for k in range(2, 40)] + [(70, 71), (71, 72), (72, 70), (5, 5), (70, 71)]
     got = {r.node: r.component for r in C.connected_components(spark.createDataFrame(links, "a long, b long")).collect()}
