@@ -4,6 +4,7 @@ import subprocess
 import sys
 
 import duckdb
+import numpy as np
 import pytest
 from brute import mappings
 from graph_support import DATA, ROOT, SMALL, rows
@@ -17,6 +18,7 @@ from graphsieve.operators.results import estimate
 from graphsieve.plans.pattern import Pattern
 from graphsieve.queries import FK_CYCLE, ORACLES, QUERIES, base
 from graphsieve.sources import graphs as G
+from graphsieve.sources.similarity import cosine_counts, cosine_pairs
 from graphsieve.sources.tables import graph_from_views, read_graph, write_matches
 from graphsieve.streaming import edges as S
 from graphsieve.workloads import index_costs
@@ -103,6 +105,34 @@ def test_random_and_similarity_graphs(spark):
     assert set(rows(some.edges, "src", "dst")) <= set(rows(exact.edges, "src", "dst"))
 
 
+@pytest.mark.parametrize("block", [3, 7, 8192])
+def test_cosines_equal_brute_force(spark, block):
+    """Blocks of any size; rows without an id, a vector or a direction; one id twice; cosines that are just a threshold."""
+    draw = np.random.default_rng(3)
+    vectors = [[float(np.float32(x)) for x in draw.normal(size=4)] for _ in range(30)] + [[1.0, 0.0, 0.0, 0.0], [0.5, 0.5, 0.5, 0.5], [1.0, 1.0, 1.0, 1.0]]
+    data = [*enumerate(vectors), (4, vectors[9]), (70, [0.0] * 4), (71, [float("nan"), 1.0, 1.0, 1.0]), (72, [float("inf"), 1.0, 1.0, 1.0]), (73, None), (None, vectors[0])]
+    real = [(k, np.array(v)) for k, v in data if k is not None and k not in range(70, 74)]
+    cosine = {(a, b, i, j): x @ y / np.sqrt((x @ x) * (y @ y)) for i, (a, x) in enumerate(real) for j, (b, y) in enumerate(real) if a < b}
+    least = [-1.0, 0.25, 0.5, 0.999]
+    for element in ("float", "double"):
+        df = spark.createDataFrame(data, f"vec_id long, embedding array<{element}>")
+        counts = dict(rows(cosine_counts(df, least, block)))
+        assert counts == {k: sum(w >= t for w in cosine.values()) for k, t in enumerate(least)}
+        assert rows(cosine_pairs(df, 0.5, block), "src", "dst") == sorted((a, b) for (a, b, _, _), w in cosine.items() if w >= 0.5)
+    with pytest.raises(Exception, match="can't be compared"):
+        cosine_counts(spark.createDataFrame([(1, [1.0, 2.0]), (2, [1.0])], "vec_id long, embedding array<float>"), least, block).collect()
+
+
+def test_counted_cosines_move_no_pairs(spark, tmp_path):
+    """5,000 vectors in 12.5 million pairs: what meets are blocks."""
+    draw = np.random.default_rng(5)
+    spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(draw.normal(size=(5000, 16)).astype("float32"))], "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    df = QUERIES["simnet_threshold"](spark, str(tmp_path))
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    assert "explode" not in plan and "zip_with" not in plan
+    assert {r.percent for r in df.collect()} == {25, 30, 35}
+
+
 def test_sql_functions(spark):
     register(spark)
     p = Pattern.of(TYPES, [(0, 1), (1, 2), (2, 3), (0, 3)]).to_json()
