@@ -16,7 +16,7 @@ from graphsieve.operators import engine as E
 from graphsieve.operators.index import NeighbourhoodIndex, build_index
 from graphsieve.operators.results import estimate
 from graphsieve.plans.pattern import Pattern
-from graphsieve.queries import FK_CYCLE, ORACLES, QUERIES, base
+from graphsieve.queries import COACTIVE, FK_CYCLE, ORACLES, QUERIES, base
 from graphsieve.sources import graphs as G
 from graphsieve.sources.similarity import cosine_counts, cosine_pairs
 from graphsieve.sources.tables import graph_from_views, read_graph, write_matches
@@ -133,6 +133,21 @@ def test_counted_cosines_move_no_pairs(spark, tmp_path):
     assert {r.percent for r in df.collect()} == {25, 30, 35}
 
 
+def test_coactive_graph_of_a_pattern(spark, tmp_path):
+    """Only edges that the pattern can use are built, all of them, and the search finds what it finds on the whole graph."""
+    named = COACTIVE.labels
+    between = {(named[a], named[b]) for a, b, _ in COACTIVE.edges}
+    events = [(u, 1_700_000_000 + (u * 37 + k * 101) % 900, ("click", "view", "signup")[u // 10 % 3]) for u in range(60) for k in range(3)]
+    spark.createDataFrame(events, "user_id long, s long, event_type string").select("user_id", F.timestamp_seconds("s").alias("ts"), "event_type").write.parquet(f"{tmp_path}/events.parquet")
+    whole, part = G.coactive_graph(spark, str(tmp_path)), G.coactive_graph(spark, str(tmp_path), 30, between, {"click+view"})
+    label = dict(rows(whole.vertices))
+    ends = {frozenset(x) for x in between}
+    want = [e for e in rows(whole.edges, "src", "dst", "elabel") if e[2] == "click+view" and frozenset((label[e[0]], label[e[1]])) in ends]
+    assert want and rows(part.edges, "src", "dst", "elabel") == want and len(want) < whole.edges.count() / 5
+    found = [rows(E.mask_match(g, build_index(g), COACTIVE, 1).mappings, "m0", "m1", "m2", "distance") for g in (whole, part)]
+    assert found[0] and found[0] == found[1]
+
+
 def test_sql_functions(spark):
     register(spark)
     p = Pattern.of(TYPES, [(0, 1), (1, 2), (2, 3), (0, 3)]).to_json()
