@@ -11,7 +11,7 @@ from graphsieve.operators import relax as X
 from graphsieve.operators import results as R
 from graphsieve.operators.candidates import candidates_of_many, vertex_candidates
 from graphsieve.operators.index import NeighbourhoodIndex, build_index, two_hop_labels, two_hop_labels_by_paths
-from graphsieve.operators.matching import TreeMatcher, extend_matches, mapping_columns
+from graphsieve.operators.matching import TreeMatcher, closed_plan, edge_sizes, extend_matches, mapping_columns
 from graphsieve.plans.pattern import Pattern
 from graphsieve.sources.graphs import LabeledGraph, copart_graph, graph_stats
 from graphsieve.workloads import Bed, plant, sample_query
@@ -53,6 +53,38 @@ def test_all_complete_methods_find_what_backtracking_finds(small, p, theta):
     assert some.items() <= want.items()
 
 
+def test_exact_plans_join_the_edges_of_a_hub_with_the_other_way_around_it(spark):
+    """A cycle through a hub: reached from both sides, it would lead from each of its 900 vertices to all 300 of the other side."""
+    labels = {0: "n"} | {k: "c" for k in range(1, 301)} | {k: "s" for k in range(301, 601)} | {k: "o" for k in range(601, 901)}
+    links = [*((k, 0) for k in range(1, 601)), *((k, k - 600) for k in range(601, 901)), *((o, 301 + (o * 7 + j * 31) % 300) for o in range(601, 901) for j in range(3))]
+    g = graph_of(spark, labels, links, directed=True)
+    p = Pattern.of(["c", "n", "s", "o"], [(0, 1), (2, 1), (3, 0), (3, 2)], directed=True)
+    have = E.prepare(g, None, p, 0, cands=cut(B.label_candidates(g, p)))
+    sizes = edge_sizes(have.red, p)
+    assert [n for n, _, _ in sizes] == [300, 300, 300, 900]
+    _, steps = closed_plan(p, sizes)
+    bound, most = set(p.edges[closed_plan(p, sizes)[0]][:2]), 0
+    for w, edges, together in steps:
+        lead = edges[0]
+        most = max(most, 0 if together else sizes[lead][0] / sizes[lead][2 if p.edges[lead][0] == w else 1])
+        bound.add(w)
+    assert bound == {0, 1, 2, 3} and most <= 3.5
+    assert answers(E.mask_match(g, None, p, 0, cands=have.cands)) == brute(p, 0, *plain(g))
+
+
+@pytest.mark.parametrize("edges", [[(0, 1), (1, 2), (2, 3), (0, 3)], [(0, 1), (1, 2), (2, 3), (0, 3), (0, 2)], [(0, 1), (0, 2), (0, 3), (1, 2), (1, 3), (2, 3)], [(0, 1), (1, 2), (1, 3)]])
+def test_exact_plans_of_any_order_find_what_backtracking_finds(small, monkeypatch, edges):
+    """Whatever sizes are assumed, and so whichever plan is taken, the answers stay."""
+    p, seen = Pattern.of(["ECONOMY", "LARGE", "ECONOMY", "PROMO"], edges), set()
+    want = brute(p, 0, *plain(small.graph))
+    for k, one in enumerate([(10, 5, 5), (1000, 10, 1), (1000, 1, 10), (50, 50, 2)]):
+        sizes = [one if e % 2 else (100, 3 + k, 40) for e in range(p.z)]
+        monkeypatch.setattr(E, "edge_sizes", lambda *_, sizes=sizes: sizes)
+        seen.add(str(closed_plan(p, sizes)))
+        assert answers(small.search("mask", p, 0)) == want
+    assert len(seen) > 1
+
+
 def test_literal_candidates_lose_answers_and_relaxed_ones_do_not(spark):
     """A triangle with one edge absent: its ends have degree 1 in the graph, 2 in the query."""
     g = graph_of(spark, {1: "a", 2: "b", 3: "c"}, [(1, 2), (2, 3)])
