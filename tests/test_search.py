@@ -85,6 +85,15 @@ def test_exact_plans_of_any_order_find_what_backtracking_finds(small, monkeypatc
     assert len(seen) > 1
 
 
+def test_answers_of_several_trees_are_not_sorted_out_afterwards(small):
+    """Each mapping comes once, from the first of its trees, without a comparison of all answers."""
+    found = small.search("mask", CHORD, 2)
+    assert len(found.stats["trees"]) > 1
+    assert "Aggregate" not in found.found._jdf.queryExecution().optimizedPlan().toString()
+    got = rows(found.mappings, *mapping_columns(CHORD))
+    assert got and len(got) == len(set(got))
+
+
 def test_literal_candidates_lose_answers_and_relaxed_ones_do_not(spark):
     """A triangle with one edge absent: its ends have degree 1 in the graph, 2 in the query."""
     g = graph_of(spark, {1: "a", 2: "b", 3: "c"}, [(1, 2), (2, 3)])
